@@ -15,12 +15,22 @@ def assign_stream(stream: DataFrame, h: Histogram, owners: list[tuple] | None =
     return lookup(placed(stream, h.space), h, owners=owners)
 
 
+def watermarked(stream: DataFrame, event_time: str, late: str) -> DataFrame:
+    """The stream with a watermark on ``__event_time``, the event time as a timestamp (times without zone cannot bear one)."""
+    return stream.withColumn("__event_time", F.col(event_time).cast("timestamp")).withWatermark("__event_time", late)
+
+
+def deduplicated(stream: DataFrame, key: str, event_time: str, late: str) -> DataFrame:
+    """The stream without rows whose key came before within the watermark."""
+    return watermarked(stream, event_time, late).dropDuplicatesWithinWatermark([key])
+
+
 def feed_stream(stream: DataFrame, h: Histogram, path: str, checkpoint: str, key: str, event_time: str, late: str = "2 days", owners: list[tuple] | None = None) -> StreamingQuery:
     """Appends each micro-batch to a store by region; rows that come again within the watermark are dropped.
 
     A batch is written under its number, so one that runs again after a failure replaces its own files.
     """
-    rows = assign_stream(stream.withWatermark(event_time, late).dropDuplicatesWithinWatermark([key]), h, owners)
+    rows = assign_stream(deduplicated(stream, key, event_time, late), h, owners).drop("__event_time")
 
     def write(batch: DataFrame, number: int) -> None:
         batch.repartition("region_id").sortWithinPartitions("region_id", "z").write.mode("overwrite").partitionBy("region_id").parquet(f"{path}/batch={number}")
@@ -30,8 +40,9 @@ def feed_stream(stream: DataFrame, h: Histogram, path: str, checkpoint: str, key
 
 def window_counts(stream: DataFrame, h: Histogram, event_time: str, width: str = "1 day", late: str = "2 days") -> DataFrame:
     """(window_start, region_id, n) by event time; rows later than the watermark are left out."""
-    rows = assign_stream(stream.withWatermark(event_time, late), h)
-    return rows.groupBy(F.window(event_time, width).alias("w"), "region_id").agg(F.count("*").alias("n")).select(F.col("w.start").alias("window_start"), "region_id", "n")
+    rows = assign_stream(watermarked(stream, event_time, late), h)
+    counts = rows.groupBy(F.window("__event_time", width).alias("w"), "region_id").agg(F.count("*").alias("n"))
+    return counts.select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), "region_id", "n")
 
 
 def hot_regions(stream: DataFrame, h: Histogram) -> DataFrame:
