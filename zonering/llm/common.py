@@ -52,3 +52,15 @@ def free_names(df: DataFrame, *names: str) -> DataFrame:
     """df without columns of these names (in any case), which the caller is about to add."""
     taken = {n.lower() for n in names}
     return df.select(*[F.col(f"`{c.replace('`', '``')}`") for c in df.columns if c.lower() not in taken])
+
+
+def aside(df: DataFrame, *names: str):
+    """df with columns of these names out of the way, and a function that gives a result the columns of df back."""
+    taken = {n.lower() for n in names}
+    moved = {c: f"__own_{i}" for i, c in enumerate(df.columns) if c.lower() in taken}
+
+    def restore(out: DataFrame) -> DataFrame:
+        quoted = {c: f"`{c.replace('`', '``')}`" for c in df.columns}
+        return out.select(*[F.col(moved.get(c, quoted[c])).alias(c) for c in df.columns])
+
+    return df.withColumnsRenamed(moved), restore

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import free_names, shared_table
+from .common import aside, free_names, shared_table
 
 #: Bytes to words: A-Z lowered, every other byte below 0x80 that is no digit or letter made a space.
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or 97 <= b <= 122 or 48 <= b <= 57 else 32 for b in range(256))
@@ -204,10 +204,10 @@ def cut_runs(data: bytes, runs: list[int]) -> bytes:
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "documents", n: int = 10, text: str = "text", **kw) -> DataFrame:
     """docs without contamination, in the columns of docs. mode ``documents``: contaminated rows go; ``spans``: the hit words go, the row stays."""
-    columns = docs.columns
-    found = scan_contamination(docs, benchmark, n, text, **kw)
+    rows, restore = aside(docs, "n_words", "hit_runs", "hit_items", "n_hit", "contaminated", "__bytes")
+    found = scan_contamination(rows, benchmark, n, text, **kw)
     if mode == "documents":
-        return found.where(~F.col("contaminated")).select(*[c for c in columns if c in found.columns])
+        return restore(found.where(~F.col("contaminated")))
     if mode != "spans":
         raise ValueError(f"mode: documents or spans, not {mode}")
 
@@ -219,4 +219,4 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "documents"
             texts = [x if x is None or not runs else cut_runs(x.encode(), runs).decode() for x, runs in zip(batch.column(at).to_pylist(), batch.column(k).to_pylist())]
             yield batch.set_column(at, batch.schema.field(at), pa.array(texts, batch.schema.field(at).type))
 
-    return found.mapInArrow(cut, found.schema).select(*[c for c in columns if c in found.columns])
+    return restore(found.mapInArrow(cut, found.schema))

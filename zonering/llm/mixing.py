@@ -62,8 +62,8 @@ def apportion(votes: DataFrame, seats: str, vote: str, party: str, within: tuple
     k = v.where("__high > __low").select(*votes.columns, "__left", F.explode(F.sequence(F.col("__low"), F.col("__high") - 1)).alias("__k"))
     ranked = k.withColumn("__n", F.row_number().over(group.orderBy((F.col(vote) / (2 * F.col("__k") + 1)).desc(), party)))
     more = ranked.where("__n <= __left").groupBy(*within, party).agg(F.count("*").alias("__more"))
-    more = more.select(*[F.col(c).alias(f"__{c}") for c in (*within, party)], "__more")
-    on = [F.col(c) == F.col(f"__{c}") for c in (*within, party)]
+    more = more.select(*[F.col(c).alias(f"__on_{c}") for c in (*within, party)], "__more")
+    on = [F.col(c) == F.col(f"__on_{c}") for c in (*within, party)]
     return v.join(more, on, "left").select(*votes.columns, (F.col("__low") + F.coalesce("__more", F.lit(0))).alias("quota"))
 
 

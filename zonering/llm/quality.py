@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import free_names
+from .common import aside, free_names
 
 SAMPLE_ROWS, BINS, TREES, LEAVES, RATE, L2 = 12_000, 64, 60, 12, 0.15, 1.0
 SYMBOLS = b"#$%&*|~^_=+<>{}[]\\@/"
@@ -157,3 +157,9 @@ def score_quality(docs: DataFrame, trees: Trees, text: str = "text", threshold:
 
     scored = out.mapInArrow(run, T.StructType([*out.schema.fields[:-1], T.StructField("score", T.DoubleType())]))
     return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
+
+
+def keep_quality(docs: DataFrame, trees: Trees, text: str = "text", threshold: float = 0.3) -> DataFrame:
+    """Rows of docs that the trees accept, in the columns of docs."""
+    rows, restore = aside(docs, "score", "predicted", "__bytes")
+    return restore(score_quality(rows, trees, text, threshold).where("predicted = 1"))

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import free_names
+from .common import aside, free_names
 
 #: kind, pattern, group whose length counts, least length. Fixed values of the contract: the first three.
 RULES = [
@@ -116,7 +116,7 @@ class Scanner:
     """Rules with their queries and compiled patterns, over blocks of texts."""
 
     def __init__(self, rules=RULES):
-        self.rules = [(kind, re.compile(p.encode(), re.ASCII), group, least, trigram_query(p), p) for kind, p, group, least in rules]
+        self.rules = [(kind, re.compile(p, re.ASCII), group, least, trigram_query(p), p) for kind, p, group, least in rules]
         grams = sorted(set().union(*(named(q) for *_, q, _ in self.rules)))
         self.number = {g: i + 1 for i, g in enumerate(grams)}
         self.table = np.zeros(1 << 24, np.uint16)
@@ -145,6 +145,7 @@ class Scanner:
     def scan(self, texts: list[bytes]) -> list[list[tuple[int, int, int]]]:
         """For each text its spans (start, end, rule) in code points, by start, then rule."""
         spans: list[list[tuple[int, int, int]]] = [[] for _ in texts]
+        decoded: dict[int, str] = {}
         joined = b"\0\0".join([*texts, b""]) + b"\0\0"
         starts = np.cumsum([0, *[len(t) + 2 for t in texts]])[: len(texts)]
         block = np.frombuffer(joined.translate(FOLD), np.uint8)
@@ -158,17 +159,15 @@ class Scanner:
                 a, b = edges[::2], edges[1::2]
                 long = b - a >= least
                 for d, x, y in zip((np.searchsorted(starts, a[long], "right") - 1).tolist(), a[long].tolist(), b[long].tolist()):
-                    spans[d].append((x - int(starts[d]), y - int(starts[d]), k))
+                    before = texts[d][: x - int(starts[d])]
+                    at = len(before) if before.isascii() else len(before.decode())
+                    spans[d].append((at, at + y - x, k))
                 continue
             for d in range(len(texts)) if query is None else sorted(self.candidates(query, postings)):
-                spans[d] += [(m.start(), m.end(), k) for m in pattern.finditer(texts[d]) if m.end(group) - m.start(group) >= least]
-        out = []
-        for data, own in zip(texts, spans):
-            if own and not data.isascii():
-                points = np.concatenate([[0], np.cumsum((np.frombuffer(data, np.uint8) & 0xC0) != 0x80)])
-                own = [(int(points[a]), int(points[b]), k) for a, b, k in own]
-            out.append(sorted(own, key=lambda s: (s[0], s[2])))
-        return out
+                if d not in decoded:
+                    decoded[d] = texts[d].decode()
+                spans[d] += [(m.start(), m.end(), k) for m in pattern.finditer(decoded[d]) if m.end(group) - m.start(group) >= least]
+        return [sorted(own, key=lambda s: (s[0], s[2])) for own in spans]
 
 
 def find_secrets(docs: DataFrame, rules=RULES, text: str = "text", redact: str | None = None) -> DataFrame:
@@ -206,3 +205,9 @@ def find_secrets(docs: DataFrame, rules=RULES, text: str = "text", redact: str |
             yield pa.RecordBatch.from_arrays([*columns, found], names=[*batch.schema.names, "secrets"])
 
     return out.mapInArrow(run, kind)
+
+
+def redact_secrets(docs: DataFrame, mark: str = "[SECRET]", rules=RULES, text: str = "text") -> DataFrame:
+    """docs with each span of its text replaced by the mark, in the columns of docs."""
+    rows, restore = aside(docs, "secrets")
+    return restore(find_secrets(rows, rules, text, mark))

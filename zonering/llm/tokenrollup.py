@@ -97,6 +97,8 @@ class TokenRollup:
     def compact(self) -> None:
         """Folds all committed batches; until its last folder is there, readers see those of before."""
         last, held, names = self._state()
+        if len(names) < 2:
+            return
         held = sorted(held | {n for n in names if n.startswith("batch-")})
         self.spark.createDataFrame([(n,) for n in held], "value string").coalesce(1).write.mode("overwrite").text(f"{self.path}/members-{last + 1}")
         self.totals().coalesce(1).write.mode("overwrite").parquet(f"{self.path}/folded-{last + 1}")
