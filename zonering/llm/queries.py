@@ -82,15 +82,12 @@ def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Totals after four batches: all documents come in; toxic ones go; those of quality 0 are counted anew without symbols; the third batch once more."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", "lang", "text")
-    clean = F.regexp_replace("text", r"[#$%&*|!]", " ")
+    clean = F.translate("text", "#$%&*|!", " " * 7)
     marks = table(spark, sf_dir, "labels").groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.min("quality").alias("quality"))
-    counts = tokenrollup.pattern_counts(docs, ["words-1", "parts-1"])
-    counts = shared_table(counts, "counts")
+    counts = shared_table(tokenrollup.pattern_counts(docs, ["words-1", "parts-1"], revised=clean), "counts")
     marked = counts.join(marks, "doc_id")
     toxic = marked.where("toxic = 1").withColumn("op", F.lit("delete"))
-    anew = docs.join(marks.where("quality = 0 and coalesce(toxic, 0) <> 1"), "doc_id", "left_semi").withColumn("text", clean)
-    anew = tokenrollup.pattern_counts(anew, ["words-1", "parts-1"]).select("doc_id", "tokenizer", F.col("tokens").alias("new"))
-    revised = counts.join(anew, ["doc_id", "tokenizer"]).select("source", "lang", "tokenizer", F.lit("revise").alias("op"), F.col("tokens").alias("old_tokens"), F.col("new").alias("tokens"))
+    revised = marked.where("quality = 0 and coalesce(toxic, 0) <> 1").select("source", "lang", "tokenizer", F.lit("revise").alias("op"), F.col("tokens").alias("old_tokens"), F.col("revised_tokens").alias("tokens"))
     rollup = tokenrollup.TokenRollup(spark, shared_path(spark, "rollup"))
     rollup.commit("1", counts.withColumn("op", F.lit("insert")))
     rollup.commit("2", toxic)

@@ -25,11 +25,19 @@ SCHEMA = "source string, lang string, tokenizer string, n_docs long, n_tokens lo
 PATTERNS = {"words-1": f"[^{SPACE}]+", "parts-1": r"[A-Za-z0-9\x80-\x{10FFFF}]+|[^A-Za-z0-9\x80-\x{10FFFF}\x20\x09-\x0D]"}
 
 
-def pattern_counts(docs: DataFrame, versions: list[str], text: str = "text") -> DataFrame:
-    """docs with a row for each version: tokenizer, tokens. The text is read once and does not go along."""
-    counts = F.array(*[F.struct(F.lit(v).alias("tokenizer"), F.coalesce(F.regexp_count(text, F.lit(PATTERNS[v])), F.lit(0)).cast("long").alias("tokens")) for v in versions])
-    out = free_names(docs, "tokenizer", "tokens")
-    return out.withColumn("__c", counts).drop(text).select("*", F.inline("__c")).drop("__c")
+def pattern_counts(docs: DataFrame, versions: list[str], text: str = "text", revised=None) -> DataFrame:
+    """docs with a row for each version: tokenizer, tokens. The text is read once and does not go along.
+
+    revised: an expression of the text as it will be; adds revised_tokens, counted only where the two differ.
+    """
+    count = lambda x, v: F.coalesce(F.regexp_count(x, F.lit(PATTERNS[v])), F.lit(0)).cast("long")
+    out = free_names(docs, "tokenizer", "tokens", "revised_tokens", "__new").withColumn("__new", F.col(text) if revised is None else revised)
+    rows = []
+    for v in versions:
+        tokens = count(F.col(text), v)
+        again = [] if revised is None else [F.when(F.col(text).eqNullSafe(F.col("__new")), tokens).otherwise(count(F.col("__new"), v)).alias("revised_tokens")]
+        rows.append(F.struct(F.lit(v).alias("tokenizer"), tokens.alias("tokens"), *again))
+    return out.withColumn("__c", F.array(*rows)).drop(text, "__new").select("*", F.inline("__c")).drop("__c")
 
 
 def bpe_counts(docs: DataFrame, path: str, version: str, pattern: str, text: str = "text") -> DataFrame:
