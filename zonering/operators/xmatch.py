@@ -1,7 +1,7 @@
 """Cross-matching catalogs: pairs of objects closer than a radius, by cells as wide as the radius.
 
-The left side keeps its home cell; the right side is copied to each cell that its tolerance box meets, at most two per
-dimension. Any right object within reach of a left one has a copy in that one's cell, and exactly one, so each pair
+The left side keeps its home cell; the right side is copied to each cell that its tolerance box meets: two in each
+dimension, three where the box's borders fall on cells' borders. Any right object within reach of a left one has a copy in that one's cell, and exactly one, so each pair
 comes once. Both sides carry only keys and coordinates (and what ``keep`` names).
 """
 
