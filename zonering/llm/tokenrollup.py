@@ -32,12 +32,13 @@ def pattern_counts(docs: DataFrame, versions: list[str], text: str = "text", rev
     """
     count = lambda x, v: F.coalesce(F.regexp_count(x, F.lit(PATTERNS[v])), F.lit(0)).cast("long")
     out = free_names(docs, "tokenizer", "tokens", "revised_tokens", "__new").withColumn("__new", F.col(text) if revised is None else revised)
+    out = out.withColumns({f"__n{i}": count(F.col(text), v) for i, v in enumerate(versions)})  # a column each, so that none is counted twice
     rows = []
-    for v in versions:
-        tokens = count(F.col(text), v)
-        again = [] if revised is None else [F.when(F.col(text).eqNullSafe(F.col("__new")), tokens).otherwise(count(F.col("__new"), v)).alias("revised_tokens")]
-        rows.append(F.struct(F.lit(v).alias("tokenizer"), tokens.alias("tokens"), *again))
-    return out.withColumn("__c", F.array(*rows)).drop(text, "__new").select("*", F.inline("__c")).drop("__c")
+    for i, v in enumerate(versions):
+        again = [] if revised is None else [F.when(F.col(text).eqNullSafe(F.col("__new")), F.col(f"__n{i}")).otherwise(count(F.col("__new"), v)).alias("revised_tokens")]
+        rows.append(F.struct(F.lit(v).alias("tokenizer"), F.col(f"__n{i}").alias("tokens"), *again))
+    out = out.withColumn("__c", F.array(*rows)).drop(text, "__new", *[f"__n{i}" for i in range(len(versions))])
+    return out.select("*", F.inline("__c")).drop("__c")
 
 
 def bpe_counts(docs: DataFrame, path: str, version: str, pattern: str, text: str = "text") -> DataFrame:
