@@ -16,6 +16,7 @@ def rows():
         for t in range(n):
             role = "system" if t == 0 and c % 3 == 0 else ("user", "assistant")[t % 2]
             out.append((c, t, role, " ".join(["w&<x>"] * rng.choice([0, 1, 20, 90, 150])), 1))
+    out += [(60, 3 * t, ("user", "assistant")[t % 2], f"t{t} " * rng.randrange(0, 60), 1) for t in range(700)]
     out += [(50, 0, "system", "only system", 1), (51, 0, None, None, 1), (51, 1, "assistant", None, 1), (None, 0, "user", "x", 1), (None, 1, "assistant", "</turn>", 1)]
     out += [(52, 0, "a<b>&c", "&lt; \\ <turn user>\n</turn>", 1), (52, 0, "a<b>&c", "&lt; \\ <turn user>\n</turn>", 1), (52, None, "assistant", "é " * 100_000, 1), (53, 3, "assistant", "tie b", 1), (53, 3, "assistant", "tie a", 1), (54, 1, "system", "late", 1), (54, 0, "user", "early", 1)]
     return out

@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 
 from .common import n_words
 
-BUDGET, HISTORY, MARKS = 512, 96, 4
+BUDGET, HISTORY, MARKS, BLOCK_TURNS = 512, 96, 4, 256
 
 
 def escape(c):
@@ -32,35 +32,59 @@ def unescape(c):
     return F.replace(F.replace(F.replace(c, F.lit("&lt;"), F.lit("<")), F.lit("&gt;"), F.lit(">")), F.lit("&amp;"), F.lit("&"))
 
 
-def format_windows(turns: DataFrame, budget: int = BUDGET, history: int = HISTORY, conv: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:
-    """(conv_id, window, formatted, loss, tokens, over_budget): loss is an array of (start, end) in characters of formatted."""
+def _numbered(turns: DataFrame, conv: str, turn: str, role: str, text: str) -> DataFrame:
+    """Turns with n (tokens), upto (tokens of the conversation up to and with the turn), and the conversation's system turn, if any (sys_text).
+
+    A conversation may hold any share of all turns, so its prefix sums go by blocks of turn numbers: sums within a
+    block, and a far smaller table of blocks for the sums before each.
+    """
     rows = turns.select(F.col(conv).alias("c"), F.col(turn).alias("t"), F.coalesce(F.col(role), F.lit("")).alias("r"), F.coalesce(F.col(text), F.lit("")).alias("x"))
-    rows = rows.withColumn("n", n_words(F.col("x")) + MARKS)
-    line = Window.partitionBy("c").orderBy("t", "r", "x")
-    rows = rows.withColumn("i", F.row_number().over(line))
-    rows = rows.withColumn("sys", (F.col("i") == 1) & (F.col("r") == "system")).withColumn("m", F.when(F.col("sys"), 0).otherwise(F.col("n")))
-    rows = rows.withColumn("before", F.sum("m").over(line.rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.col("m"))
-    whole = Window.partitionBy("c")
-    rows = rows.withColumn("held", F.max(F.when(F.col("sys"), F.col("n")).otherwise(0)).over(whole))
+    rows = rows.withColumn("b", F.coalesce(F.call_function("div", "t", F.lit(BLOCK_TURNS)), F.lit(-(1 << 62)))).withColumn("n", n_words(F.col("x")) + MARKS)
+    blocks = rows.groupBy("c", "b").agg(F.sum("n").alias("sum"), F.min(F.struct("t", "r", "x")).alias("first"))
+    line = Window.partitionBy("c").orderBy("b")
+    lead = F.first("first").over(line)
+    blocks = blocks.select(F.col("c").alias("c2"), F.col("b").alias("b2"), (F.sum("sum").over(line) - F.col("sum")).alias("offset"), F.when(lead["r"] == "system", lead["x"]).alias("sys_text"), (F.row_number().over(line) == 1).alias("leads"))
+    inside = Window.partitionBy("c", "b").orderBy("t", "r", "x")
+    rows = rows.withColumn("i", F.row_number().over(inside)).withColumn("upto", F.sum("n").over(inside.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
+    rows = rows.join(blocks, F.col("c").eqNullSafe(F.col("c2")) & (F.col("b") == F.col("b2")))
+    return rows.withColumn("upto", F.col("upto") + F.col("offset")).withColumn("sys", F.col("leads") & (F.col("i") == 1) & F.col("sys_text").isNotNull()).drop("c2", "b2", "offset", "leads")
+
+
+def format_windows(turns: DataFrame, budget: int = BUDGET, history: int = HISTORY, conv: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:
+    """(conv_id, window, formatted, loss, tokens, over_budget): loss is an array of (start, end) in characters of formatted.
+
+    Windows are numbered from 1 in order; a turn longer than a stride leaves a gap.
+    """
+    rows = _numbered(turns, conv, turn, role, text)
+    held = F.when(F.col("sys_text").isNotNull(), n_words(F.col("sys_text")) + MARKS).otherwise(0)
+    rows = rows.withColumn("held", held).withColumn("end", F.col("upto") - F.col("held")).withColumn("before", F.col("end") - F.col("n"))
     # half of what is left for a span: with turns no longer than this, no window is over its budget
     stride = F.greatest(F.lit(1), F.call_function("div", F.lit(budget - history) - F.col("held"), F.lit(2)))
-    rows = rows.withColumn("k", F.when(~F.col("sys"), F.call_function("div", F.col("before"), stride)))
-    rows = rows.withColumn("w", F.dense_rank().over(Window.partitionBy("c").orderBy(F.col("k").asc_nulls_first())) - F.max(F.col("sys").cast("int")).over(whole))
-    rows = rows.withColumn("windows", F.greatest(F.lit(1), F.max("w").over(whole)))
-    rows = rows.withColumn("end", F.max(F.col("before") + F.col("m")).over(Window.partitionBy("c", "w")))  # where the next span starts
-    again = (F.col("w") < F.col("windows")) & (F.col("end") - F.col("before") <= history)
-    own = F.array(F.struct(F.col("w").alias("window"), F.lit(2).alias("part")))
-    uses = F.when(F.col("sys"), F.transform(F.sequence(F.lit(1), F.col("windows")), lambda w: F.struct(w.alias("window"), F.when(w == 1, 2).otherwise(0).alias("part"))))
-    uses = uses.when(again, F.concat(own, F.array(F.struct((F.col("w") + 1).alias("window"), F.lit(1).alias("part"))))).otherwise(own)
-    used = rows.select("c", "i", "r", "x", "n", F.explode(uses).alias("u"))
-    mark = F.when(F.col("u.part") == 2, "turn").otherwise("past")
+    spans = rows.where("not sys").withColumn("stride", stride).withColumn("w", F.call_function("div", "before", "stride"))
+    spans = spans.withColumn("next", F.max("end").over(Window.partitionBy("c", "w")))  # where the next span starts, if there is one
+    own = F.struct(F.col("w").alias("w"), F.lit(2).alias("part"))
+    then = F.call_function("div", "next", "stride")
+    again = F.struct(then.alias("w"), F.lit(1).alias("part"))
+    used = spans.select("c", "b", "i", "r", "x", "n", "before", "sys_text", F.explode(F.when((then > F.col("w")) & (F.col("next") - F.col("before") <= history), F.array(own, again)).otherwise(F.array(own))).alias("u"))
+    used = used.select("c", F.col("u.w").alias("w"), F.col("u.part").alias("part"), "before", "b", "i", "r", "x", "n", "sys_text")
+    # a window that only repeats would follow the last span; its own turns tell
+    used = used.withColumn("kept", F.max("part").over(Window.partitionBy("c", "w")) == 2).where("kept")
+    first = Window.partitionBy("c", "w").orderBy("part", "before", "b", "i")
+    used = used.withColumn("lead", F.row_number().over(first) == 1)
+    system = F.struct(F.lit(-1).cast("long").alias("before"), F.when(F.col("w") == 0, 2).otherwise(0).alias("part"), F.lit("system").alias("r"), F.col("sys_text").alias("x"), (n_words(F.col("sys_text")) + MARKS).alias("n"))
+    turn_ = F.struct(F.col("before"), F.col("part"), F.col("r"), F.col("x"), F.col("n"))
+    used = used.select("c", "w", "b", "i", F.explode(F.when(F.col("lead") & F.col("sys_text").isNotNull(), F.array(system, turn_)).otherwise(F.array(turn_))).alias("p")).select("c", "w", "b", "i", "p.*")
+    lone = rows.where("sys").select("c", F.lit(0).cast("long").alias("w"), "b", "i", F.lit(-1).cast("long").alias("before"), F.lit(2).alias("part"), "r", "x", "n")
+    only = lone.join(spans.select(F.col("c").alias("c3")).distinct(), F.col("c").eqNullSafe(F.col("c3")), "left_anti")
+    used = used.select("c", "w", "b", "i", "before", "part", "r", "x", "n").union(only)
+    mark = F.when(F.col("part") == 2, "turn").otherwise("past")
     head = F.concat(F.lit("<"), mark, F.lit(" "), escape(F.col("r")), F.lit(">"))
-    used = used.select("c", "i", "n", F.col("u.window").alias("window"), ((F.col("u.part") == 2) & (F.col("r") == "assistant")).alias("target"), F.length(head).alias("skip"), escape(F.col("x")).alias("e"), F.concat(head, escape(F.col("x")), F.lit("</"), mark, F.lit(">")).alias("piece"))
-    used = used.withColumn("at", F.sum(F.length("piece")).over(Window.partitionBy("c", "window").orderBy("i").rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.length("piece"))
-    one = F.struct("i", "piece", F.when(F.col("target"), F.struct((F.col("at") + F.col("skip")).alias("start"), (F.col("at") + F.col("skip") + F.length("e")).alias("end"))).alias("loss"))
-    out = used.groupBy("c", "window").agg(F.array_sort(F.collect_list(one)).alias("p"), F.sum("n").alias("tokens"))
+    used = used.select("c", "w", "before", "b", "i", "n", ((F.col("part") == 2) & (F.col("r") == "assistant")).alias("target"), F.length(head).alias("skip"), escape(F.col("x")).alias("e"), F.concat(head, escape(F.col("x")), F.lit("</"), mark, F.lit(">")).alias("piece"))
+    used = used.withColumn("at", F.sum(F.length("piece")).over(Window.partitionBy("c", "w").orderBy("before", "b", "i").rowsBetween(Window.unboundedPreceding, Window.currentRow)) - F.length("piece"))
+    one = F.struct("before", "b", "i", "piece", F.when(F.col("target"), F.struct((F.col("at") + F.col("skip")).alias("start"), (F.col("at") + F.col("skip") + F.length("e")).alias("end"))).alias("loss"))
+    out = used.groupBy("c", "w").agg(F.array_sort(F.collect_list(one)).alias("p"), F.sum("n").alias("tokens"))
     loss = F.filter(F.col("p.loss"), lambda s: s.isNotNull())
-    return out.select(F.col("c").alias(conv), F.col("window").cast("long").alias("window"), F.array_join("p.piece", "").alias("formatted"), loss.alias("loss"), "tokens", (F.col("tokens") > budget).alias("over_budget"))
+    return out.select(F.col("c").alias(conv), (F.col("w") + 1).alias("window"), F.array_join("p.piece", "").alias("formatted"), loss.alias("loss"), "tokens", (F.col("tokens") > budget).alias("over_budget"))
 
 
 def read_windows(windows: DataFrame, conv: str = "conv_id") -> DataFrame:
