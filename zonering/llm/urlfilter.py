@@ -70,7 +70,7 @@ def filter_urls(pages: DataFrame, rules: DataFrame, listed: DataFrame | None = N
     """
     spark = pages.sparkSession
     seen = canonical(free_names(pages, "rule", "verdict"), url)
-    rules = rules.where("host is not null and path is not null").groupBy(F.lower("host").alias("rule_host"), F.col("path").alias("rule_path")).agg(F.max("verdict").alias("rule_verdict"))
+    rules = rules.where("host is not null and path is not null").groupBy(lowered(F.col("host")).alias("rule_host"), F.col("path").alias("rule_path")).agg(F.max("verdict").alias("rule_verdict"))
     entries = rules.select(rule_key(F.col("rule_host"), F.col("rule_path")).alias("key"), "rule_host", "rule_path", "rule_verdict")
     if listed is not None:
         urls = canonical(listed.select(F.col("url").alias("__u")), "__u").where("host <> ''").select(url_key(F.col("host"), F.col("path")).alias("key")).distinct()
