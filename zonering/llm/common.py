@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -64,3 +65,8 @@ def aside(df: DataFrame, *names: str):
         return out.select(*[F.col(moved.get(c, quoted[c])).alias(c) for c in df.columns])
 
     return df.withColumnsRenamed(moved), restore
+
+
+def sent(spark: SparkSession, value):
+    """A broadcast of the value's pickle, classes included, so that workers need not have this package; read with pickle.loads."""
+    return spark.sparkContext.broadcast(cloudpickle.dumps(value))

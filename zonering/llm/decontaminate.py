@@ -13,13 +13,15 @@ or no hits; null item ids are written as an empty string; columns that clash wit
 
 from __future__ import annotations
 
+import pickle
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import aside, free_names, shared_table
+from .common import aside, free_names, sent, shared_table
 
 #: Bytes to words: A-Z lowered, every other byte below 0x80 that is no digit or letter made a space.
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or 97 <= b <= 122 or 48 <= b <= 57 else 32 for b in range(256))
@@ -109,7 +111,7 @@ def _scan(index, text: int, state: int | None):
     one = PIECE
 
     def scan(batches):
-        found: WindowIndex = index.value
+        found = pickle.loads(index.value)
         get = found.vocabulary.get
 
         def group(texts, before):
@@ -182,7 +184,7 @@ def scan_contamination(docs: DataFrame, benchmark: DataFrame, n: int = 10, text:
     kind = T.StructType([*out.schema.fields, T.StructField("n_words", T.LongType()), T.StructField("hit_runs", T.ArrayType(T.LongType())), T.StructField("hit_items", T.ArrayType(T.StringType()))])
     for b in range(blocks):
         mine = items if blocks == 1 else items.where(F.pmod(F.xxhash64("i", "t"), F.lit(blocks)) == b)
-        index = spark.sparkContext.broadcast(WindowIndex([(r.i, bytes(r.t)) for r in mine.toLocalIterator()], n))
+        index = sent(spark, WindowIndex([(r.i, bytes(r.t)) for r in mine.toLocalIterator()], n))
         out = out.mapInArrow(_scan(index, width - 1, width if b else None), kind)
         if b % 4 == 3 and b + 1 < blocks:  # so many Python workers in a row at most
             out = shared_table(out, "decontaminate")

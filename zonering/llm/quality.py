@@ -12,13 +12,15 @@ share of label 1 (0.5 without any); repeated rows get equal scores; clashing col
 
 from __future__ import annotations
 
+import pickle
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import aside, free_names
+from .common import aside, free_names, sent
 
 SAMPLE_ROWS, BINS, TREES, LEAVES, RATE, L2 = 12_000, 64, 60, 12, 0.15, 1.0
 SYMBOLS = b"#$%&*|~^_=+<>{}[]\\@/"
@@ -148,12 +150,13 @@ def fit_quality(docs: DataFrame, labels: DataFrame, label: str = "quality", id_c
 def score_quality(docs: DataFrame, trees: Trees, text: str = "text", threshold: float = 0.3) -> DataFrame:
     """docs with ``score`` (0 to 1; higher: label 1 likelier) and ``predicted`` (1 from the threshold on)."""
     out = free_names(docs, "score", "predicted", "__bytes").withColumn("__bytes", F.col(text).cast("binary"))
-    sent = docs.sparkSession.sparkContext.broadcast(trees)
+    forest = sent(docs.sparkSession, trees)
 
     def run(batches):
+        fitted = pickle.loads(forest.value)
         for batch in batches:
             x = np.array([statistics(v.as_py() or b"") for v in batch.column(batch.num_columns - 1)], float).reshape(batch.num_rows, len(STATISTICS))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(sent.value.scores(x))], names=[*batch.schema.names[:-1], "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fitted.scores(x))], names=[*batch.schema.names[:-1], "score"])
 
     scored = out.mapInArrow(run, T.StructType([*out.schema.fields[:-1], T.StructField("score", T.DoubleType())]))
     return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))

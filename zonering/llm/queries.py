@@ -82,7 +82,7 @@ def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op10_token_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Totals after four batches: all documents come in; toxic ones go; those of quality 0 are counted anew without symbols; the third batch once more."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", "lang", "text")
-    clean = F.translate("text", "#$%&*|!", " " * 7)
+    clean = F.when(F.col("text").rlike("[#$%&*|!]"), F.translate("text", "#$%&*|!", " " * 7)).otherwise(F.col("text"))
     marks = table(spark, sf_dir, "labels").groupBy("doc_id").agg(F.max("toxic").alias("toxic"), F.min("quality").alias("quality"))
     counts = shared_table(tokenrollup.pattern_counts(docs, ["words-1", "parts-1"], revised=clean), "counts")
     marked = counts.join(marks, "doc_id")
