@@ -684,3 +684,35 @@ def toy_seven_regions(spark, sf):
 def op_quarantine(spark, sf):
     """Rows that a space with a tighter domain would clamp."""
     return quarantine(table(spark, sf, "events"), Space((Dim("ts", "ts", "2024-01-01 00:00:00", days=31), Dim("value", "value", 0, 100))))
+
+
+# ---- wall-clock, as measured here
+
+@query()
+def throughput_measured(spark, sf):
+    """Queries a second over stored regions, over one unpartitioned table, and for a batch in one job. Differs from run to run."""
+    h, s, e = tree(spark, sf, "events"), store(spark, sf, "events"), table(spark, sf, "events")
+    areas = [Area((d * DAY, v), ((d + 2) * DAY, v + 20.0)) for d in (3, 12, 21) for v in (5.0, 40.0)]
+    schemes = {
+        "regions": lambda: [region_query(s, h, a).count() for a in areas],
+        "central": lambda: [baselines.central(e, a, EVENTS).count() for a in areas],
+        "batch": lambda: region_query_batch(at(spark, sf, "events"), h, boxes(spark, sf, 32, len(areas))).groupBy("query_id").count().collect(),
+    }
+    return measures.measured_throughput(spark, schemes, len(areas), 1)
+
+
+@query()
+def bulk_or_single(spark, sf):
+    """Messages of both ways to feed, for archives as gateways, and how many rows one bulk message carries."""
+    m = {r["mode"]: r.messages for r in feed_cost(at(spark, sf, "events"), "event_type").collect()}
+    return spark.createDataFrame([(m["single"], m["bulk"], m["single"] / m["bulk"])], "single long, bulk long, rows_per_message double")
+
+
+@query()
+def placement_comparison(spark, sf):
+    """Mean peers that a query meets when objects are hashed (all of them), leaves are hashed, and leaves follow the curve."""
+    h, q, n = tree(spark, sf, "events"), boxes(spark, sf, 32), 16
+    out = spark.createDataFrame([("hashed objects", float(n))], "scheme string, mean_peers double")
+    for scheme, own in (("hashed leaves", baselines.random_owners(h, make_ring(n))), ("curve", assign(h, make_ring(n)))):
+        out = out.union(query_plan(q, h, own).agg(F.avg("n_peers").alias("mean_peers")).select(F.lit(scheme).alias("scheme"), "mean_peers"))
+    return out
