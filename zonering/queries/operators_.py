@@ -294,7 +294,7 @@ def op_sessions(spark, sf):
 # ---- streams, table functions, stores
 
 def _stream(spark, sf, times: int = 1) -> DataFrame:
-    e, path = table(spark, sf, "events").select("event_id", "event_type", "ts", "value"), shared_path(spark, "events")
+    e, path = table(spark, sf, "events").select("event_id", "user_id", "event_type", "ts", "value"), shared_path(spark, "events")
     for i in range(times):
         e.write.parquet(f"{path}/copy={i}")
     return spark.readStream.schema(e.schema).parquet(f"{path}/copy=*")
@@ -320,6 +320,20 @@ def op_stream_window(spark, sf):
     return w.select(day.alias("day_us"), "region_id", "n")
 
 
+@query(f"{REG}, e AS (SELECT region_id, epoch_us(ts) AS u FROM reg), w AS (SELECT region_id, ((u // 21600000000) - k) * 21600000000 AS s, u FROM e, range(0, 4) g(k)) SELECT s AS start_us, region_id, count(*) AS n FROM w GROUP BY ALL")
+def op_stream_sliding(spark, sf):
+    w = _drained(spark, window_counts(_stream(spark, sf), tree(spark, sf, "events"), "ts", slide="6 hours"), "sliding", "complete")
+    return w.select(F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', window_start)").alias("start_us"), "region_id", "n")
+
+
+@query("SELECT user_id, min(u) AS start_us, count(*) AS n FROM (SELECT *, sum(f) OVER (PARTITION BY user_id ORDER BY u ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT user_id, epoch_us(ts) AS u, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 1800000000 THEN 0 ELSE 1 END AS f FROM events)) GROUP BY user_id, g")
+def op_stream_sessions(spark, sf):
+    from ..streaming.feed import session_counts
+
+    w = _drained(spark, session_counts(_stream(spark, sf), tree(spark, sf, "events"), "ts", "user_id"), "sessions", "complete")
+    return w.select("user_id", F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ'1970-01-01 00:00:00', session_start)").alias("start_us"), "n")
+
+
 @query(f"{REG} SELECT region_id, count(*) AS n FROM reg GROUP BY region_id")
 def op_stream_dedup(spark, sf):
     """Every event comes twice; ids seen within the watermark are dropped."""

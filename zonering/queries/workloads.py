@@ -425,7 +425,7 @@ def query_profiles(spark, sf):
     return p.select("query_id", "n_regions", "n_peers", "n_runs", "rows_scanned", "rows_hit", "precision")
 
 
-@query("SELECT 0 AS missing, 0 AS extra")
+@query("SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")
 def answer_recall(spark, sf):
     """Region answers against a full scan: nothing missing, nothing extra."""
     answer = region_query(store(spark, sf, "events"), tree(spark, sf, "events"), BOX, columns=["event_id"])
@@ -641,6 +641,65 @@ def descent_cost(spark, sf):
     return spark.createDataFrame([(baselines.descent_messages(h, BOX), len(relevant(h, BOX.boxes(EVENTS))))], "nodes long, regions long")
 
 
+@query(f"{_FED},{S.boxes(32)},{S.hits()}, {_WORK}, ev AS (SELECT peer, count(DISTINCT query_id) AS evaluations, CAST(sum(n) AS BIGINT) AS n FROM s JOIN leaf USING (region_id) GROUP BY peer) SELECT peer, evaluations, n AS rows_scanned, round(w / (SELECT sum(w) FROM wk), 6) AS share FROM ev JOIN wk USING (peer)")
+def load_skew(spark, sf):
+    """Each peer's share of the work of a batch."""
+    work = measures.peer_work(at(spark, sf, "events"), tree(spark, sf, "events"), owners(spark, sf, "events"), boxes(spark, sf, 32), 50, 5)
+    return measures.load_skew(work).withColumnRenamed("rows", "rows_scanned")
+
+
+@query(f"SELECT event_id, value FROM events WHERE {_BOX}")
+def central_box(spark, sf):
+    """One server's scan."""
+    return baselines.central(table(spark, sf, "events"), BOX, EVENTS).select("event_id", "value")
+
+
+@query(f"SELECT event_id, value FROM events WHERE {_BOX}")
+def central_sorted_box(spark, sf):
+    """One server's table sorted along the curve."""
+    from ..sources.shared import shared_path
+
+    path = shared_path(spark, "sorted")
+    baselines.central_sorted(rows(spark, sf, "events"), path, 8)
+    return baselines.central(spark.read.parquet(path), BOX, EVENTS).select("event_id", "value")
+
+
+@query(f"SELECT vec_id FROM ({S.SOURCES['sky']}) WHERE (ra >= 350 OR ra < 20) AND \"dec\" >= -30 AND \"dec\" < 45")
+def region_box_wrapped(spark, sf):
+    """A box across right ascension 0."""
+    return region_query(store(spark, sf, "sky", 40), tree(spark, sf, "sky", 40), Area((350.0, -30.0), (380.0, 45.0)), columns=["vec_id"])
+
+
+@query("SELECT c_custkey AS left_id, s_suppkey AS right_id FROM customer JOIN supplier ON sqrt((c_nationkey - s_nationkey) * (c_nationkey - s_nationkey) + (c_acctbal - s_acctbal) * (c_acctbal - s_acctbal)) <= 10")
+def xmatch_planar(spark, sf):
+    a, b = Catalog(table(spark, sf, "customer"), "c_custkey", ("c_nationkey", "c_acctbal")), Catalog(table(spark, sf, "supplier"), "s_suppkey", ("s_nationkey", "s_acctbal"))
+    return xmatch(a, b, 10.0).select("left_id", "right_id")
+
+
+@query("SELECT c_custkey AS left_id, s_suppkey AS right_id FROM customer JOIN supplier ON sqrt((c_nationkey - s_nationkey) * (c_nationkey - s_nationkey) + (c_acctbal - s_acctbal) * (c_acctbal - s_acctbal)) <= 10")
+def xmatch_nested_loop(spark, sf):
+    """The baseline: every pair is tested."""
+    from ..operators.xmatch import xmatch_naive
+
+    a, b = Catalog(table(spark, sf, "customer"), "c_custkey", ("c_nationkey", "c_acctbal")), Catalog(table(spark, sf, "supplier"), "s_suppkey", ("s_nationkey", "s_acctbal"))
+    return xmatch_naive(a, b, 10.0).select("left_id", "right_id")
+
+
+@query()
+def xmatch_candidates(spark, sf):
+    """Copies and candidates beside the pairs that remain."""
+    a, b = _clicks(spark, sf, "click"), _clicks(spark, sf, "purchase")
+    left, copies, joined = candidates(a, b, _TOL, "box")
+    return measures.xmatch_cost(left, copies, joined, xmatch(a, b, _TOL, "box"))
+
+
+@query()
+def build_costs(spark, sf):
+    """Seconds to train midpoint and median trees, as measured here."""
+    e = table(spark, sf, "events")
+    return measures.build_cost(spark, {"midpoint": lambda: build_midpoint(e, EVENTS, 160), "median": lambda: build_median(e, EVENTS, 160)})[0]
+
+
 # ---- hot spots
 
 def _hot(spark, sf):

@@ -38,13 +38,20 @@ def feed_stream(stream: DataFrame, h: Histogram, path: str, checkpoint: str, key
     return rows.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def window_counts(stream: DataFrame, h: Histogram, event_time: str, width: str = "1 day", late: str = "2 days") -> DataFrame:
-    """(window_start, region_id, n) by event time; rows later than the watermark are left out."""
+def window_counts(stream: DataFrame, h: Histogram, event_time: str, width: str = "1 day", late: str = "2 days", slide: str | None = None) -> DataFrame:
+    """(window_start, region_id, n) by event time, in tumbling or sliding windows; rows later than the watermark are left out."""
     rows = assign_stream(watermarked(stream, event_time, late), h)
-    counts = rows.groupBy(F.window("__event_time", width).alias("w"), "region_id").agg(F.count("*").alias("n"))
+    counts = rows.groupBy(F.window("__event_time", width, slide).alias("w"), "region_id").agg(F.count("*").alias("n"))
     return counts.select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), "region_id", "n")
 
 
 def hot_regions(stream: DataFrame, h: Histogram) -> DataFrame:
     """(region_id, n): a running count for each region, in update mode."""
     return assign_stream(stream, h).groupBy("region_id").agg(F.count("*").alias("n"))
+
+
+def session_counts(stream: DataFrame, h: Histogram, event_time: str, key: str, gap: str = "30 minutes", late: str = "2 days") -> DataFrame:
+    """(key, session_start, n_regions, n): sessions of a key, and how many regions each touched at most (approximate)."""
+    rows = assign_stream(watermarked(stream, event_time, late), h)
+    counts = rows.groupBy(F.session_window("__event_time", gap).alias("w"), key).agg(F.approx_count_distinct("region_id").alias("n_regions"), F.count("*").alias("n"))
+    return counts.select(key, F.col("w.start").cast("timestamp_ntz").alias("session_start"), "n_regions", "n")
