@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions.space import Space
 from ..plans.histogram import Histogram, build_midpoint
 from ..plans.ring import Ring
+from .feeding import hinted, lookup
 from .regionquery import relevant_batch
 
 
@@ -67,8 +68,6 @@ def trade(owners: list[tuple], load: list[tuple[int, int]], ring: Ring, rounds:
 
 def build_weighted(train: DataFrame, space: Space, queries: DataFrame, first: Histogram, target: int, placed) -> Histogram:
     """A midpoint tree on rows weighted by the queries of their region in a first histogram: hot areas get more regions."""
-    from .feeding import lookup
-
     hot = relevant_batch(queries, first).groupBy("region_id").agg(F.count("*").alias("__q"))
-    rows = lookup(placed(train, space), first).join(F.broadcast(hot), "region_id", "left").withColumn("__weight", 1 + F.coalesce("__q", F.lit(0)))
+    rows = lookup(placed(train, space), first).join(hinted(hot, first), "region_id", "left").withColumn("__weight", 1 + F.coalesce("__q", F.lit(0)))
     return build_midpoint(rows.drop("region_id"), space, target, weight="__weight")

@@ -23,6 +23,11 @@ def placed(df: DataFrame, space: Space, out_of_domain: str = "clamp") -> DataFra
     return with_curve(with_cells(df, space, out_of_domain), space)
 
 
+def hinted(df: DataFrame, h: Histogram) -> DataFrame:
+    """A frame with a few rows for each region, hinted for broadcast if the histogram is small enough."""
+    return F.broadcast(df) if len(h.leaves) <= MAX_BROADCAST else df
+
+
 def grid_depth(h: Histogram, limit: int = 20_000) -> int:
     """The finest level on which the leaves still cover at most ``limit`` boxes or four for each leaf."""
     limit = max(limit, 4 * len(h.leaves))
@@ -80,7 +85,7 @@ def lookup(df: DataFrame, h: Histogram, strategy: str = "join", owners: list[tup
     depth = grid_depth(h)
     leaves = on_grid(h.leaves_df(spark).select("region_id", "z_lo", "z_hi", "lo", "hi"), space, depth)
     if owners is not None:
-        leaves = leaves.join(F.broadcast(spark.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string")), "region_id")
+        leaves = leaves.join(hinted(spark.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string"), h), "region_id")
     if h.aligned:
         leaves = leaves.drop("lo", "hi")
         inside = (F.col("z") >= F.col("z_lo")) & (F.col("z") < F.col("z_hi"))
@@ -89,7 +94,7 @@ def lookup(df: DataFrame, h: Histogram, strategy: str = "join", owners: list[tup
         leaves = leaves.drop("z_lo", "z_hi")
     coarse = F.shiftright("z", space.d * (space.bits - depth))
     leaves = leaves.withColumnRenamed("g", "__g")
-    leaves = F.broadcast(leaves) if len(h.leaves) <= MAX_BROADCAST else leaves
+    leaves = hinted(leaves, h)
     keep = [*df.columns, "region_id", *(["peer"] if owners is not None else [])]
     return df.join(leaves, (coarse == F.col("__g")) & inside, "left").select(*keep)
 

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from ..plans.histogram import Histogram
 from ..plans.ring import Ring, assign, moves
+from .feeding import hinted
 from .regionquery import hops, query_plan, relevant_batch
 
 
@@ -76,7 +77,7 @@ def query_profile(rows: DataFrame, h: Histogram, owners: list[tuple], queries: D
     counts = rows.groupBy("region_id").agg(F.count("*").alias("n"))
     scanned = hits.join(counts, "region_id", "left").groupBy("query_id").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("rows_scanned"))
     inside = [(F.col(c) >= F.get("lo", i)) & (F.col(c) < F.get("hi", i)) for i, c in enumerate(h.space.cells)]
-    found = rows.join(hits.join(F.broadcast(queries), "query_id"), "region_id")
+    found = rows.join(hits.join(queries, "query_id"), "region_id")
     for test in inside:
         found = found.where(test)
     found = found.groupBy("query_id").agg(F.count("*").alias("rows_hit"))
@@ -126,7 +127,7 @@ def measured_throughput(spark: SparkSession, schemes: dict, queries: int, repeat
 
 def peer_work(rows: DataFrame, h: Histogram, owners: list[tuple], queries: DataFrame, alpha: int, latency: int) -> DataFrame:
     """(peer, evaluations, messages, rows, work): work = rows scanned + alpha x evaluations + latency x messages. Modelled."""
-    own = F.broadcast(queries.sparkSession.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string"))
+    own = hinted(queries.sparkSession.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string"), h)
     counts = rows.groupBy("region_id").agg(F.count("*").alias("n"))
     s = relevant_batch(queries, h).join(own, "region_id").join(counts, "region_id", "left")
     one = s.groupBy("peer", "query_id").agg(F.count("*").alias("m"), F.coalesce(F.sum("n"), F.lit(0)).alias("r"))

@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from ..functions.space import Space, great_circle
 from ..plans.histogram import Histogram
-from .feeding import grid_depth, on_grid
+from .feeding import grid_depth, hinted, on_grid
 
 
 @dataclass(frozen=True)
@@ -215,12 +215,12 @@ def relevant_batch(queries: DataFrame, h: Histogram) -> DataFrame:
     q = on_grid(queries.select("query_id", F.col("lo").alias("qlo"), F.col("hi").alias("qhi")), h.space, depth, "qlo", "qhi")
     leaves = on_grid(h.leaves_df(spark).select("region_id", "lo", "hi"), h.space, depth).withColumnRenamed("g", "__g")
     meet = reduce(lambda a, b: a & b, ((F.get("lo", i) < F.get("qhi", i)) & (F.get("qlo", i) < F.get("hi", i)) for i in range(h.space.d)))
-    return q.join(F.broadcast(leaves), (F.col("g") == F.col("__g")) & meet).select("query_id", "region_id").distinct()
+    return q.join(hinted(leaves, h), (F.col("g") == F.col("__g")) & meet).select("query_id", "region_id").distinct()
 
 
 def region_query_batch(rows: DataFrame, h: Histogram, queries: DataFrame) -> DataFrame:
     """rows (with cells and region_id) of each query's box, with query_id: regions first, then the exact test; one job for all queries."""
-    hits = relevant_batch(queries, h).join(F.broadcast(queries), "query_id")
+    hits = relevant_batch(queries, h).join(queries, "query_id")
     inside = reduce(lambda a, b: a & b, ((F.col(c) >= F.get("lo", i)) & (F.col(c) < F.get("hi", i)) for i, c in enumerate(h.space.cells)))
     return rows.join(hits, "region_id").where(inside).drop("lo", "hi")
 
@@ -229,7 +229,7 @@ def query_plan(queries: DataFrame, h: Histogram, owners: list[tuple]) -> DataFra
     """(query_id, n_regions, n_peers, single_peer, n_runs, sent, evaluated, suppressed) of a batch."""
     spark = queries.sparkSession
     own = spark.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string")
-    s = relevant_batch(queries, h).join(F.broadcast(own), "region_id")
+    s = relevant_batch(queries, h).join(hinted(own, h), "region_id")
     line = Window.partitionBy("query_id").orderBy("region_id")
     s = s.withColumn("new_run", (F.col("region_id") - F.lag("region_id", 1, -2).over(line) > 1).cast("int"))
     out = s.groupBy("query_id").agg(F.count("*").alias("n_regions"), F.countDistinct("peer").alias("n_peers"), F.sum("new_run").alias("n_runs"))

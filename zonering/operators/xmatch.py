@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from ..functions.space import great_circle
 from ..plans.histogram import Histogram
-from .feeding import lookup, on_grid, placed
+from .feeding import grid_depth, hinted, lookup, on_grid, placed
 
 
 @dataclass(frozen=True)
@@ -116,13 +116,11 @@ def xmatch_regions(left: DataFrame, right: DataFrame, h: Histogram, tolerance_ce
     a = lookup(left, h).withColumnRenamed("region_id", "__region")
     lo = F.array(*[F.greatest(F.col(c) - t, F.lit(0)) for c, t in zip(space.cells, tolerance_cells)])
     hi = F.array(*[F.least(F.col(c) + t + 1, F.lit(space.side)) for c, t in zip(space.cells, tolerance_cells)])
-    from .feeding import grid_depth
-
     depth = grid_depth(h, 4 * len(h.leaves))
     b = on_grid(right.withColumn("__lo", lo).withColumn("__hi", hi), space, depth, "__lo", "__hi").withColumnsRenamed(names).drop("z")
     leaves = on_grid(h.leaves_df(left.sparkSession).select("region_id", "lo", "hi"), space, depth).withColumnRenamed("g", "__g")
     meet = reduce(lambda x, y: x & y, ((F.get("lo", i) < F.get("__hi", i)) & (F.get("__lo", i) < F.get("hi", i)) for i in range(space.d)))
-    halo = b.join(F.broadcast(leaves), (F.col("g") == F.col("__g")) & meet).drop("g", "__g", "lo", "hi", "__lo", "__hi").distinct().withColumnRenamed("region_id", "__halo")
+    halo = b.join(hinted(leaves, h), (F.col("g") == F.col("__g")) & meet).drop("g", "__g", "lo", "hi", "__lo", "__hi").distinct().withColumnRenamed("region_id", "__halo")
     return a.join(halo, F.col("__region") == F.col("__halo")).where(condition)
 
 
