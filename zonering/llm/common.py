@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import pyarrow as pa
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -70,3 +71,20 @@ def aside(df: DataFrame, *names: str):
 def sent(spark: SparkSession, value):
     """A broadcast of the value's pickle, classes included, so that workers need not have this package; read with pickle.loads."""
     return spark.sparkContext.broadcast(cloudpickle.dumps(value))
+
+
+def utf8(batch, at: int):
+    """The UTF-8 of a batch's text column, without a copy."""
+    column = batch.column(at)
+    return column.cast(pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary())
+
+
+def release() -> None:
+    """Gives memory that Arrow holds for its next batch back, as a worker lives on between stages."""
+    pa.default_memory_pool().release_unused()
+
+
+def text_last(df: DataFrame, text: str) -> DataFrame:
+    """df with its text column behind all others."""
+    quoted = [f"`{c.replace('`', '``')}`" for c in df.columns if c != text]
+    return df.select(*quoted, text)

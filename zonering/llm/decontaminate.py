@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import aside, free_names, sent, shared_table
+from .common import aside, free_names, release, sent, shared_table, utf8
 
 #: Bytes to words: A-Z lowered, every other byte below 0x80 that is no digit or letter made a space.
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or 97 <= b <= 122 or 48 <= b <= 57 else 32 for b in range(256))
@@ -140,7 +140,7 @@ def _scan(index, text: int, state: int | None):
                 yield n, runs, items
 
         for batch in batches:
-            column = batch.column(text)
+            column = utf8(batch, text)
             rows, texts, before, held = [], [], [] if state is not None else None, 0
             for i in range(batch.num_rows):
                 data = column[i].as_py() or b""
@@ -155,6 +155,7 @@ def _scan(index, text: int, state: int | None):
             keep = batch.columns if state is None else batch.columns[:state]
             names = batch.schema.names[: len(keep)]
             yield pa.RecordBatch.from_arrays([*keep, pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], kind), pa.array([r[2] for r in rows], pa.list_(pa.string()))], names=[*names, "n_words", "hit_runs", "hit_items"])
+            release()
 
     return scan
 
@@ -179,17 +180,17 @@ def scan_contamination(docs: DataFrame, benchmark: DataFrame, n: int = 10, text:
     items = benchmark.select(F.coalesce(F.col(item_id).cast("string"), F.lit("")).alias("i"), F.coalesce(F.col(item_text), F.lit("")).cast("binary").alias("t"))
     total = items.agg(F.sum(F.length("t"))).first()[0] or 0
     blocks = -(-total // block_bytes) or 1
-    out = free_names(docs, "n_words", "hit_runs", "hit_items", "n_hit", "contaminated", "__bytes").withColumn("__bytes", F.col(text).cast("binary"))
-    width = len(out.columns)
+    out = free_names(docs, "n_words", "hit_runs", "hit_items", "n_hit", "contaminated")
+    at, width = out.columns.index(text), len(out.columns)
     kind = T.StructType([*out.schema.fields, T.StructField("n_words", T.LongType()), T.StructField("hit_runs", T.ArrayType(T.LongType())), T.StructField("hit_items", T.ArrayType(T.StringType()))])
     for b in range(blocks):
         mine = items if blocks == 1 else items.where(F.pmod(F.xxhash64("i", "t"), F.lit(blocks)) == b)
         index = sent(spark, WindowIndex([(r.i, bytes(r.t)) for r in mine.toLocalIterator()], n))
-        out = out.mapInArrow(_scan(index, width - 1, width if b else None), kind)
+        out = out.mapInArrow(_scan(index, at, width if b else None), kind)
         if b % 4 == 3 and b + 1 < blocks:  # so many Python workers in a row at most
             out = shared_table(out, "decontaminate")
     hit = F.aggregate(F.sequence(F.lit(0), F.size("hit_runs") - 2, F.lit(2)), F.lit(0).cast("long"), lambda s, i: s + F.get("hit_runs", i + 1) - F.get("hit_runs", i))
-    return out.drop("__bytes").withColumn("n_hit", F.when(F.size("hit_runs") > 0, hit).otherwise(F.lit(0).cast("long"))).withColumn("contaminated", F.col("n_hit") > 0)
+    return out.withColumn("n_hit", F.when(F.size("hit_runs") > 0, hit).otherwise(F.lit(0).cast("long"))).withColumn("contaminated", F.col("n_hit") > 0)
 
 
 def cut_runs(data: bytes, runs: list[int]) -> bytes:
@@ -206,7 +207,7 @@ def cut_runs(data: bytes, runs: list[int]) -> bytes:
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "documents", n: int = 10, text: str = "text", **kw) -> DataFrame:
     """docs without contamination, in the columns of docs. mode ``documents``: contaminated rows go; ``spans``: the hit words go, the row stays."""
-    rows, restore = aside(docs, "n_words", "hit_runs", "hit_items", "n_hit", "contaminated", "__bytes")
+    rows, restore = aside(docs, "n_words", "hit_runs", "hit_items", "n_hit", "contaminated")
     found = scan_contamination(rows, benchmark, n, text, **kw)
     if mode == "documents":
         return restore(found.where(~F.col("contaminated")))

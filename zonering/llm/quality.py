@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import aside, free_names, sent
+from .common import aside, free_names, release, sent, text_last, utf8
 
 SAMPLE_ROWS, BINS, TREES, LEAVES, RATE, L2 = 12_000, 64, 60, 12, 0.15, 1.0
 SYMBOLS = b"#$%&*|~^_=+<>{}[]\\@/"
@@ -123,11 +123,13 @@ def fit(x: np.ndarray, y: np.ndarray, trees: int = TREES, leaves: int = LEAVES,
 
 def with_statistics(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs without text, with the array ``statistics``."""
-    out = free_names(docs, "statistics", "__bytes").withColumn("__bytes", F.col(text).cast("binary")).drop(text)
+    out = free_names(docs, "statistics")
+    out = text_last(out, text)
 
     def run(batches):
         for batch in batches:
-            rows = [statistics(v.as_py() or b"") for v in batch.column(batch.num_columns - 1)]
+            rows = [statistics(v.as_py() or b"") for v in utf8(batch, batch.num_columns - 1)]
+            release()
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(rows, pa.list_(pa.float64()))], names=[*batch.schema.names[:-1], "statistics"])
 
     return out.mapInArrow(run, T.StructType([*out.schema.fields[:-1], T.StructField("statistics", T.ArrayType(T.DoubleType()))]))
@@ -149,20 +151,22 @@ def fit_quality(docs: DataFrame, labels: DataFrame, label: str = "quality", id_c
 
 def score_quality(docs: DataFrame, trees: Trees, text: str = "text", threshold: float = 0.3) -> DataFrame:
     """docs with ``score`` (0 to 1; higher: label 1 likelier) and ``predicted`` (1 from the threshold on)."""
-    out = free_names(docs, "score", "predicted", "__bytes").withColumn("__bytes", F.col(text).cast("binary"))
+    out = free_names(docs, "score", "predicted")
+    at = out.columns.index(text)
     forest = sent(docs.sparkSession, trees)
 
     def run(batches):
         fitted = pickle.loads(forest.value)
         for batch in batches:
-            x = np.array([statistics(v.as_py() or b"") for v in batch.column(batch.num_columns - 1)], float).reshape(batch.num_rows, len(STATISTICS))
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fitted.scores(x))], names=[*batch.schema.names[:-1], "score"])
+            x = np.array([statistics(v.as_py() or b"") for v in utf8(batch, at)], float).reshape(batch.num_rows, len(STATISTICS))
+            release()
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(fitted.scores(x))], names=[*batch.schema.names, "score"])
 
-    scored = out.mapInArrow(run, T.StructType([*out.schema.fields[:-1], T.StructField("score", T.DoubleType())]))
+    scored = out.mapInArrow(run, T.StructType([*out.schema.fields, T.StructField("score", T.DoubleType())]))
     return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
 
 
 def keep_quality(docs: DataFrame, trees: Trees, text: str = "text", threshold: float = 0.3) -> DataFrame:
     """Rows of docs that the trees accept, in the columns of docs."""
-    rows, restore = aside(docs, "score", "predicted", "__bytes")
+    rows, restore = aside(docs, "score", "predicted")
     return restore(score_quality(rows, trees, text, threshold).where("predicted = 1"))

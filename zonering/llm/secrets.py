@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import aside, free_names
+from .common import aside, free_names, release, utf8
 
 #: kind, pattern, group whose length counts, least length. Fixed values of the contract: the first three.
 RULES = [
@@ -190,10 +190,9 @@ def find_secrets(docs: DataFrame, rules=RULES, text: str = "text", redact: str |
         scanner = Scanner(rules)
         for batch in batches:
             spans, group, held = [], [], 0
-            texts = batch.column(at)
+            texts, raw = batch.column(at), utf8(batch, at)
             for i in range(batch.num_rows):
-                x = texts[i].as_py()
-                group.append(x.encode() if x else b"")
+                group.append(raw[i].as_py() or b"")
                 held += len(group[-1])
                 if held >= limit or i + 1 == batch.num_rows:
                     spans += scanner.scan(group)
@@ -201,6 +200,7 @@ def find_secrets(docs: DataFrame, rules=RULES, text: str = "text", redact: str |
             columns = list(batch.columns)
             if redact is not None and any(spans):
                 columns[at] = pa.array([x.as_py() if not s else hide(x.as_py(), s) for x, s in zip(texts, spans)], texts.type)
+            release()
             found = pa.array([[{"kind": kinds[k], "start": a, "end": b} for a, b, k in s] for s in spans], arrow)
             yield pa.RecordBatch.from_arrays([*columns, found], names=[*batch.schema.names, "secrets"])
 

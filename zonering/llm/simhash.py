@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import free_names, shared_table
+from .common import free_names, release, shared_table, text_last, utf8
 from .graph import components, spanning
 
 SHINGLE, SEED, DISTANCE, SEGMENTS = 3, 42, 3, 8
@@ -51,11 +51,13 @@ def fingerprint(data: bytes, k: int = SHINGLE, seed: int = SEED) -> int:
 
 def fingerprints(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs without text, with the long ``fp`` (the fingerprint's 64 bits)."""
-    out = free_names(docs, "fp", "__bytes").withColumn("__bytes", F.col(text).cast("binary")).drop(text)
+    out = free_names(docs, "fp")
+    out = text_last(out, text)
 
     def run(batches):
         for batch in batches:
-            fps = np.array([fingerprint(x.as_py() or b"") for x in batch.column(batch.num_columns - 1)], np.uint64).view(np.int64)
+            fps = np.array([fingerprint(x.as_py() or b"") for x in utf8(batch, batch.num_columns - 1)], np.uint64).view(np.int64)
+            release()
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fps)], names=[*batch.schema.names[:-1], "fp"])
 
     return out.mapInArrow(run, T.StructType([*out.schema.fields[:-1], T.StructField("fp", T.LongType())]))
