@@ -73,18 +73,19 @@ def sent(spark: SparkSession, value):
     return spark.sparkContext.broadcast(cloudpickle.dumps(value))
 
 
-def utf8(batch, at: int):
-    """The UTF-8 of a batch's text column, without a copy."""
-    column = batch.column(at)
-    return column.cast(pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary())
+def utf8(texts):
+    """The UTF-8 of an Arrow text column, without a copy."""
+    return texts.cast(pa.large_binary() if pa.types.is_large_string(texts.type) else pa.binary())
+
+
+def computed(function, returns: str):
+    """A column function that runs on Arrow batches: only its arguments go to Python, and only its results come back.
+
+    It counts as not deterministic so that the optimizer neither repeats it nor moves it below a filter.
+    """
+    return F.arrow_udf(function, returns).asNondeterministic()
 
 
 def release() -> None:
     """Gives memory that Arrow holds for its next batch back, as a worker lives on between stages."""
     pa.default_memory_pool().release_unused()
-
-
-def text_last(df: DataFrame, text: str) -> DataFrame:
-    """df with its text column behind all others."""
-    quoted = [f"`{c.replace('`', '``')}`" for c in df.columns if c != text]
-    return df.select(*quoted, text)

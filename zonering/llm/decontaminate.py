@@ -14,14 +14,14 @@ or no hits; null item ids are written as an empty string; columns that clash wit
 from __future__ import annotations
 
 import pickle
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from .common import aside, free_names, release, sent, shared_table, utf8
+from .common import aside, computed, free_names, release, sent, shared_table, utf8
 
 #: Bytes to words: A-Z lowered, every other byte below 0x80 that is no digit or letter made a space.
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b if b >= 128 or 97 <= b <= 122 or 48 <= b <= 57 else 32 for b in range(256))
@@ -105,17 +105,19 @@ def rolled(values: np.ndarray, size: int) -> np.ndarray:
             length *= 2
 
 
-def _scan(index, text: int, state: int | None):
-    """mapInArrow function: adds n_words, hit runs (word positions, end exclusive) and item ids to each row."""
-    kind = pa.list_(pa.int64())
-    one = PIECE
+FOUND = "struct<n_words: bigint, hit_runs: array<bigint>, hit_items: array<string>>"
 
-    def scan(batches):
+
+def _scan(index):
+    """Column function of texts and what passes before have found: n_words, hit runs (word positions, end exclusive), item ids."""
+    piece = PIECE
+
+    def run(columns: Iterator[tuple[pa.Array, ...]]) -> Iterator[pa.Array]:
         found = pickle.loads(index.value)
         get = found.vocabulary.get
 
         def group(texts, before):
-            """Rows of a group of texts: words, runs, items."""
+            """Words, runs and items of each of a group of texts."""
             parts, counts = [], []
             for data in texts:
                 n = 0
@@ -132,32 +134,25 @@ def _scan(index, text: int, state: int | None):
                 for d, a, r in zip((np.searchsorted(starts, at, "right") - 1).tolist(), at.tolist(), row.tolist()):
                     spans.setdefault(d, []).append((a - int(starts[d]), a - int(starts[d]) + size))
                     owned.setdefault(d, set()).update(items[offsets[r] : offsets[r + 1]].tolist())
-            for d, n in enumerate(counts):
-                runs, items = before[d] if before else ([], [])
+            for d, (n, (runs, items)) in enumerate(zip(counts, before)):
                 if d in spans:
                     runs = merged([*zip(runs[::2], runs[1::2]), *spans[d]])
                     items = sorted({*items, *(found.item_ids[i] for i in owned[d])})
                 yield n, runs, items
 
-        for batch in batches:
-            column = utf8(batch, text)
-            rows, texts, before, held = [], [], [] if state is not None else None, 0
-            for i in range(batch.num_rows):
-                data = column[i].as_py() or b""
-                texts.append(data)
-                held += len(data)
-                if before is not None:
-                    before.append((batch.column(state + 1)[i].as_py(), batch.column(state + 2)[i].as_py()))
-                if held >= one:
-                    rows += group(texts, before)
-                    texts, before, held = [], [] if state is not None else None, 0
-            rows += group(texts, before)
-            keep = batch.columns if state is None else batch.columns[:state]
-            names = batch.schema.names[: len(keep)]
-            yield pa.RecordBatch.from_arrays([*keep, pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], kind), pa.array([r[2] for r in rows], pa.list_(pa.string()))], names=[*names, "n_words", "hit_runs", "hit_items"])
+        for texts, runs, items in columns:
+            rows, some, before, held = [], [], [], 0
+            for i, x in enumerate(utf8(texts)):
+                some.append(x.as_py() or b"")
+                before.append((runs[i].as_py(), items[i].as_py()))
+                held += len(some[-1])
+                if held >= piece or i + 1 == len(texts):
+                    rows += group(some, before)
+                    some, before, held = [], [], 0
+            yield pa.StructArray.from_arrays([pa.array([r[0] for r in rows], pa.int64()), pa.array([r[1] for r in rows], pa.list_(pa.int64())), pa.array([r[2] for r in rows], pa.list_(pa.string()))], names=["n_words", "hit_runs", "hit_items"])
             release()
 
-    return scan
+    return computed(run, FOUND)
 
 
 def merged(spans: list[tuple[int, int]]) -> list[int]:
@@ -180,15 +175,16 @@ def scan_contamination(docs: DataFrame, benchmark: DataFrame, n: int = 10, text:
     items = benchmark.select(F.coalesce(F.col(item_id).cast("string"), F.lit("")).alias("i"), F.coalesce(F.col(item_text), F.lit("")).cast("binary").alias("t"))
     total = items.agg(F.sum(F.length("t"))).first()[0] or 0
     blocks = -(-total // block_bytes) or 1
-    out = free_names(docs, "n_words", "hit_runs", "hit_items", "n_hit", "contaminated")
-    at, width = out.columns.index(text), len(out.columns)
-    kind = T.StructType([*out.schema.fields, T.StructField("n_words", T.LongType()), T.StructField("hit_runs", T.ArrayType(T.LongType())), T.StructField("hit_items", T.ArrayType(T.StringType()))])
+    out = free_names(docs, "n_words", "hit_runs", "hit_items", "n_hit", "contaminated", "__found")
+    runs, ids = F.array().cast("array<bigint>"), F.array().cast("array<string>")
     for b in range(blocks):
         mine = items if blocks == 1 else items.where(F.pmod(F.xxhash64("i", "t"), F.lit(blocks)) == b)
         index = sent(spark, WindowIndex([(r.i, bytes(r.t)) for r in mine.toLocalIterator()], n))
-        out = out.mapInArrow(_scan(index, at, width if b else None), kind)
+        out = out.withColumn("__found", _scan(index)(F.col(text), runs, ids))
+        runs, ids = F.col("__found.hit_runs"), F.col("__found.hit_items")
         if b % 4 == 3 and b + 1 < blocks:  # so many Python workers in a row at most
             out = shared_table(out, "decontaminate")
+    out = out.withColumns({c: F.col(f"__found.{c}") for c in ("n_words", "hit_runs", "hit_items")}).drop("__found")
     hit = F.aggregate(F.sequence(F.lit(0), F.size("hit_runs") - 2, F.lit(2)), F.lit(0).cast("long"), lambda s, i: s + F.get("hit_runs", i + 1) - F.get("hit_runs", i))
     return out.withColumn("n_hit", F.when(F.size("hit_runs") > 0, hit).otherwise(F.lit(0).cast("long"))).withColumn("contaminated", F.col("n_hit") > 0)
 
@@ -214,12 +210,9 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, mode: str = "documents"
     if mode != "spans":
         raise ValueError(f"mode: documents or spans, not {mode}")
 
-    at = found.columns.index(text)
-
-    def cut(batches):
-        for batch in batches:
-            k = batch.schema.get_field_index("hit_runs")
-            texts = [x if x is None or not runs else cut_runs(x.encode(), runs).decode() for x, runs in zip(batch.column(at).to_pylist(), batch.column(k).to_pylist())]
-            yield batch.set_column(at, batch.schema.field(at), pa.array(texts, batch.schema.field(at).type))
+    def cut(columns: Iterator[tuple[pa.Array, pa.Array]]) -> Iterator[pa.Array]:
+        for texts, spans in columns:
+            yield pa.array([cut_runs(x.as_py(), r.as_py()).decode() if len(r) else None for x, r in zip(utf8(texts), spans)], pa.string())
 
-    return restore(found.mapInArrow(cut, found.schema))
+    found = found.withColumn("__cut", computed(cut, "string")(F.col(text), F.col("hit_runs")))
+    return restore(found.withColumn(text, F.coalesce("__cut", text)))

@@ -13,14 +13,14 @@ share of label 1 (0.5 without any); repeated rows get equal scores; clashing col
 from __future__ import annotations
 
 import pickle
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from .common import aside, free_names, release, sent, text_last, utf8
+from .common import aside, computed, free_names, release, sent, utf8
 
 SAMPLE_ROWS, BINS, TREES, LEAVES, RATE, L2 = 12_000, 64, 60, 12, 0.15, 1.0
 SYMBOLS = b"#$%&*|~^_=+<>{}[]\\@/"
@@ -123,16 +123,13 @@ def fit(x: np.ndarray, y: np.ndarray, trees: int = TREES, leaves: int = LEAVES,
 
 def with_statistics(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs without text, with the array ``statistics``."""
-    out = free_names(docs, "statistics")
-    out = text_last(out, text)
 
-    def run(batches):
-        for batch in batches:
-            rows = [statistics(v.as_py() or b"") for v in utf8(batch, batch.num_columns - 1)]
+    def run(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for batch in texts:
+            yield pa.array([statistics(v.as_py() or b"") for v in utf8(batch)], pa.list_(pa.float64()))
             release()
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(rows, pa.list_(pa.float64()))], names=[*batch.schema.names[:-1], "statistics"])
 
-    return out.mapInArrow(run, T.StructType([*out.schema.fields[:-1], T.StructField("statistics", T.ArrayType(T.DoubleType()))]))
+    return free_names(docs, "statistics").withColumn("statistics", computed(run, "array<double>")(text)).drop(text)
 
 
 def held_out(id_col: str = "doc_id"):
@@ -151,18 +148,16 @@ def fit_quality(docs: DataFrame, labels: DataFrame, label: str = "quality", id_c
 
 def score_quality(docs: DataFrame, trees: Trees, text: str = "text", threshold: float = 0.3) -> DataFrame:
     """docs with ``score`` (0 to 1; higher: label 1 likelier) and ``predicted`` (1 from the threshold on)."""
-    out = free_names(docs, "score", "predicted")
-    at = out.columns.index(text)
     forest = sent(docs.sparkSession, trees)
 
-    def run(batches):
+    def run(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         fitted = pickle.loads(forest.value)
-        for batch in batches:
-            x = np.array([statistics(v.as_py() or b"") for v in utf8(batch, at)], float).reshape(batch.num_rows, len(STATISTICS))
+        for batch in texts:
+            x = np.array([statistics(v.as_py() or b"") for v in utf8(batch)], float).reshape(len(batch), len(STATISTICS))
+            yield pa.array(fitted.scores(x))
             release()
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(fitted.scores(x))], names=[*batch.schema.names, "score"])
 
-    scored = out.mapInArrow(run, T.StructType([*out.schema.fields, T.StructField("score", T.DoubleType())]))
+    scored = free_names(docs, "score", "predicted").withColumn("score", computed(run, "double")(text))
     return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
 
 

@@ -13,6 +13,7 @@ each; clashing columns are replaced; an empty table gives an empty result.
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
 from re import _constants as C
 from re import _parser
 
@@ -20,9 +21,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from .common import aside, free_names, release, utf8
+from .common import aside, computed, free_names, release, utf8
 
 #: kind, pattern, group whose length counts, least length. Fixed values of the contract: the first three.
 RULES = [
@@ -172,11 +172,8 @@ class Scanner:
 
 def find_secrets(docs: DataFrame, rules=RULES, text: str = "text", redact: str | None = None) -> DataFrame:
     """docs with ``secrets``: array of (kind, start, end). redact: what stands for each span in the text; overlapping spans become one."""
-    out = free_names(docs, "secrets")
-    at = out.columns.index(text)
-    kind = T.StructType([*out.schema.fields, T.StructField("secrets", T.ArrayType(T.StructType([T.StructField("kind", T.StringType()), T.StructField("start", T.LongType()), T.StructField("end", T.LongType())])))])
     kinds, limit = [r[0] for r in rules], BLOCK_BYTES
-    arrow = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64())]))
+    spans_type = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64())]))
 
     def hide(x: str, spans):
         parts, upto = [], 0
@@ -186,25 +183,24 @@ def find_secrets(docs: DataFrame, rules=RULES, text: str = "text", redact: str |
             upto = max(upto, b)
         return "".join([*parts, x[upto:]])
 
-    def run(batches):
+    def run(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         scanner = Scanner(rules)
-        for batch in batches:
+        for batch in texts:
             spans, group, held = [], [], 0
-            texts, raw = batch.column(at), utf8(batch, at)
-            for i in range(batch.num_rows):
-                group.append(raw[i].as_py() or b"")
+            for i, x in enumerate(utf8(batch)):
+                group.append(x.as_py() or b"")
                 held += len(group[-1])
-                if held >= limit or i + 1 == batch.num_rows:
+                if held >= limit or i + 1 == len(batch):
                     spans += scanner.scan(group)
                     group, held = [], 0
-            columns = list(batch.columns)
-            if redact is not None and any(spans):
-                columns[at] = pa.array([x.as_py() if not s else hide(x.as_py(), s) for x, s in zip(texts, spans)], texts.type)
+            hidden = [hide(batch[i].as_py(), s) if s and redact is not None else None for i, s in enumerate(spans)]
+            found = pa.array([[{"kind": kinds[k], "start": a, "end": b} for a, b, k in s] for s in spans], spans_type)
+            yield pa.StructArray.from_arrays([found, pa.array(hidden, pa.string())], names=["spans", "hidden"])
             release()
-            found = pa.array([[{"kind": kinds[k], "start": a, "end": b} for a, b, k in s] for s in spans], arrow)
-            yield pa.RecordBatch.from_arrays([*columns, found], names=[*batch.schema.names, "secrets"])
 
-    return out.mapInArrow(run, kind)
+    scan = computed(run, "struct<spans: array<struct<kind: string, start: bigint, end: bigint>>, hidden: string>")
+    out = free_names(docs, "secrets", "__scan").withColumn("__scan", scan(text)).withColumn("secrets", F.col("__scan.spans"))
+    return (out if redact is None else out.withColumn(text, F.coalesce("__scan.hidden", text))).drop("__scan")
 
 
 def redact_secrets(docs: DataFrame, mark: str = "[SECRET]", rules=RULES, text: str = "text") -> DataFrame:

@@ -17,14 +17,15 @@ clashing columns are replaced; an empty table gives an empty result.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
-from .common import free_names, release, shared_table, text_last, utf8
+from .common import computed, free_names, release, shared_table, utf8
 from .graph import components, spanning
 
 SHINGLE, SEED, DISTANCE, SEGMENTS = 3, 42, 3, 8
@@ -51,16 +52,13 @@ def fingerprint(data: bytes, k: int = SHINGLE, seed: int = SEED) -> int:
 
 def fingerprints(docs: DataFrame, text: str = "text") -> DataFrame:
     """docs without text, with the long ``fp`` (the fingerprint's 64 bits)."""
-    out = free_names(docs, "fp")
-    out = text_last(out, text)
 
-    def run(batches):
-        for batch in batches:
-            fps = np.array([fingerprint(x.as_py() or b"") for x in utf8(batch, batch.num_columns - 1)], np.uint64).view(np.int64)
+    def run(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        for batch in texts:
+            yield pa.array(np.array([fingerprint(x.as_py() or b"") for x in utf8(batch)], np.uint64).view(np.int64))
             release()
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(fps)], names=[*batch.schema.names[:-1], "fp"])
 
-    return out.mapInArrow(run, T.StructType([*out.schema.fields[:-1], T.StructField("fp", T.LongType())]))
+    return free_names(docs, "fp").withColumn("fp", computed(run, "long")(text)).drop(text)
 
 
 def chain_keys(fp: str = "fp"):
