@@ -53,9 +53,9 @@ def store(spark: SparkSession, sf_dir: str, plane: str, target: int = 160) -> Da
     def make():
         path = shared_path(spark, f"store-{plane}")
         feed(rows(spark, sf_dir, plane), tree(spark, sf_dir, plane, target), path)
-        return path
+        return open_store(spark, path)  # with its list of files, so that a query does not list them again
 
-    return open_store(spark, kept(spark, ("store", sf_dir, plane, target), make))
+    return kept(spark, ("store", sf_dir, plane, target), make)
 
 
 def owners(spark: SparkSession, sf_dir: str, plane: str, peers: int = 16, target: int = 160, **kw) -> list[tuple]:
