@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
@@ -87,5 +88,8 @@ def computed(function, returns: str):
 
 
 def release() -> None:
-    """Gives memory that Arrow holds for its next batch back, as a worker lives on between stages."""
+    """Gives memory that Arrow and the allocator hold for a next batch back, as a worker lives on between stages."""
     pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # the GNU library has it
+    if trim:
+        trim(0)
