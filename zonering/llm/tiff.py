@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import free_names
+from .common import free_names, release
 
 #: Fixed values of the format: tags, compressions, bytes of each field type.
 WIDTH, HEIGHT, BITS, COMPRESSION, PHOTOMETRIC, STRIP_OFFSETS, SAMPLES, ROWS_PER_STRIP, STRIP_BYTES, PLANAR, PREDICTOR, TILE_WIDTH, TILE_HEIGHT, TILE_OFFSETS, TILE_BYTES = 256, 257, 258, 259, 262, 273, 277, 278, 279, 284, 317, 322, 323, 324, 325
@@ -286,6 +286,7 @@ def encode_texts(docs: DataFrame, text: str = "text") -> DataFrame:
                 if held >= limit or i + 1 == batch.num_rows:
                     yield _emit(arrow, rows, batch, picks, keep)
                     rows, picks, held = [], [], 0
+            release()
 
     return out.mapInArrow(run, kind)
 
@@ -314,5 +315,7 @@ def decode_pages(df: DataFrame, media: str = "media") -> DataFrame:
                         rows.append([None, None, None, None, None, None, None, f"{type(e).__name__}: {e}"])
                         picks.append(i)
             yield _emit(arrow, rows, batch, picks, keep)
+            rows, picks = [], []
+            release()
 
     return out.mapInArrow(run, kind)
