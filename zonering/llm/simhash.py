@@ -125,11 +125,15 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text")
     return rows.join(classes, "fp").select(id_col, "fp", "component_id")
 
 
-def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """docs with one row for each component: that of the least id; of repeated rows of this id, one; rows without an id stay."""
-    found = near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text)
+def keep_least(docs: DataFrame, found: DataFrame, id_col: str) -> DataFrame:
+    """The rows of docs whose id is their component's in found (id, component_id), one row for each id; rows without an id stay."""
     kept = found.where(F.col(id_col) == F.col("component_id")).groupBy(id_col).count()
     many = kept.where("count > 1").select(id_col)
     rows = docs.join(kept.select(id_col), id_col, "left_semi")
     once = rows.join(many, id_col, "left_semi").dropDuplicates([id_col])
     return rows.join(many, id_col, "left_anti").unionByName(once).unionByName(docs.where(F.col(id_col).isNull())).select(*docs.columns)
+
+
+def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+    """docs with one row for each component: that of the least id; of repeated rows of this id, one; rows without an id stay."""
+    return keep_least(docs, near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text), id_col)
