@@ -1,4 +1,5 @@
 import hashlib
+import struct
 import zlib
 
 import numpy as np
@@ -59,6 +60,18 @@ def test_damage(spark):
     assert tiff.decode_pages(df.limit(0)).count() == 0
 
 
+def test_pages_after_an_unreadable_one(spark):
+    pages = [(np.full((4, 4 + k), k, np.uint8), tiff.NONE, 1, None, 4) for k in range(4)]
+    media = bytearray(tiff.encode(pages))
+    wide, far = (media.index(struct.pack("<HHI", tag, kind, 1), at) for tag, kind, at in ((tiff.BITS, 3, 0), (tiff.STRIP_OFFSETS, 4, 0)))
+    wide = media.index(struct.pack("<HHI", tiff.BITS, 3, 1), wide + 1)  # the second page claims 16 bits
+    struct.pack_into("<H", media, wide + 8, 16)
+    far = media.index(struct.pack("<HHI", tiff.STRIP_OFFSETS, 4, 1), media.index(struct.pack("<HHI", tiff.STRIP_OFFSETS, 4, 1), far + 1) + 1)
+    struct.pack_into("<II", media, far + 4, 9, 1 << 30)  # the third page's offsets lie beyond the end
+    rows = sorted(tiff.decode_pages(spark.createDataFrame([(1, bytes(media))], "id int, media binary")).collect(), key=lambda r: r.page)
+    assert [(r.page, r.width, r.mean, r.error is None) for r in rows] == [(0, 4, 0.0, True), (1, None, None, False), (2, None, None, False), (3, 7, 3.0, True)]
+
+
 def test_texts(spark):
     texts = [None, "", "a" * 64, "a" * 65, "é" * 32, "x y\n" * 300_000, "a" * 64]
     df = spark.createDataFrame([(i, t, 1) for i, t in enumerate(texts)], "doc_id long, text string, media int")

@@ -4,8 +4,8 @@
 or tiles, compression 1 (none), 5 (LZW), 8 or 32946 (deflate) and 32773 (PackBits), predictor 1 or 2. ``encode`` writes
 what ``decode`` reads. Directories that point back to one seen before end with an error instead of a loop.
 
-Defined cases: null media give no page; media that are no TIFF, or damaged, give one row with page null and the error's
-text, and the job goes on; repeated rows give their pages each; other columns go along, clashing ones are replaced.
+Defined cases: null media give no page; a page that cannot be read gives one row with its number and the error's text, and
+the pages after it are read; media that are no TIFF, or whose next directory cannot be found, give one with page null; repeated rows give their pages each; other columns go along, clashing ones are replaced.
 """
 
 from __future__ import annotations
@@ -170,35 +170,41 @@ def directories(media: bytes):
             if code := TYPES.get(kind):
                 size = struct.calcsize(code) * count
                 where = at + 10 + 12 * i if size <= 4 else struct.unpack_from(order + "I", media, at + 10 + 12 * i)[0]
-                entries[tag] = struct.unpack_from(f"{order}{count}{code}", media, where)
+                # values beyond the end of the file are (): pages that need them fail, and the walk goes on
+                entries[tag] = struct.unpack_from(f"{order}{count}{code}", media, where) if where + size <= len(media) else ()
         yield entries
         (at,) = struct.unpack_from(order + "I", media, at + 2 + 12 * n)
 
 
+def decode_page(media: bytes, d: dict):
+    """The page of a directory's entries: (array of height x width x samples, compression, predictor)."""
+    one = lambda tag, default=None: d[tag][0] if tag in d else default
+    width, height, samples, how, predictor = one(WIDTH), one(HEIGHT), one(SAMPLES, 1), one(COMPRESSION, 1), one(PREDICTOR, 1)
+    if width is None or height is None or set(d.get(BITS, (8,))) != {8} or one(PLANAR, 1) != 1 and samples > 1 or predictor not in (1, 2):
+        raise ValueError("only 8-bit samples in one plane are read")
+    tiled = TILE_OFFSETS in d
+    w, h = (one(TILE_WIDTH), one(TILE_HEIGHT)) if tiled else (width, min(height, one(ROWS_PER_STRIP, height)))
+    offsets, sizes = (d[TILE_OFFSETS], d[TILE_BYTES]) if tiled else (d[STRIP_OFFSETS], d[STRIP_BYTES])
+    image, across = np.zeros((height, width, samples), np.uint8), -(-width // w)
+    if len(offsets) < across * -(-height // h):
+        raise ValueError("strips or tiles are missing")
+    for k in range(across * -(-height // h)):
+        y, x = k // across * h, k % across * w
+        rows, cols = h if tiled else min(h, height - y), w
+        raw = _unpack(how, media[offsets[k] : offsets[k] + sizes[k]])
+        if len(raw) < rows * cols * samples:
+            raise ValueError("a strip or tile is too short")
+        part = np.frombuffer(raw, np.uint8, rows * cols * samples).reshape(rows, cols, samples)
+        if predictor == 2:
+            part = np.cumsum(part, axis=1, dtype=np.uint8)
+        image[y : y + rows, x : x + cols] = part[: height - y, : width - x]
+    return image, how, predictor
+
+
 def decode(media: bytes):
     """Pages of a TIFF: (page, array of height x width x samples, compression, predictor)."""
     for page, d in enumerate(directories(media)):
-        one = lambda tag, default=None: d[tag][0] if tag in d else default  # noqa: B023, E731
-        width, height, samples, how, predictor = one(WIDTH), one(HEIGHT), one(SAMPLES, 1), one(COMPRESSION, 1), one(PREDICTOR, 1)
-        if width is None or height is None or set(d.get(BITS, (8,))) != {8} or one(PLANAR, 1) != 1 and samples > 1 or predictor not in (1, 2):
-            raise ValueError("only 8-bit samples in one plane are read")
-        tiled = TILE_OFFSETS in d
-        w, h = (one(TILE_WIDTH), one(TILE_HEIGHT)) if tiled else (width, min(height, one(ROWS_PER_STRIP, height)))
-        offsets, sizes = (d[TILE_OFFSETS], d[TILE_BYTES]) if tiled else (d[STRIP_OFFSETS], d[STRIP_BYTES])
-        image, across = np.zeros((height, width, samples), np.uint8), -(-width // w)
-        if len(offsets) < across * -(-height // h):
-            raise ValueError("strips or tiles are missing")
-        for k in range(across * -(-height // h)):
-            y, x = k // across * h, k % across * w
-            rows, cols = h if tiled else min(h, height - y), w
-            raw = _unpack(how, media[offsets[k] : offsets[k] + sizes[k]])
-            if len(raw) < rows * cols * samples:
-                raise ValueError("a strip or tile is too short")
-            part = np.frombuffer(raw, np.uint8, rows * cols * samples).reshape(rows, cols, samples)
-            if predictor == 2:
-                part = np.cumsum(part, axis=1, dtype=np.uint8)
-            image[y : y + rows, x : x + cols] = part[: height - y, : width - x]
-        yield page, image, how, predictor
+        yield page, *decode_page(media, d)
 
 
 def encode(pages, order: str = "<") -> bytes:
@@ -250,6 +256,7 @@ def text_page(payload: bytes):
 PAGE = [T.StructField("page", T.IntegerType()), T.StructField("width", T.LongType()), T.StructField("height", T.LongType()), T.StructField("samples", T.IntegerType()), T.StructField("compression", T.StringType()), T.StructField("mean", T.DoubleType()), T.StructField("pixels", T.BinaryType()), T.StructField("error", T.StringType())]
 NAMES = {NONE: "none", LZW: "lzw", DEFLATE: "deflate", OLD_DEFLATE: "deflate", PACKBITS: "packbits"}
 BATCH_BYTES = 8 << 20
+UNREADABLE = (ValueError, struct.error, zlib.error, IndexError, KeyError, TypeError, ZeroDivisionError)
 
 
 def _emit(schema: pa.Schema, rows: list[list], batch, picks: list[int], keep: int):
@@ -304,14 +311,18 @@ def decode_pages(df: DataFrame, media: str = "media") -> DataFrame:
                 data = batch.column(keep)[i].as_py()
                 if data is not None:
                     try:
-                        for page, image, how, _ in decode(data):
-                            rows.append([page, image.shape[1], image.shape[0], image.shape[2], NAMES[how], float(image.mean()) if image.size else 0.0, image.tobytes(), None])
+                        for page, d in enumerate(directories(data)):
+                            try:
+                                image, how, _ = decode_page(data, d)
+                                rows.append([page, image.shape[1], image.shape[0], image.shape[2], NAMES[how], float(image.mean()) if image.size else 0.0, image.tobytes(), None])
+                                held += image.nbytes
+                            except UNREADABLE as e:
+                                rows.append([page, None, None, None, None, None, None, f"{type(e).__name__}: {e}"])
                             picks.append(i)
-                            held += image.nbytes
                             if held >= limit:
                                 yield _emit(arrow, rows, batch, picks, keep)
                                 rows, picks, held = [], [], 0
-                    except (ValueError, struct.error, zlib.error, IndexError, KeyError, TypeError, ZeroDivisionError) as e:
+                    except UNREADABLE as e:  # no further directory can be found
                         rows.append([None, None, None, None, None, None, None, f"{type(e).__name__}: {e}"])
                         picks.append(i)
             yield _emit(arrow, rows, batch, picks, keep)
