@@ -131,6 +131,13 @@ def test_nearest(pts, trees):
         assert q.nearest(fed, h, (3.0, 3.0), 10_000, "id").count() == 502
 
 
+def test_nearest_beyond_the_domain(spark, pts, trees):
+    far = spark.createDataFrame([(9001, 1e6, 3.0), (9002, None, 3.0), (9003, 2e6, 3.0)], "id long, x double, y double")
+    for h in trees.values():
+        fed = lookup(placed(far, SPACE), h)
+        assert [r.id for r in q.nearest(fed, h, (3.0, 3.0), 3, "id").collect()] == [9001, 9003]
+
+
 def test_areas_that_wrap():
     sky = Space((Dim("ra", "ra", 0, 360, periodic=True), Dim("dec", "dec", -90, 90)), 4)
     assert len(q.Area((350.0, 0.0), (370.0, 10.0)).boxes(sky)) == 2

@@ -200,13 +200,17 @@ def near(store: DataFrame, h: Histogram, centre: tuple[float, ...], radius: floa
 
 
 def nearest(store: DataFrame, h: Histogram, centre: tuple[float, ...], k: int, key: str, metric: str = "planar", radius: float | None = None) -> DataFrame:
-    """The k rows nearest to a point (ties by key): the radius doubles until k rows are inside, or the space is."""
+    """The k rows nearest to a point (ties by key): the radius doubles until k rows are inside, or the space is; then all rows count."""
     spans = [d.micros if d.days else float(d.hi) - float(d.lo) for d in h.space.dims]
     radius = radius or max(spans) / h.space.side
     limit = 180.0 if metric == "sky" else 2 * sum(spans)
     while radius < limit and near(store, h, centre, radius, metric).limit(k).count() < k:
         radius *= 2
-    return near(store, h, centre, min(radius, limit), metric).orderBy("dist", key).limit(k)
+    inside = near(store, h, centre, min(radius, limit), metric)
+    if radius >= limit and inside.limit(k).count() < k:  # rows outside the domain may lie beyond any limit
+        dist = Area(shape=metric, centre=centre, radius=limit).distance(h.space)
+        inside = store.withColumn("dist", dist).where("dist IS NOT NULL AND NOT isnan(dist)")
+    return inside.orderBy("dist", key).limit(k)
 
 
 def relevant_batch(queries: DataFrame, h: Histogram) -> DataFrame:
