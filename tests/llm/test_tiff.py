@@ -72,6 +72,40 @@ def test_pages_after_an_unreadable_one(spark):
     assert [(r.page, r.width, r.mean, r.error is None) for r in rows] == [(0, 4, 0.0, True), (1, None, None, False), (2, None, None, False), (3, 7, 3.0, True)]
 
 
+def claim(media: bytes, *changes) -> bytes:
+    """media whose first directory says something else: (tag, kind, value)."""
+    out = bytearray(media)
+    for tag, kind, value in changes:
+        struct.pack_into("<I", out, media.index(struct.pack("<HHI", tag, kind, 1)) + 8, value)
+    return bytes(out)
+
+
+def test_hostile_headers(spark):
+    good = tiff.encode([(np.ones((4, 4), np.uint8), tiff.DEFLATE, 1, None, 4)])
+    bomb = tiff.encode([(np.zeros((4000, 4000), np.uint8), tiff.DEFLATE, 1, None, 4000)])
+    tiled = tiff.encode([(np.ones((16, 16), np.uint8), tiff.LZW, 1, (16, 16), 1)])
+    media = [
+        claim(good, (tiff.WIDTH, 4, 3_000_000), (tiff.HEIGHT, 4, 3_000_000)),
+        claim(good, (tiff.HEIGHT, 4, 1 << 31), (tiff.ROWS_PER_STRIP, 4, 1)),
+        claim(good, (tiff.HEIGHT, 4, 0)),
+        claim(good, (tiff.SAMPLES, 3, 65535), (tiff.WIDTH, 4, 1 << 20)),
+        claim(bomb, (tiff.WIDTH, 4, 4), (tiff.HEIGHT, 4, 4), (tiff.ROWS_PER_STRIP, 4, 4)),  # 16 MB in a strip for 16 bytes: these are read, no more
+        claim(tiled, (tiff.TILE_WIDTH, 4, 1 << 30), (tiff.TILE_HEIGHT, 4, 1 << 30)),
+        good,
+    ]
+    rows = {r.id: r for r in tiff.decode_pages(spark.createDataFrame(list(enumerate(media)), "id int, media binary")).collect()}
+    assert sorted(i for i, r in rows.items() if r.error is None) == [4, 6] and all(r.page == 0 for r in rows.values())
+    assert (rows[4].width, rows[4].height, bytes(rows[4].pixels)) == (4, 4, b"\0" * 16)
+    small = tiff.decode_pages(spark.createDataFrame([(1, bomb)], "id int, media binary"), max_page_bytes=1 << 20).collect()
+    assert len(small) == 1 and "beyond the bound" in small[0].error
+
+
+def test_decoders_stop_at_the_limit():
+    data = b"\0" * 3_000_000
+    assert len(tiff.packbits_decode(tiff.packbits_encode(data), 1000)) < 1200
+    assert 1000 <= len(tiff.lzw_decode(tiff.lzw_encode(data), 1000)) < 1_000_000
+
+
 def test_texts(spark):
     texts = [None, "", "a" * 64, "a" * 65, "é" * 32, "x y\n" * 300_000, "a" * 64]
     df = spark.createDataFrame([(i, t, 1) for i, t in enumerate(texts)], "doc_id long, text string, media int")

@@ -4,6 +4,9 @@
 or tiles, compression 1 (none), 5 (LZW), 8 or 32946 (deflate) and 32773 (PackBits), predictor 1 or 2. ``encode`` writes
 what ``decode`` reads. Directories that point back to one seen before end with an error instead of a loop.
 
+A directory's claims are checked before anything is allocated: a page, strip or tile of more than ``max_page_bytes``
+samples, or one with too few strips, is unreadable, and decoders stop at the bytes that a strip or tile may have.
+
 Defined cases: null media give no page; a page that cannot be read gives one row with its number and the error's text, and
 the pages after it are read; media that are no TIFF, or whose next directory cannot be found, give one with page null; repeated rows give their pages each; other columns go along, clashing ones are replaced.
 """
@@ -27,16 +30,23 @@ NONE, LZW, DEFLATE, OLD_DEFLATE, PACKBITS = 1, 5, 8, 32946, 32773
 TYPES = {1: "B", 2: "s", 3: "H", 4: "I", 6: "b", 7: "s", 8: "h", 9: "i"}
 
 
-def packbits_decode(data: bytes) -> bytes:
-    out, at, end = [], 0, len(data)
-    while at < end:
+#: The most bytes of samples that a page may claim.
+MAX_PAGE_BYTES = 256 << 20
+
+
+def packbits_decode(data: bytes, limit: int = MAX_PAGE_BYTES) -> bytes:
+    """The bytes of a stream; it is left once limit bytes are there."""
+    out, at, end, left = [], 0, len(data), limit
+    while at < end and left > 0:
         n = data[at]
         if n < 128:
             out.append(data[at + 1 : at + 2 + n])
+            left -= n + 1
             at += n + 2
         else:
             if n > 128:
                 out.append(data[at + 1 : at + 2] * (257 - n))
+                left -= 257 - n
             at += 2 if n > 128 else 1
     return b"".join(out)
 
@@ -102,14 +112,17 @@ def lzw_encode(data: bytes) -> bytes:
     return bytes(out) + (acc << pad).to_bytes((bits + pad) >> 3, "big")
 
 
-def lzw_decode(data: bytes) -> bytes:
+def lzw_decode(data: bytes, limit: int = MAX_PAGE_BYTES) -> bytes:
+    """The bytes of a stream; it is left soon after limit bytes are there."""
+    held, known = 0, 0
     fresh = [bytes([i]) for i in range(256)] + [b"", b""]
     table, width, word, out = list(fresh), 9, b"", []
     acc, bits, at = 0, 0, 0
     while True:
         if bits < width:
             part = data[at : at + 64]
-            if not part:
+            held, known = held + sum(map(len, out[known:])), len(out)
+            if not part or held >= limit:
                 return b"".join(out)
             acc, bits, at = (acc & ((1 << bits) - 1)) << 8 * len(part) | int.from_bytes(part, "big"), bits + 8 * len(part), at + len(part)
             continue
@@ -137,15 +150,15 @@ def lzw_decode(data: bytes) -> bytes:
             table, width, word = list(fresh), 9, b""
 
 
-def _unpack(how: int, data: bytes) -> bytes:
+def _unpack(how: int, data: bytes, limit: int) -> bytes:
     if how == NONE:
         return data
     if how == LZW:
-        return lzw_decode(data)
+        return lzw_decode(data, limit)
     if how in (DEFLATE, OLD_DEFLATE):
-        return zlib.decompress(data)
+        return zlib.decompressobj().decompress(data, limit)
     if how == PACKBITS:
-        return packbits_decode(data)
+        return packbits_decode(data, limit)
     raise ValueError(f"compression {how} is not known")
 
 
@@ -176,7 +189,7 @@ def directories(media: bytes):
         (at,) = struct.unpack_from(order + "I", media, at + 2 + 12 * n)
 
 
-def decode_page(media: bytes, d: dict):
+def decode_page(media: bytes, d: dict, max_page_bytes: int = MAX_PAGE_BYTES):
     """The page of a directory's entries: (array of height x width x samples, compression, predictor)."""
     one = lambda tag, default=None: d[tag][0] if tag in d else default
     width, height, samples, how, predictor = one(WIDTH), one(HEIGHT), one(SAMPLES, 1), one(COMPRESSION, 1), one(PREDICTOR, 1)
@@ -185,13 +198,17 @@ def decode_page(media: bytes, d: dict):
     tiled = TILE_OFFSETS in d
     w, h = (one(TILE_WIDTH), one(TILE_HEIGHT)) if tiled else (width, min(height, one(ROWS_PER_STRIP, height)))
     offsets, sizes = (d[TILE_OFFSETS], d[TILE_BYTES]) if tiled else (d[STRIP_OFFSETS], d[STRIP_BYTES])
-    image, across = np.zeros((height, width, samples), np.uint8), -(-width // w)
-    if len(offsets) < across * -(-height // h):
+    if min(width, height, samples, w, h) < 1 or max(width * height, w * h) * samples > max_page_bytes:
+        raise ValueError(f"a page of {width} x {height} x {samples} samples in parts of {w} x {h} is empty or beyond the bound")
+    across = -(-width // w)
+    parts = across * -(-height // h)
+    if min(len(offsets), len(sizes)) < parts:
         raise ValueError("strips or tiles are missing")
-    for k in range(across * -(-height // h)):
+    image = np.zeros((height, width, samples), np.uint8)
+    for k in range(parts):
         y, x = k // across * h, k % across * w
         rows, cols = h if tiled else min(h, height - y), w
-        raw = _unpack(how, media[offsets[k] : offsets[k] + sizes[k]])
+        raw = _unpack(how, media[offsets[k] : offsets[k] + sizes[k]], rows * cols * samples)
         if len(raw) < rows * cols * samples:
             raise ValueError("a strip or tile is too short")
         part = np.frombuffer(raw, np.uint8, rows * cols * samples).reshape(rows, cols, samples)
@@ -256,7 +273,7 @@ def text_page(payload: bytes):
 PAGE = [T.StructField("page", T.IntegerType()), T.StructField("width", T.LongType()), T.StructField("height", T.LongType()), T.StructField("samples", T.IntegerType()), T.StructField("compression", T.StringType()), T.StructField("mean", T.DoubleType()), T.StructField("pixels", T.BinaryType()), T.StructField("error", T.StringType())]
 NAMES = {NONE: "none", LZW: "lzw", DEFLATE: "deflate", OLD_DEFLATE: "deflate", PACKBITS: "packbits"}
 BATCH_BYTES = 8 << 20
-UNREADABLE = (ValueError, struct.error, zlib.error, IndexError, KeyError, TypeError, ZeroDivisionError)
+UNREADABLE = (ValueError, struct.error, zlib.error, IndexError, KeyError, TypeError, ZeroDivisionError, OverflowError, MemoryError)
 
 
 def _emit(schema: pa.Schema, rows: list[list], batch, picks: list[int], keep: int):
@@ -298,7 +315,7 @@ def encode_texts(docs: DataFrame, text: str = "text") -> DataFrame:
     return out.mapInArrow(run, kind)
 
 
-def decode_pages(df: DataFrame, media: str = "media") -> DataFrame:
+def decode_pages(df: DataFrame, media: str = "media", max_page_bytes: int = MAX_PAGE_BYTES) -> DataFrame:
     """df with a row for each page of its TIFF column: page, width, height, samples, compression, mean, pixels, error."""
     out = free_names(df, *[f.name for f in PAGE], "__bytes").withColumn("__bytes", F.col(media))
     kind, arrow = _added(out, PAGE)
@@ -313,7 +330,7 @@ def decode_pages(df: DataFrame, media: str = "media") -> DataFrame:
                     try:
                         for page, d in enumerate(directories(data)):
                             try:
-                                image, how, _ = decode_page(data, d)
+                                image, how, _ = decode_page(data, d, max_page_bytes)
                                 rows.append([page, image.shape[1], image.shape[0], image.shape[2], NAMES[how], float(image.mean()) if image.size else 0.0, image.tobytes(), None])
                                 held += image.nbytes
                             except UNREADABLE as e:
