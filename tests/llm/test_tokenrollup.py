@@ -23,6 +23,8 @@ def test_batches(spark):
     for _ in range(3):
         r.commit("2", two)
         assert totals(r) == after
+    r.commit("2", one)  # other changes under a committed name do nothing, and no file is touched
+    assert totals(r) == after
     r.commit("3", one.limit(0))
     r.compact()
     assert totals(r) == after and r._state()[2] == ["folded-1"]

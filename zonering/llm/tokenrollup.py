@@ -1,9 +1,10 @@
 """Token counts: rollups by source, language and tokenizer version, kept up by signed deltas in idempotent batches.
 
 A batch of changes (inserts, deletes, revised counts) becomes signed documents and tokens, summed by key within the
-batch; its sums are one folder named by the batch. Totals are sums over the folders that were committed. A batch that
-runs again writes its own folder anew and changes nothing; one that fails midway has left only files that readers of
-Spark's output skip. ``compact`` folds old batches into one.
+batch; its sums are one folder named by the batch. Totals are sums over the folders that were committed. A committed
+batch is never written again: under its name nothing more happens, whatever the changes, so readers that listed its
+files find them. One that fails midway is not committed, does not count, and is written anew when it runs again.
+``compact`` folds old batches into one.
 
 Changes have op (insert, delete, revise), source, lang, tokenizer, tokens (long) and, for revise, old_tokens. Defined
 cases: null counts are 0; null source, lang and tokenizer are keys of their own; repeated changes of one batch each
@@ -12,12 +13,15 @@ count; unknown ops raise an error; an empty batch commits an empty folder; other
 
 from __future__ import annotations
 
+import base64
+import pickle
+
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import SPACE, free_names
+from .common import SPACE, free_names, sent
 
 KEYS = ["source", "lang", "tokenizer"]
 SCHEMA = "source string, lang string, tokenizer string, n_docs long, n_tokens long"
@@ -42,17 +46,15 @@ def pattern_counts(docs: DataFrame, versions: list[str], text: str = "text", rev
 
 
 def bpe_counts(docs: DataFrame, path: str, version: str, pattern: str, text: str = "text") -> DataFrame:
-    """docs with tokenizer and tokens, counted with a public byte-level BPE: a ranks file (path) and its split pattern."""
+    """docs with tokenizer and tokens, counted with a public byte-level BPE: a ranks file (path, read on the driver and broadcast) and its split pattern."""
+    with open(path, "rb") as lines:
+        ranks = sent(docs.sparkSession, {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)})
     out = free_names(docs, "tokenizer", "tokens", "__bytes").withColumn("__bytes", F.coalesce(F.col(text), F.lit(""))).drop(text)
 
     def run(batches):
-        import base64
-
         import tiktoken
 
-        with open(path, "rb") as lines:
-            ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
-        coder = tiktoken.Encoding(version, pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+        coder = tiktoken.Encoding(version, pat_str=pattern, mergeable_ranks=pickle.loads(ranks.value), special_tokens={})
         for batch in batches:
             n = [len(coder.encode_ordinary(x.as_py())) for x in batch.column(batch.num_columns - 1)]
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array([version] * len(n), pa.string()), pa.array(n, pa.int64())], names=[*batch.schema.names[:-1], "tokenizer", "tokens"])
@@ -93,8 +95,9 @@ class TokenRollup:
         return last, held, [n for n in done if n.startswith("batch-") and n not in held] + [f"folded-{last}"] * bool(last)
 
     def commit(self, batch: str, changes: DataFrame) -> None:
-        """Applies the batch. Once more under the same name, it replaces what it wrote; one that a compaction holds is left alone."""
-        if f"batch-{batch}" not in self._state()[1]:
+        """Applies the batch, unless one of this name was committed before."""
+        _, held, names = self._state()
+        if f"batch-{batch}" not in held and f"batch-{batch}" not in names:
             signed(changes).write.mode("overwrite").parquet(f"{self.path}/batch-{batch}")
 
     def totals(self) -> DataFrame:
