@@ -62,6 +62,34 @@ def test_blocks_of_the_benchmark_add_up(spark):
     assert rows(d.scan_contamination(dd, bb, block_bytes=60)) == brute(docs, items)
 
 
+def test_repeated_and_long_items_spread_over_blocks(spark):
+    rng = random.Random(4)
+    long = " ".join(f"w{rng.randrange(300)}" for _ in range(4000))
+    items = [(k, "one two three four five six seven eight nine ten eleven") for k in range(50)] + [(99, long)]
+    docs = [(0, items[0][1]), (1, long[3000:9000]), (2, "x " + long[-90:]), (3, "nothing of it")]
+    bb = spark.createDataFrame(items, "item_id long, text string")
+    held = d.pieces(bb, 10, "item_id", "text", 2000).collect()
+    assert max(len(r.t) for r in held) < 400 and len({int(r.b * 4) for r in held if r.i != "99"}) == 4
+    dd = spark.createDataFrame(docs, "doc_id long, text string")
+    assert rows(d.scan_contamination(dd, bb, block_bytes=8000)) == brute(docs, items)
+
+
+def test_hashes_that_meet_are_drawn_anew(monkeypatch):
+    real, seeds = d.rolled, []
+
+    def poor(values, size):
+        seeds.append(size)
+        return real(values, size) * (len(seeds) > 1)  # at first, all windows have one hash
+
+    monkeypatch.setattr(d, "rolled", poor)
+    index = d.WindowIndex([("a", b"p q r s"), ("b", b"q r s t q r s")], 3)
+    hashes, windows, offsets, owned, _ = index.by_size[3]
+    assert len(seeds) == 2
+    word = {v: k for k, v in index.vocabulary.items()}
+    held = {b" ".join(word[x] for x in w): [index.item_ids[k] for k in owned[a:b]] for w, a, b in zip(windows.tolist(), offsets, offsets[1:])}
+    assert held == {b"p q r": ["a"], b"q r s": ["a", "b"], b"r s t": ["b"], b"s t q": ["b"], b"t q r": ["b"]}
+
+
 def test_documents_and_spans(spark):
     docs, items, dd, bb = tables(spark)
     dirty = {(r[0], r[2] > 0) for r in brute(docs, items)}

@@ -47,28 +47,37 @@ class WindowIndex:
     def __init__(self, items: list[tuple[str, bytes]], n: int):
         self.vocabulary: dict[bytes, int] = {}
         number = self.vocabulary
-        owners: dict[tuple, set[int]] = {}
-        self.item_ids = [i for i, _ in items]
-        for k, (_, data) in enumerate(items):
-            ids = [number.setdefault(w, len(number) + 1) for words in words_of(data) for w in words]
-            size = min(n, len(ids))
-            for i in range(len(ids) - size + 1 if size else 0):
-                owners.setdefault(tuple(ids[i : i + size]), set()).add(k)
-        self.values = np.random.default_rng(1).integers(1, 1 << 63, len(number) + 1, dtype=np.uint64)
-        self.values[0] = 0
-        self.by_size = {}
-        for size in sorted({len(w) for w in owners}):
-            windows = [w for w in owners if len(w) == size]
-            ids = np.array(windows, np.int32)
-            hashes = rolled(self.values[ids.ravel()], size)[::size]
-            order = np.argsort(hashes, kind="stable")
-            hashes, ids = hashes[order], ids[order]
-            if len(np.unique(hashes)) < len(hashes):
-                raise ValueError("two windows share a 64-bit hash")
-            mine = [sorted(owners[windows[i]]) for i in order]
-            maybe = np.zeros(1 << 20, bool)
-            maybe[hashes >> np.uint64(44)] = True
-            self.by_size[size] = (hashes, ids, np.cumsum([0, *map(len, mine)]), np.array([x for m in mine for x in m], np.int32), maybe)
+        self.item_ids = sorted({i for i, _ in items})
+        at = {i: k for k, i in enumerate(self.item_ids)}
+        runs = [(at[i], np.array([number.setdefault(w, len(number) + 1) for words in words_of(data) for w in words], np.int32)) for i, data in items]
+        parts: dict[int, list] = {}
+        for k, ids in runs:
+            if size := min(n, len(ids)):
+                windows = np.lib.stride_tricks.sliding_window_view(ids, size)
+                parts.setdefault(size, []).append((windows, np.full(len(windows), k, np.int32)))
+        for seed in range(1, 100):  # until no two windows share a hash
+            self.values = np.random.default_rng(seed).integers(1, 1 << 63, len(number) + 1, dtype=np.uint64)
+            self.values[0] = 0
+            self.by_size = {}
+            if all(self._add(size, np.concatenate([w for w, _ in own]), np.concatenate([k for _, k in own])) for size, own in sorted(parts.items())):
+                return
+        raise ValueError("windows share hashes under every seed")
+
+    def _add(self, size: int, windows: np.ndarray, items: np.ndarray) -> bool:
+        """Adds the windows (rows of word numbers) and the items that hold them; False if two different ones share a hash."""
+        hashes = rolled(self.values[windows.ravel()], size)[::size]
+        order = np.lexsort((items, hashes))
+        hashes, windows, items = hashes[order], windows[order], items[order]
+        again = np.concatenate([[False], hashes[1:] == hashes[:-1]])
+        if (windows[1:][again[1:]] != windows[:-1][again[1:]]).any():
+            return False
+        fresh = ~again | np.concatenate([[True], items[1:] != items[:-1]])  # an item may hold a window twice
+        firsts, owned = np.flatnonzero(~again), items[fresh]
+        maybe = np.zeros(1 << 20, bool)
+        maybe[hashes >> np.uint64(44)] = True
+        offsets = np.concatenate([np.searchsorted(np.flatnonzero(fresh), firsts), [len(owned)]])
+        self.by_size[size] = (hashes[firsts], windows[firsts], offsets, owned, maybe)
+        return True
 
     def hits(self, ids: np.ndarray):
         """Positions, sizes and rows of ``by_size`` of all windows that occur; id 0 is no word of the benchmark."""
@@ -166,19 +175,55 @@ def merged(spans: list[tuple[int, int]]) -> list[int]:
     return out
 
 
+def pieces(benchmark: DataFrame, n: int, item_id: str, item_text: str, block_bytes: int) -> DataFrame:
+    """(i, t, b): item ids as strings, pieces of their texts that together hold all their windows, and the block each is dealt to.
+
+    Pieces of a long text share n - 1 words. Each piece is dealt by its own draw, so repeats of an item spread, too.
+    """
+    limit = max(1, block_bytes // 8)
+
+    def cut(batches):
+        for batch in batches:
+            ids, texts = [], []
+            for i, x in zip(batch.column(0).to_pylist(), batch.column(1)):
+                data = x.as_py()
+                if len(data) <= limit:
+                    ids.append(i)
+                    texts.append(data)
+                    continue
+                held, size, cuts = [], 0, 0
+                for words in words_of(data):
+                    for w in words:
+                        held.append(w)
+                        size += len(w) + 1
+                        if size >= limit and len(held) > n:
+                            ids.append(i)
+                            texts.append(b" ".join(held))
+                            cuts += 1
+                            held = held[len(held) - n + 1 :] if n > 1 else []
+                            size = sum(map(len, held))
+                if not cuts or len(held) >= n:
+                    ids.append(i)
+                    texts.append(b" ".join(held))
+            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.string()), pa.array(texts, pa.binary())], names=["i", "t"])
+
+    items = benchmark.select(F.coalesce(F.col(item_id).cast("string"), F.lit("")).alias("i"), F.coalesce(F.col(item_text), F.lit("")).cast("binary").alias("t"))
+    return shared_table(items.mapInArrow(cut, "i string, t binary").withColumn("b", F.rand(7)), "benchmark")
+
+
 def scan_contamination(docs: DataFrame, benchmark: DataFrame, n: int = 10, text: str = "text", item_id: str = "item_id", item_text: str = "text", block_bytes: int = 8 << 20) -> DataFrame:
     """docs with ``n_words``, ``hit_runs`` (start, end, start, end, ... in words), ``hit_items`` (ids as strings, sorted), ``n_hit`` and ``contaminated``.
 
-    block_bytes bounds the benchmark text of one pass, and so what is collected and broadcast for it.
+    About block_bytes of benchmark text, in pieces of an eighth of that at most, are collected and broadcast for one pass.
     """
     spark = docs.sparkSession
-    items = benchmark.select(F.coalesce(F.col(item_id).cast("string"), F.lit("")).alias("i"), F.coalesce(F.col(item_text), F.lit("")).cast("binary").alias("t"))
+    items = pieces(benchmark, n, item_id, item_text, block_bytes)
     total = items.agg(F.sum(F.length("t"))).first()[0] or 0
     blocks = -(-total // block_bytes) or 1
     out = free_names(docs, "n_words", "hit_runs", "hit_items", "n_hit", "contaminated", "__found")
     runs, ids = F.array().cast("array<bigint>"), F.array().cast("array<string>")
     for b in range(blocks):
-        mine = items if blocks == 1 else items.where(F.pmod(F.xxhash64("i", "t"), F.lit(blocks)) == b)
+        mine = items.where(F.floor(F.col("b") * blocks) == b)
         index = sent(spark, WindowIndex([(r.i, bytes(r.t)) for r in mine.toLocalIterator()], n))
         out = out.withColumn("__found", _scan(index)(F.col(text), runs, ids))
         runs, ids = F.col("__found.hit_runs"), F.col("__found.hit_items")
