@@ -29,6 +29,14 @@ def test_against_brute_force(spark):
         assert got[i] == brute(x), x
 
 
+@pytest.mark.parametrize("size", [1, 7, 16, 33])
+def test_slices_do_not_matter(monkeypatch, size):
+    t = [x for x in texts() if x is not None and len(x) < 2000][:150]
+    whole = secrets.Scanner().scan([x.encode() for x in t])
+    monkeypatch.setattr(secrets, "SLICE", size)
+    assert secrets.Scanner().scan([x.encode() for x in t]) == whole
+
+
 def test_rules_with_other_shapes():
     rules = [("any", r"a.c|xyz", 0, 1), ("opt", r"(foo|ba[rz])?qux[0-9]+end", 0, 1), ("rep", r"(?:abc){2,}d?", 0, 1), ("none", r"[a-z]\d", 0, 1), ("plus", r"hel+o wor", 0, 1), ("É", r"École", 0, 1)]
     rng = random.Random(1)

@@ -4,7 +4,8 @@ From each rule's pattern comes a Boolean query on trigrams that any match must c
 index of the trigrams the queries name: for each, the documents that hold it, found in one pass over the block's bytes.
 Postings are intersected and united as the query says; the pattern runs on the candidates alone. Rules without a
 mandatory trigram (such as runs of hexadecimal digits) are scanned in full. The index is of bytes with A-Z lowered, and
-blocks are of a bounded size but for a single longer text, so memory does not grow with the table.
+blocks are of a bounded size but for a single longer text, so memory does not grow with the table. Of a long text, only
+its bytes and their lowered copy are whole; everything else is made a slice at a time.
 
 Spans are in code points, end exclusive. Defined cases: null and empty texts have no spans; repeated rows are scanned
 each; clashing columns are replaced; an empty table gives an empty result.
@@ -35,7 +36,7 @@ RULES = [
     ("bearer", r"(?i)bearer\x20+([A-Za-z0-9+/_.~=-]+)", 1, 20),
     ("urlpass", r"[a-z][a-z0-9+.-]*://[^\s:/@]+:([^\s/@]+)@", 1, 8),
 ]
-BLOCK_BYTES, MOST = 4 << 20, 16
+BLOCK_BYTES, SLICE, MOST = 4 << 20, 1 << 20, 16
 FOLD = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 
 
@@ -112,6 +113,30 @@ def named(query) -> set[bytes]:
     return set() if query is None else {query} if isinstance(query, bytes) else set().union(*map(named, query[1:]))
 
 
+def characters(text: bytes, a: int, b: int) -> int:
+    """Code points that begin in text[a:b], a slice at a time."""
+    return sum(int(np.count_nonzero((np.frombuffer(text, np.uint8, min(SLICE, b - at), at) & 0xC0) != 0x80)) for at in range(a, b, SLICE))
+
+
+def hex_runs(raw: np.ndarray, least: int) -> Iterator[tuple[int, int]]:
+    """Starts and ends of runs of at least ``least`` bytes of 0-9a-f, a slice at a time."""
+    open_at = None
+    for lo in range(0, len(raw), SLICE):
+        part = raw[lo : lo + SLICE]
+        inside = ((part >= 48) & (part <= 57)) | ((part >= 97) & (part <= 102))
+        edges = np.flatnonzero(inside[1:] != inside[:-1]) + 1 + lo
+        first = [] if open_at is None else [open_at]
+        if bool(inside[0]) != (open_at is not None):  # the slice begins with an edge
+            first.append(lo)
+        edges = np.concatenate([np.array(first, np.int64), edges])
+        open_at = int(edges[-1]) if len(edges) % 2 else None
+        a, b = edges[: len(edges) // 2 * 2 : 2], edges[1::2]
+        long = b - a >= least
+        yield from zip(a[long].tolist(), b[long].tolist())
+    if open_at is not None and len(raw) - open_at >= least:
+        yield open_at, len(raw)
+
+
 class Scanner:
     """Rules with their queries and compiled patterns, over blocks of texts."""
 
@@ -125,11 +150,14 @@ class Scanner:
 
     def index(self, block: np.ndarray, starts: np.ndarray) -> dict[bytes, set[int]]:
         """Postings: for each trigram that the block holds, its documents. Trigrams that cross documents meet a zero byte and are none."""
-        code = block[:-2].astype(np.uint32) << 16 | block[1:-1].astype(np.uint32) << 8 | block[2:]
-        found = self.table[code]
-        at = np.flatnonzero(found)
-        doc = np.searchsorted(starts, at, "right") - 1
-        pairs = np.unique(found[at].astype(np.int64) << 32 | doc)
+        pairs = [np.zeros(0, np.int64)]
+        for lo in range(0, len(block) - 2, SLICE):
+            part = block[lo : lo + SLICE + 2]
+            found = self.table[part[:-2].astype(np.uint32) << 16 | part[1:-1].astype(np.uint32) << 8 | part[2:]]
+            at = np.flatnonzero(found)
+            doc = np.searchsorted(starts, at + lo, "right") - 1
+            pairs.append(np.unique(found[at].astype(np.int64) << 32 | doc))
+        pairs = np.unique(np.concatenate(pairs))
         out: dict[bytes, set[int]] = {}
         by = {i: g for g, i in self.number.items()}
         for x in pairs.tolist():
@@ -152,16 +180,14 @@ class Scanner:
         postings = self.index(block, starts)
         for k, (kind, pattern, group, least, query, source) in enumerate(self.rules):
             if query is None and source == r"[0-9a-f]+":  # in full, by a table of bytes instead of the pattern
-                raw = np.frombuffer(joined, np.uint8)
-                inside = ((raw >= 48) & (raw <= 57)) | ((raw >= 97) & (raw <= 102))
-                edges = np.flatnonzero(inside[1:] != inside[:-1]) + 1
-                edges = np.concatenate([[0], edges]) if inside[0] else edges
-                a, b = edges[::2], edges[1::2]
-                long = b - a >= least
-                for d, x, y in zip((np.searchsorted(starts, a[long], "right") - 1).tolist(), a[long].tolist(), b[long].tolist()):
-                    before = texts[d][: x - int(starts[d])]
-                    at = len(before) if before.isascii() else len(before.decode())
-                    spans[d].append((at, at + y - x, k))
+                last, before, upto = -1, 0, 0
+                for x, y in hex_runs(np.frombuffer(joined, np.uint8), least):
+                    d = int(np.searchsorted(starts, x, "right")) - 1
+                    if d != last:
+                        last, before, upto = d, 0, 0
+                    x, y = x - int(starts[d]), y - int(starts[d])
+                    before, upto = before + characters(texts[d], upto, x), x
+                    spans[d].append((before, before + y - x, k))
                 continue
             for d in range(len(texts)) if query is None else sorted(self.candidates(query, postings)):
                 if d not in decoded:
