@@ -6,7 +6,7 @@ import pytest
 import corpus_pipeline as p
 from zonering.llm import queries, secrets
 from tests.llm.test_decontaminate import brute as contaminated
-from tests.llm.test_simhash import brute_components, brute_fingerprint
+from tests.llm.test_resemblance import brute_groups
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, score int"
 
@@ -27,9 +27,7 @@ def test_stages_take_effect(spark, sf):
     assert all(good[i] == raw[i] for i in good) and len(good) < len(raw)
     label = {r.doc_id: r.quality for r in queries.table(spark, sf, "labels").collect()}
     assert np.mean([(i in good) == bool(q) for i, q in label.items()]) > 0.97
-    ids = sorted(good)
-    first = brute_components([brute_fingerprint(good[i].text) for i in ids])
-    assert set(single) == {ids[k] for k in first}
+    assert set(single) == set(brute_groups([(i, r.text) for i, r in good.items()]).values())
     items = [(r.item_id, r.text) for r in queries.table(spark, sf, "benchmark").collect()]
     hit = {i for i, _, n, _ in contaminated([(i, r.text) for i, r in single.items()], items) if n}
     assert set(clean) == set(single) - hit

@@ -17,9 +17,12 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``; only where that is unset, a folder of this machine (tests)."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``. Only a session of one machine may leave it unset (tests)."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        master = spark.sparkContext.master
+        if not (master == "local" or master.startswith("local[")):
+            raise ValueError("spark.checkpoint.dir is unset: executors would write to folders that others cannot read")
         base = "file://" + tempfile.mkdtemp(prefix="zonering-")
         spark.sparkContext.setCheckpointDir(base)
     return base
@@ -33,7 +36,21 @@ def shared_table(df: DataFrame, label: str) -> DataFrame:
     """df written to the shared folder and read back: cuts the lineage, and survives the loss of any executor."""
     path = shared_path(df.sparkSession, label)
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.shared_path = path
+    return out
+
+
+def remove_path(spark: SparkSession, path: str) -> None:
+    """Deletes a folder of the shared file system."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def discard(*tables: DataFrame) -> None:
+    """Deletes what ``shared_table`` wrote for these tables, once nothing that is still to run reads them."""
+    for t in tables:
+        remove_path(t.sparkSession, t.shared_path)
 
 
 def bounded_broadcast(df: DataFrame, max_rows: int) -> DataFrame:
@@ -41,6 +58,29 @@ def bounded_broadcast(df: DataFrame, max_rows: int) -> DataFrame:
     return F.broadcast(df) if df.limit(max_rows + 1).count() <= max_rows else df
 
 
+#: Rows with one key beyond which the key's rows are spread in a shuffled look-up.
+HOT_ROWS = 1 << 17
+
+
+def looked_up(big: DataFrame, small: DataFrame, keys: list[str], rows: str, max_rows: int = 500_000, nowhere=None) -> DataFrame:
+    """big with the columns of small, null where small has no row with its keys (not null in either, unique in small).
+
+    small is sent along if a count shows at most max_rows rows of it. Otherwise both are shuffled, but for keys that
+    over HOT_ROWS rows of big have (``rows`` of small says how many): these are few, and sent along, and big's rows with
+    them are spread. So are rows for which ``nowhere`` holds; small knows nothing of them.
+    """
+    if small.limit(max_rows + 1).count() <= max_rows:
+        return big.join(F.broadcast(small.drop(rows)), keys, "left")
+    value = F.struct(*[c for c in small.columns if c not in (*keys, rows)])
+    hot = small.where(F.col(rows) > HOT_ROWS).select(*keys, value.alias("__hot"))
+    cold = small.where(F.col(rows) <= HOT_ROWS).select(*keys, F.lit(0).cast("long").alias("__spread"), value.alias("__cold"))
+    apart = F.col("__hot").isNotNull() if nowhere is None else F.col("__hot").isNotNull() | nowhere
+    out = big.join(F.broadcast(hot), keys, "left")
+    out = out.withColumn("__spread", F.when(apart, F.pmod(F.monotonically_increasing_id(), F.lit(1024)) + 1).otherwise(F.lit(0)).cast("long"))
+    out = out.join(cold, [*keys, "__spread"], "left").withColumn("__value", F.coalesce("__hot", "__cold"))
+    return out.select(*map(quoted, big.columns), "__value.*")
+
+
 def lowered(column):
     """A-Z to a-z and nothing else."""
     return F.translate(column, UPPER, LOWER)
@@ -51,10 +91,15 @@ def n_words(column):
     return F.coalesce(F.regexp_count(column, F.lit(f"[^{SPACE}]+")), F.lit(0)).cast("long")
 
 
+def quoted(name: str):
+    """The column of this very name."""
+    return F.col(f"`{name.replace('`', '``')}`")
+
+
 def free_names(df: DataFrame, *names: str) -> DataFrame:
     """df without columns of these names (in any case), which the caller is about to add."""
     taken = {n.lower() for n in names}
-    return df.select(*[F.col(f"`{c.replace('`', '``')}`") for c in df.columns if c.lower() not in taken])
+    return df.select(*[quoted(c) for c in df.columns if c.lower() not in taken])
 
 
 def aside(df: DataFrame, *names: str):

@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import shared_table
+from .common import discard, looked_up, shared_table
 
 
 def _forest(batches):
@@ -51,13 +51,21 @@ def components(edges: DataFrame, label: str = "components") -> DataFrame:
         large = both.join(least, "a").where("b > a and b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         least = large.groupBy("a").agg(F.min("b").alias("m"))  # among those below
         small = large.join(least, "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("e")).select("e.*").where("a <> b").distinct()
-        now = shared_table(small, label)
+        before, now = now, shared_table(small, label)
+        discard(before)
         if (then := _digest(now)) == seen:
             break
         seen = then
     return now.select(F.col("a").alias("node"), F.col("b").alias("root")).union(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
+def least_of(nodes: DataFrame, roots: DataFrame) -> DataFrame:
+    """nodes (node, least, rows) with component_id, the least ``least`` of its component; roots: (node, root) for nodes with an edge."""
+    placed = shared_table(nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node")), "placed")
+    first = shared_table(placed.groupBy("root").agg(F.min("least").alias("component_id"), F.count("*").alias("__n")), "least")
+    return shared_table(looked_up(placed, first, ["root"], "__n").select("node", "rows", "component_id"), "classes")
+
+
 def spanning(adjacent: np.ndarray) -> list[tuple[int, int]]:
     """Edges of a spanning forest of a dense adjacency matrix."""
     left, out = np.ones(len(adjacent), bool), []

@@ -25,11 +25,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import computed, free_names, release, shared_table, utf8
-from .graph import components, spanning
+from .common import bounded_broadcast, computed, free_names, looked_up, release, shared_table, utf8
+from .graph import components, least_of, spanning
 
 SHINGLE, SEED, DISTANCE, SEGMENTS = 3, 42, 3, 8
 CHUNK = 384
+#: Ids that may be broadcast.
+SENT_IDS = 1 << 20
 
 
 def fingerprint(data: bytes, k: int = SHINGLE, seed: int = SEED) -> int:
@@ -104,8 +106,8 @@ def _forests(batches):
 def link_forest(fps: DataFrame) -> DataFrame:
     """Edges (a, b) between distinct fingerprints (column fp), enough of them to connect all that links connect."""
     keyed = fps.select("fp", F.explode(chain_keys()).alias("key"))
-    shared = keyed.groupBy("key").count().where("count > 1")
-    dealt = keyed.join(shared, "key").withColumn("chunks", F.ceil(F.col("count") / CHUNK).cast("int"))
+    shared = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").withColumn("chunks", F.ceil(F.col("n") / CHUNK).cast("int"))
+    dealt = looked_up(keyed, shared_table(shared, "keys"), ["key"], "n").where("chunks IS NOT NULL")
     dealt = dealt.groupBy("key", "chunks", F.pmod(F.xxhash64("fp"), "chunks").alias("chunk")).agg(F.collect_list("fp").alias("m"))
     meet = F.when(F.col("chunks") == 1, F.array(F.struct(F.lit(0).alias("i"), F.lit(0).alias("j")))).otherwise(
         F.transform(F.filter(F.sequence(F.lit(0), F.col("chunks") - 1), lambda o: o != F.col("chunk")), lambda o: F.struct(F.least(o, F.col("chunk").cast("int")).alias("i"), F.greatest(o, F.col("chunk").cast("int")).alias("j")))
@@ -117,21 +119,24 @@ def link_forest(fps: DataFrame) -> DataFrame:
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(id, fp, component_id) for each row of docs; component_id: the least id that links reach."""
     rows = shared_table(fingerprints(docs.select(id_col, text), text), "fingerprints")
-    fps = shared_table(rows.groupBy("fp").agg(F.min(id_col).alias("least")), "distinct")
+    fps = shared_table(rows.groupBy("fp").agg(F.min(id_col).alias("least"), F.count("*").alias("rows")), "distinct")
     roots = shared_table(components(link_forest(fps)), "roots")
-    placed = fps.join(roots, fps.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    first = placed.groupBy("root").agg(F.min("least").alias("component_id"))
-    classes = placed.join(first, "root").select("fp", "component_id")
-    return rows.join(classes, "fp").select(id_col, "fp", "component_id")
+    classes = least_of(fps.withColumnRenamed("fp", "node"), roots)
+    return looked_up(rows, classes.withColumnRenamed("node", "fp"), ["fp"], "rows").select(id_col, "fp", "component_id")
 
 
 def keep_least(docs: DataFrame, found: DataFrame, id_col: str) -> DataFrame:
-    """The rows of docs whose id is their component's in found (id, component_id), one row for each id; rows without an id stay."""
-    kept = found.where(F.col(id_col) == F.col("component_id")).groupBy(id_col).count()
-    many = kept.where("count > 1").select(id_col)
-    rows = docs.join(kept.select(id_col), id_col, "left_semi")
-    once = rows.join(many, id_col, "left_semi").dropDuplicates([id_col])
-    return rows.join(many, id_col, "left_anti").unionByName(once).unionByName(docs.where(F.col(id_col).isNull())).select(*docs.columns)
+    """The rows of docs whose id is their component's in found (id, component_id), one row for each id; rows without an id stay.
+
+    What goes is told by ids alone, sent along if a count shows them to be few; otherwise docs are shuffled once.
+    """
+    per = found.groupBy(id_col).agg(F.max(F.col(id_col) == F.col("component_id")).alias("keep"), F.count("*").alias("n"))
+    odd = shared_table(per.where("not keep or n > 1"), "removed")
+    many = odd.where("keep").select(id_col)
+    rows = docs.join(bounded_broadcast(odd.select(id_col), SENT_IDS), id_col, "left_anti")
+    if many.limit(1).count():
+        rows = rows.unionByName(docs.join(bounded_broadcast(many, SENT_IDS), id_col, "left_semi").dropDuplicates([id_col]))
+    return rows.select(*docs.columns)
 
 
 def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
