@@ -1,7 +1,9 @@
 import random
 import re
 
-from zonering.llm import queries, urlfilter
+import pytest
+
+from zonering.llm import common, queries, urlfilter
 
 RULES = "host string, path string, verdict string"
 
@@ -47,6 +49,35 @@ def test_against_brute_force(spark):
     assert run(spark, u, [], [u[0][1], None, ""]) == brute(u, [], [u[0][1]])
 
 
+@pytest.mark.parametrize("hot", [1 << 17, 5])
+def test_large_lists_and_hot_urls(spark, monkeypatch, hot):
+    """The filter as rows instead of an array, verdicts by a shuffle instead of a broadcast."""
+    look = urlfilter.looked_up
+    monkeypatch.setattr(urlfilter, "ARRAY_BLOCKS", 0)
+    monkeypatch.setattr(urlfilter, "SENT_BLOCKS", 0)
+    monkeypatch.setattr(urlfilter, "looked_up", lambda *a, **k: look(*a, **k, max_rows=0))
+    for m in (common, urlfilter):
+        monkeypatch.setattr(m, "HOT_ROWS", hot)
+    u = urls()
+    assert run(spark, u, queries.URL_RULES, [x[1] for x in u[:40]]) == brute(u, queries.URL_RULES, [x[1] for x in u[:40]])
+
+
+def test_rules_of_many_lengths(spark):
+    rules = [("com", "/" + "p" * n, "block") for n in range(100)]
+    u = [(n, "http://a.com/" + "p" * (n % 130)) for n in range(260)]
+    assert run(spark, u, rules, None) == brute(u, rules, [])
+
+
+def test_filter_of_many_keys_stays_sharp(spark):
+    """More keys than the array has room for."""
+    n = 5_000_000
+    keys = spark.range(n).selectExpr("concat('k', id) AS key")
+    assert n * urlfilter.BITS_PER_KEY // 64 > urlfilter.ARRAY_BLOCKS
+    probe = spark.range(n - 20_000, n + 60_000, 1, 8).selectExpr(f"id < {n} AS there", "concat('k', id) AS key")
+    got = {r.there: r["count"] for r in urlfilter.sifted(probe, keys, n).groupBy("there").count().collect()}
+    assert got[True] == 20_000 and got.get(False, 0) < 0.02 * 60_000
+
+
 def test_empty(spark):
     assert run(spark, [], queries.URL_RULES, []) == []
 
