@@ -3,7 +3,7 @@ import hashlib
 
 import pytest
 
-from zonering.llm import queries, warc
+from zonering.llm import common, queries, warc
 from zonering.llm.common import shared_path
 
 PAGES = [(1, "<p>a</p>"), (2, "<p>b</p>"), (5, "<p>a</p>"), (3, "<p>a</p>"), (4, None), (6, ""), (None, "<p>b</p>"), (7, "é" * 700_000), (8, "é" * 700_000), (5, "<p>a</p>"), (9, "WARC/1.1\r\n\r\nContent-Length: 9\r\n\r\n")]
@@ -28,14 +28,36 @@ def test_round_trip(spark, chunk, least):
     assert all(len(r.data) <= chunk + 700 for r in spark.read.parquet(path).collect())
 
 
-def test_shuffled_join_of_many_copies(spark, monkeypatch):
-    monkeypatch.setattr(warc, "bounded_broadcast", lambda df, n: df)
+@pytest.mark.parametrize("hot", [1 << 17, 50])
+def test_shuffled_join_of_many_copies(spark, monkeypatch, hot):
+    look = warc.looked_up
+    monkeypatch.setattr(warc, "looked_up", lambda *a: look(*a, max_rows=0))
+    monkeypatch.setattr(common, "HOT_ROWS", hot)
     pages = [(i, f"same {i % 3}") for i in range(300)]
     path = shared_path(spark, "warc")
     warc.write_archive(spark.createDataFrame(pages, "page_id long, html string"), path)
     assert sorted((tuple(r) for r in warc.read_archive(spark, path).collect()), key=str) == expected(pages)
 
 
+def test_ids_that_are_text(spark):
+    pages = [("a b/é\r\n", "x"), ("", "y"), (None, "x"), ("z>", "x")]
+    path = shared_path(spark, "warc")
+    warc.write_archive(spark.createDataFrame(pages, "page_id string, html string"), path)
+    got = {(r.page_id, r.record_type, r.refers_to) for r in warc.read_archive(spark, path, "string").collect()}
+    assert got == {("a b/é\r\n", "revisit", "z>"), (None, "response", None), (None, "revisit", "z>"), ("z>", "response", None)}
+
+
+def test_equal_sha1_alone_is_no_revisit(spark, monkeypatch):
+    monkeypatch.setattr(warc.F, "sha1", lambda c: warc.F.substring(warc.F.sha2(c, 256), 1, 1))  # few values: most payloads share one
+    shared = []
+    look = warc.looked_up
+    monkeypatch.setattr(warc, "looked_up", lambda big, small, *a: shared.append(small.collect()) or look(big, small, *a))
+    pages = spark.createDataFrame([(i, f"text {i}") for i in range(100)], "page_id long, html string")
+    with pytest.raises(Exception, match="do not have its payload's digest"):
+        warc.write_archive(pages, shared_path(spark, "warc"))
+    assert shared == [[]]
+
+
 def test_archive_is_a_stream_of_records(spark):
     path = shared_path(spark, "warc")
     warc.write_archive(spark.createDataFrame(PAGES, "page_id long, html string"), path, chunk_bytes=1000)

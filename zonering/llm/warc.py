@@ -1,30 +1,32 @@
-"""WARC archives as a table of chunks: (record, chunk, last, data), at most ``chunk_bytes`` of an archive in each row.
+"""WARC archives as a table of chunks: (record, chunk, last, data), at most ``chunk_bytes`` of a payload in each row.
 
 A record's bytes, its header, payload and closing line ends, are its chunks' data one after the other; an archive file
-is the chunks of all records, likewise. Writers slice payloads, readers keep one chunk at a time, and both carry
-digests from chunk to chunk, so a record of any size is never built in memory by either. Equal payloads of
-at least ``least`` bytes are stored once: by the record with the largest id; the others are revisit records that
-refer to it. Readers parse the stored headers, count and digest the stored payload and hold it against the header.
-
-Defined cases: null payloads are empty; a null id is the smallest, and written as an empty string; rows of equal id
-and payload are each a record, all of them responses if they have the largest id; an empty table gives an empty
-archive; only the id and payload columns are read, so no name clashes.
+is the chunks of all records, likewise. Payloads are cut where they are read, before they leave the JVM, so the writer
+gets chunk after chunk, as the reader does; both carry digests from chunk to chunk, and neither has a whole record in
+memory. Equal payloads of at least ``least`` bytes are stored once: by the record with the largest id; the others are
+revisit records that refer to it. Equal means of equal length, SHA-1 and SHA-256. Readers parse the stored headers,
+count and digest the stored payload and hold it against the header.
+
+Defined cases: null payloads are empty; a null id is the smallest, and written as an empty string; ids of other types
+than numbers are written percent-encoded; rows of equal id and payload are each a record, all of them responses if they
+have the largest id; an empty table gives an empty archive; only the id and payload columns are read, so no name clashes.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
+from urllib.parse import quote, unquote
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded_broadcast
+from .common import looked_up, shared_table
 
 CHUNK_BYTES = 256 << 10
 CHUNKS = "record string, chunk long, last boolean, data binary"
-RECORDS = "page_id long, record_type string, refers_to long, payload_bytes long, payload_digest string"
+RECORDS = "page_id string, record_type string, refers_to string, payload_bytes long, payload_digest string"
 
 
 def record_header(kind: str, page: str, record: str, length: int, digest: str, stored: int, refers: str) -> bytes:
@@ -39,36 +41,32 @@ def _base32(digest) -> str:
     return base64.b32encode(digest.digest()).decode()
 
 
-def _write(chunk_bytes: int):
-    """mapInArrow function over (page, payload, kind, refers, task)."""
+def _write(flush_bytes: int):
+    """mapInArrow function over the slices of payloads in order: (page, kind, refers, key, length, task, number, slices, data)."""
 
     def run(batches):
-        row, out, held = 0, [], 0
+        row, record, out, held, digest = 0, "", [], 0, None
         for batch in batches:
             for i in range(batch.num_rows):
-                page, payload, kind, refers, task = (c[i] for c in batch.columns)
-                page, refers, kind = page.as_py(), refers.as_py(), kind.as_py()
-                view = memoryview(payload.as_buffer() or b"") if payload.is_valid else memoryview(b"")
-                digest = hashlib.sha1()
-                for at in range(0, len(view), chunk_bytes):
-                    digest.update(view[at : at + chunk_bytes])
-                record = f"{task.as_py()}-{row}"
-                row += 1
-                stored = len(view) if kind == "response" else 0
-                head = record_header(kind, "" if page is None else str(page), record, len(view), _base32(digest), stored, "" if refers is None else str(refers))
-                at, number, data = 0, 0, head
-                while True:
-                    part = min(stored - at, max(0, chunk_bytes - len(data)))
-                    data += bytes(view[at : at + part])
-                    at += part
-                    last = at == stored
-                    out.append((record, number, last, data + b"\r\n\r\n" if last else data))
-                    held, number, data = held + len(out[-1][3]), number + 1, b""
-                    if held >= 16 * chunk_bytes:
-                        yield rows(out)
-                        out, held = [], 0
-                    if last:
-                        break
+                page, kind, refers, key, length, task, number, slices = (c[i].as_py() for c in batch.columns[:-1])
+                cell = batch.columns[-1][i]
+                data = (cell.as_buffer() if cell.is_valid else None) or b""
+                if number == 0:
+                    record, row, digest = f"{task}-{row}", row + 1, hashlib.sha1()
+                last = number + 1 == slices
+                digest.update(data)
+                data = bytes(data)
+                if last and kind == "response" and digest.hexdigest() != key:
+                    raise ValueError(f"record {record}: its slices do not have its payload's digest")
+                if number == 0:
+                    base32 = base64.b32encode(bytes.fromhex(key)).decode()
+                    stored = length if kind == "response" else 0
+                    data = record_header(kind, quote(page or "", safe=""), record, length, base32, stored, quote(refers or "", safe="")) + (data if stored else b"")
+                out.append((record, number, last, data + b"\r\n\r\n" if last else data))
+                held += len(data)
+                if held >= flush_bytes:
+                    yield rows(out)
+                    out, held = [], 0
         yield rows(out)
 
     def rows(out):
@@ -80,15 +78,22 @@ def _write(chunk_bytes: int):
 
 def write_archive(pages: DataFrame, path: str, id_col: str = "page_id", payload: str = "html", least: int = 0, chunk_bytes: int = CHUNK_BYTES) -> None:
     """Writes the archive of pages to path, a chunk table in Parquet."""
-    rows = pages.select(F.col(id_col).cast("long").alias("page"), F.coalesce(F.col(payload).cast("binary"), F.lit(b"")).alias("payload"))
-    rows = rows.withColumn("key", F.sha1("payload"))
-    sized = F.length("payload") >= least
-    shared = rows.where(sized).groupBy("key").agg(F.max("page").alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
-    # payloads that are there once need no partner; the others' keys are sent along if a count shows them to be few
-    rows = rows.join(bounded_broadcast(shared, 500_000), "key", "left")
-    again = sized & F.col("first").isNotNull() & ~F.col("page").eqNullSafe(F.col("first"))
-    rows = rows.select("page", "payload", F.when(again, F.lit("revisit")).otherwise(F.lit("response")).alias("kind"), F.when(again, F.col("first")).alias("refers"), F.spark_partition_id().alias("task"))
-    rows.mapInArrow(_write(chunk_bytes), CHUNKS).write.option("compression", "zstd").parquet(path)
+    rows = pages.select(F.col(id_col).alias("page"), F.coalesce(F.col(payload).cast("binary"), F.lit(b"")).alias("payload"))
+    rows = rows.withColumns({"key": F.sha1("payload"), "strong": F.sha2("payload", 256), "length": F.length("payload").cast("long")})
+    keys = ["length", "key", "strong"]
+    shared = rows.where(F.col("length") >= least).groupBy(*keys).agg(F.max("page").alias("first"), F.count("*").alias("n")).where("n > 1")
+    # payloads that are there once need no partner
+    rows = looked_up(rows, shared_table(shared, "payloads"), keys, "n")
+    again = F.col("first").isNotNull() & ~F.col("page").eqNullSafe(F.col("first"))
+    rows = rows.withColumn("kind", F.when(again, F.lit("revisit")).otherwise(F.lit("response")))
+    # a revisit stores nothing of its payload, so none is sent
+    slices = F.when(again, F.lit(1)).otherwise(F.greatest(F.lit(1), F.ceil(F.col("length") / chunk_bytes))).cast("int")
+    rows = rows.withColumn("slices", slices).withColumn("number", F.explode(F.sequence(F.lit(0), F.col("slices") - 1)))
+    rows = rows.select(
+        F.col("page").cast("string").alias("page"), "kind", F.when(again, F.col("first").cast("string")).alias("refers"), "key", "length", F.spark_partition_id().alias("task"), "number", "slices",
+        F.when(~again, F.substring("payload", F.col("number") * chunk_bytes + 1, F.lit(chunk_bytes))).alias("data"),
+    )
+    rows.mapInArrow(_write(16 * chunk_bytes), CHUNKS).write.option("compression", "zstd").parquet(path)
 
 
 def _parse(batches):
@@ -100,7 +105,7 @@ def _parse(batches):
         if head["warc-type"] == "response" and _base32(digest) != head["warc-payload-digest"].removeprefix("sha1:"):
             raise ValueError(f"record {now}: its payload does not have its digest")
         page, refers = (head.get(k, "").removeprefix("<").removeprefix("urn:x-page:").removesuffix(">") for k in ("warc-target-uri", "warc-refers-to"))
-        return int(page) if page else None, head["warc-type"], int(refers) if refers else None, int(head["x-payload-length"]), head["warc-payload-digest"].removeprefix("sha1:")
+        return unquote(page) if page else None, head["warc-type"], unquote(refers) if refers else None, int(head["x-payload-length"]), head["warc-payload-digest"].removeprefix("sha1:")
 
     now, head, left, digest = None, None, 0, hashlib.sha1()
     for batch in batches:
@@ -117,16 +122,16 @@ def _parse(batches):
             left -= len(part)
             if last:
                 out.append(finish())
-        kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string())
+        kinds = (pa.string(), pa.string(), pa.string(), pa.int64(), pa.string())
         yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], t) for k, t in enumerate(kinds)], names=["page_id", "record_type", "refers_to", "payload_bytes", "payload_digest"])
 
 
-def read_archive(spark, path: str) -> DataFrame:
-    """(page_id, record_type, refers_to, payload_bytes, payload_digest) of each record of the archive."""
+def read_archive(spark, path: str, id_type: str = "long") -> DataFrame:
+    """(page_id, record_type, refers_to, payload_bytes, payload_digest) of each record of the archive, ids in the type they had."""
     chunks = spark.read.schema(CHUNKS).parquet(path)
     whole = chunks.where("chunk = 0 and last")
     parts = chunks.where("not (chunk = 0 and last)").repartition("record").sortWithinPartitions("record", "chunk")
-    return whole.mapInArrow(_parse, RECORDS).union(parts.mapInArrow(_parse, RECORDS))
+    return whole.mapInArrow(_parse, RECORDS).union(parts.mapInArrow(_parse, RECORDS)).withColumns({c: F.col(c).cast(id_type) for c in ("page_id", "refers_to")})
 
 
 def archive_bytes(spark, path: str):
