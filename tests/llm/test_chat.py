@@ -1,6 +1,7 @@
 import hashlib
 import random
 
+import pytest
 from pyspark.sql import functions as F
 
 from zonering.llm import chat, queries
@@ -29,7 +30,9 @@ def by_conversation():
     return {c: sorted(v) for c, v in out.items()}
 
 
-def test_reads_back(spark):
+@pytest.mark.parametrize("long", [4096, 20, 1])
+def test_reads_back(spark, monkeypatch, long):
+    monkeypatch.setattr(chat, "LONG_TURNS", long)
     w = chat.format_windows(spark.createDataFrame(rows(), SCHEMA))
     back = {}
     for r in chat.read_windows(w).orderBy("window").collect():
@@ -61,6 +64,22 @@ def test_windows_hold_system_history_and_budget(spark):
     assert any(r.window > 1 and "<past user>" in r.formatted or "<past assistant>" in r.formatted for r in got)
 
 
+def test_long_conversations_are_cut_however_turns_are_numbered(spark):
+    """100,000 turns of one number: ranges of them go to several tasks, and the windows are those of one line of turns."""
+    rows_ = [(1, 5, ("user", "assistant")[k % 2], f"word {k}" if k % 3 else "same words here") for k in range(100_000)]
+    df = spark.createDataFrame(rows_, "conv_id long, turn long, role string, text string")
+    line = df.select(F.lit(1).alias("c"), F.col("turn").alias("t"), F.col("role").alias("r"), F.col("text").alias("x"), F.lit(6).alias("n"))
+    counts = [r["count"] for r in chat._long(line).groupBy("b").count().collect()]
+    assert len(counts) > 1 and max(counts) < 60_000
+    back = [t for w in chat.read_windows(chat.format_windows(df)).orderBy("window").collect() for t in w.turns]
+    assert [(t.role, t.text) for t in back] == sorted((r, x) for _, _, r, x in rows_)
+
+
+def test_one_shuffle_of_texts(spark, sf):
+    plan = chat.format_windows(queries.table(spark, sf, "conversations"))._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") == 1
+
+
 def test_empty_and_query(spark, sf):
     assert chat.format_windows(spark.createDataFrame([], SCHEMA)).count() == 0
     got = {r.conv_id: r for r in queries.op6_chat_format(spark, sf).collect()}

@@ -12,16 +12,21 @@ and ``>`` become ``&amp;``, ``&lt;`` and ``&gt;``, so that no text can hold a ma
 
 Defined cases: null texts and roles are empty; turns go by number (null first), then role and text; repeated turns are
 each formatted; a null conversation id is a conversation; empty tables give empty results; other columns are not read.
+
+Conversations of up to LONG_TURNS turns, all but a few, are brought together by one shuffle of their turns, and
+everything after it stays where it is. Longer ones are cut by ranges of turns, however many share a number.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import n_words
+from .common import bounded_broadcast, n_words, shared_table
 
-BUDGET, HISTORY, MARKS, BLOCK_TURNS = 512, 96, 4, 256
+BUDGET, HISTORY, MARKS, LONG_TURNS = 512, 96, 4, 4096
 
 
 def escape(c):
@@ -32,30 +37,54 @@ def unescape(c):
     return F.replace(F.replace(F.replace(c, F.lit("&lt;"), F.lit("<")), F.lit("&gt;"), F.lit(">")), F.lit("&amp;"), F.lit("&"))
 
 
-def _numbered(turns: DataFrame, conv: str, turn: str, role: str, text: str) -> DataFrame:
-    """Turns with n (tokens), upto (tokens of the conversation up to and with the turn), and the conversation's system turn, if any (sys_text).
+ORDER = ("t", "r", "x")
 
-    A conversation may hold any share of all turns, so its prefix sums go by blocks of turn numbers: sums within a
-    block, and a far smaller table of blocks for the sums before each.
-    """
-    rows = turns.select(F.col(conv).alias("c"), F.col(turn).alias("t"), F.coalesce(F.col(role), F.lit("")).alias("r"), F.coalesce(F.col(text), F.lit("")).alias("x"))
-    rows = rows.withColumn("b", F.coalesce(F.call_function("div", "t", F.lit(BLOCK_TURNS)), F.lit(-(1 << 62)))).withColumn("n", n_words(F.col("x")) + MARKS)
-    blocks = rows.groupBy("c", "b").agg(F.sum("n").alias("sum"), F.min(F.struct("t", "r", "x")).alias("first"))
+
+def _short(rows: DataFrame) -> DataFrame:
+    """Turns with i (place), upto (tokens up to and with the turn) and, if the conversation starts with one and goes on, its system turn (sys_text)."""
+    line = Window.partitionBy("c").orderBy(*ORDER)
+    more = F.count("*").over(Window.partitionBy("c")) > 1
+    out = rows.repartition("c").withColumns({"b": F.lit(0), "i": F.row_number().over(line), "upto": F.sum("n").over(line.rowsBetween(Window.unboundedPreceding, Window.currentRow))})
+    out = out.withColumn("sys_text", F.when((F.first("r").over(line) == "system") & more, F.first("x").over(line)))
+    return out.withColumn("sys", (F.col("i") == 1) & F.col("sys_text").isNotNull())
+
+
+def _long(rows: DataFrame) -> DataFrame:
+    """The same for conversations of any length: sums within ranges of turns, and a far smaller table of ranges for the sums before each."""
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    spread = rows.withColumn("__e", F.monotonically_increasing_id()).repartitionByRange(parts, "c", *ORDER, "__e").drop("__e")
+    rows = shared_table(spread.withColumn("b", F.spark_partition_id()), "long-turns")
+    blocks = rows.groupBy("c", "b").agg(F.sum("n").alias("sum"), F.min(F.struct(*ORDER)).alias("first"))
     line = Window.partitionBy("c").orderBy("b")
     lead = F.first("first").over(line)
     blocks = blocks.select(F.col("c").alias("c2"), F.col("b").alias("b2"), (F.sum("sum").over(line) - F.col("sum")).alias("offset"), F.when(lead["r"] == "system", lead["x"]).alias("sys_text"), (F.row_number().over(line) == 1).alias("leads"))
-    inside = Window.partitionBy("c", "b").orderBy("t", "r", "x")
+    inside = Window.partitionBy("c", "b").orderBy(*ORDER)
     rows = rows.withColumn("i", F.row_number().over(inside)).withColumn("upto", F.sum("n").over(inside.rowsBetween(Window.unboundedPreceding, Window.currentRow)))
     rows = rows.join(blocks, F.col("c").eqNullSafe(F.col("c2")) & (F.col("b") == F.col("b2")))
     return rows.withColumn("upto", F.col("upto") + F.col("offset")).withColumn("sys", F.col("leads") & (F.col("i") == 1) & F.col("sys_text").isNotNull()).drop("c2", "b2", "offset", "leads")
 
 
+def window_parts(turns: DataFrame, budget: int = BUDGET, history: int = HISTORY, conv: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> list[DataFrame]:
+    """What ``format_windows`` returns, in one frame or two of different conversations; the first is partitioned by conversation."""
+    rows = turns.select(F.col(conv).alias("c"), F.col(turn).alias("t"), F.coalesce(F.col(role), F.lit("")).alias("r"), F.coalesce(F.col(text), F.lit("")).alias("x"))
+    rows = rows.withColumn("n", n_words(F.col("x")) + MARKS)
+    long = shared_table(rows.groupBy("c").agg(F.count("*").alias("turns")).where(F.col("turns") > LONG_TURNS).select(F.col("c").alias("c4")), "long")
+    if not long.limit(1).count():
+        return [_windows(_short(rows), budget, history, conv)]
+    known = bounded_broadcast(long, 1 << 20)
+    on = F.col("c").eqNullSafe(F.col("c4"))
+    return [_windows(numbered(rows.join(known, on, how)), budget, history, conv) for numbered, how in ((_short, "left_anti"), (_long, "left_semi"))]
+
+
 def format_windows(turns: DataFrame, budget: int = BUDGET, history: int = HISTORY, conv: str = "conv_id", turn: str = "turn", role: str = "role", text: str = "text") -> DataFrame:
     """(conv_id, window, formatted, loss, tokens, over_budget): loss is an array of (start, end) in characters of formatted.
 
     Windows are numbered from 1 in order; a turn longer than a stride leaves a gap.
     """
-    rows = _numbered(turns, conv, turn, role, text)
+    return reduce(DataFrame.union, window_parts(turns, budget, history, conv, turn, role, text))
+
+
+def _windows(rows: DataFrame, budget: int, history: int, conv: str) -> DataFrame:
     held = F.when(F.col("sys_text").isNotNull(), n_words(F.col("sys_text")) + MARKS).otherwise(0)
     rows = rows.withColumn("held", held).withColumn("end", F.col("upto") - F.col("held")).withColumn("before", F.col("end") - F.col("n"))
     # half of what is left for a span: with turns no longer than this, no window is over its budget
@@ -74,9 +103,6 @@ def format_windows(turns: DataFrame, budget: int = BUDGET, history: int = HISTOR
     system = F.struct(F.lit(-1).cast("long").alias("before"), F.when(F.col("w") == 0, 2).otherwise(0).alias("part"), F.lit("system").alias("r"), F.col("sys_text").alias("x"), (n_words(F.col("sys_text")) + MARKS).alias("n"))
     turn_ = F.struct(F.col("before"), F.col("part"), F.col("r"), F.col("x"), F.col("n"))
     used = used.select("c", "w", "b", "i", F.explode(F.when(F.col("lead") & F.col("sys_text").isNotNull(), F.array(system, turn_)).otherwise(F.array(turn_))).alias("p")).select("c", "w", "b", "i", "p.*")
-    lone = rows.where("sys").select("c", F.lit(0).cast("long").alias("w"), "b", "i", F.lit(-1).cast("long").alias("before"), F.lit(2).alias("part"), "r", "x", "n")
-    only = lone.join(spans.select(F.col("c").alias("c3")).distinct(), F.col("c").eqNullSafe(F.col("c3")), "left_anti")
-    used = used.select("c", "w", "b", "i", "before", "part", "r", "x", "n").union(only)
     mark = F.when(F.col("part") == 2, "turn").otherwise("past")
     head = F.concat(F.lit("<"), mark, F.lit(" "), escape(F.col("r")), F.lit(">"))
     used = used.select("c", "w", "before", "b", "i", "n", ((F.col("part") == 2) & (F.col("r") == "assistant")).alias("target"), F.length(head).alias("skip"), escape(F.col("x")).alias("e"), F.concat(head, escape(F.col("x")), F.lit("</"), mark, F.lit(">")).alias("piece"))

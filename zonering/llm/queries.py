@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -51,12 +53,16 @@ def op5_tiff(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     planted = spark.createDataFrame([(-7, 0, "user", CONTROL), (-7, 1, "assistant", CONTROL)], "conv_id long, turn long, role string, text string")
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text").union(planted)
-    read = chat.read_windows(shared_table(chat.format_windows(turns), "windows"))
     said = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
-    parts = read.select("conv_id", F.size("turns").cast("long").alias("n"), F.struct("window", said.alias("said"), F.col("loss_text").alias("loss")).alias("p"), F.col("chars").cast("long").alias("chars"))
-    whole = parts.groupBy("conv_id").agg(F.sum("n").alias("n_turns"), F.array_sort(F.collect_list("p")).alias("p"), F.sum("chars").alias("formatted_chars"))
     loss = F.array_join("p.loss", "")
-    return whole.select("conv_id", "n_turns", F.sha2(F.array_join("p.said", "").cast("binary"), 256).alias("turns_sha256"), F.length(loss).cast("long").alias("loss_chars"), F.sha2(loss.cast("binary"), 256).alias("loss_sha256"), "formatted_chars")
+
+    def digest(windows: DataFrame) -> DataFrame:
+        read = chat.read_windows(windows)
+        parts = read.select("conv_id", F.size("turns").cast("long").alias("n"), F.struct("window", said.alias("said"), F.col("loss_text").alias("loss")).alias("p"), F.col("chars").cast("long").alias("chars"))
+        whole = parts.groupBy("conv_id").agg(F.sum("n").alias("n_turns"), F.array_sort(F.collect_list("p")).alias("p"), F.sum("chars").alias("formatted_chars"))
+        return whole.select("conv_id", "n_turns", F.sha2(F.array_join("p.said", "").cast("binary"), 256).alias("turns_sha256"), F.length(loss).cast("long").alias("loss_chars"), F.sha2(loss.cast("binary"), 256).alias("loss_sha256"), "formatted_chars")
+
+    return reduce(DataFrame.union, map(digest, chat.window_parts(turns)))
 
 
 def op7_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
