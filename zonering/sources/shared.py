@@ -9,9 +9,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_path(spark: SparkSession, label: str) -> str:
-    """A new path below ``spark.checkpoint.dir``; where that is unset (tests), below a temporary folder of this machine."""
+    """A new path below ``spark.checkpoint.dir``. Only a session of one machine may leave it unset (tests); it gets a temporary folder."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        master = spark.sparkContext.master
+        if not (master == "local" or master.startswith("local[")):
+            raise ValueError("spark.checkpoint.dir is unset: executors would write to folders that others cannot read")
         base = "file://" + tempfile.mkdtemp(prefix="zonering-")
         spark.sparkContext.setCheckpointDir(base)
     return f"{base.rstrip('/')}/zonering/{label}-{uuid.uuid4().hex}"
