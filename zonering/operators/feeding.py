@@ -9,6 +9,7 @@ from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.space import Space, morton, with_cells, with_curve
 from ..plans.histogram import Histogram
@@ -57,6 +58,12 @@ def on_grid(df: DataFrame, space: Space, depth: int, lo: str = "lo", hi: str = "
     return out.withColumn("g", morton([F.col(n) for n in names], max(depth, 1))).drop(*names)
 
 
+def first_box(space: Space, depth: int, *lows: str) -> Column:
+    """Number of the first box of the level that boxes with these lower corners have in common, if any: for joins on ``g`` that are to meet once."""
+    shift = space.bits - depth
+    return morton([F.shiftright(F.greatest(*[F.get(lo, i) for lo in lows]), shift) for i in range(space.d)], max(depth, 1))
+
+
 def _case(h: Histogram) -> Column:
     """Nested conditions on z, a binary search compiled into the row's code."""
     starts = [h.z_range(n)[0] for n in h.leaves]
@@ -99,24 +106,31 @@ def lookup(df: DataFrame, h: Histogram, strategy: str = "join", owners: list[tup
     return df.join(leaves, (coarse == F.col("__g")) & inside, "left").select(*keep)
 
 
+def by_region(rows: DataFrame, total: int, rows_per_file: int) -> DataFrame:
+    """rows (with region_id and z) dealt to tasks of about rows_per_file rows, cut by ranges of region and curve position.
+
+    A region with more rows than that is spread over as many tasks as it fills, small ones share a task, and rows of one
+    cell, or repeated ones, are cut by a number of their own.
+    """
+    parts = max(-(-total // rows_per_file), int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    rows = rows.withColumn("__n", F.monotonically_increasing_id()).repartitionByRange(parts, "region_id", "z", "__n")
+    return rows.sortWithinPartitions("region_id", "z").drop("__n")
+
+
 def feed(df: DataFrame, h: Histogram, path: str, owners: list[tuple] | None = None, mode: str = "overwrite", rows_per_file: int = 5_000_000) -> None:
     """Stores df (with cells and z) by region, in curve order within each file, with one shuffle.
 
-    A region that got more rows than a file should hold is dealt into several by salt: its trained share of all rows
-    tells how many. Rows without a region are stored under the default partition.
+    The number of tasks follows from the number of rows, which one pass counts, not from that of regions. Rows without a
+    region are stored under the default partition.
     """
-    total = max(1, sum(n.count for n in h.leaves))
-    rows = lookup(df, h, owners=owners)
-    heavy = [(n.region_id, -(-n.count // max(1, total // 64))) for n in h.leaves if n.count * 64 > 2 * total]
-    salt = F.lit(0)
-    for region, parts in heavy:
-        salt = F.when(F.col("region_id") == region, F.pmod(F.xxhash64(*h.space.cells, *df.columns[:1]), F.lit(parts)).cast("int")).otherwise(salt)
-    rows = rows.withColumn("__salt", salt).repartition("region_id", "__salt").sortWithinPartitions("region_id", "z").drop("__salt")
-    rows.write.mode(mode).option("maxRecordsPerFile", rows_per_file).partitionBy("region_id").parquet(path)
+    by_region(lookup(df, h, owners=owners), df.count(), rows_per_file).write.mode(mode).partitionBy("region_id").parquet(path)
 
 
 def open_store(spark, path: str) -> DataFrame:
-    return spark.read.parquet(path).withColumn("region_id", F.col("region_id").cast("long"))
+    """The stored rows; region_id is a partition column of longs, so that any filter or join on it prunes files."""
+    schema = spark.read.parquet(path).schema
+    fields = [T.StructField(f.name, T.LongType() if f.name == "region_id" else f.dataType) for f in schema.fields]
+    return spark.read.schema(T.StructType(fields)).parquet(path)
 
 
 def feed_archives(archives: dict[str, tuple[DataFrame, dict[str, str]]], space: Space, h: Histogram) -> DataFrame:

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
-from ..operators.feeding import lookup, placed
+from ..operators.feeding import by_region, lookup, placed
 from ..plans.histogram import Histogram
 
 
@@ -25,15 +25,18 @@ def deduplicated(stream: DataFrame, key: str, event_time: str, late: str) -> Dat
     return watermarked(stream, event_time, late).dropDuplicatesWithinWatermark([key])
 
 
-def feed_stream(stream: DataFrame, h: Histogram, path: str, checkpoint: str, key: str, event_time: str, late: str = "2 days", owners: list[tuple] | None = None) -> StreamingQuery:
-    """Appends each micro-batch to a store by region; rows that come again within the watermark are dropped.
+def feed_stream(stream: DataFrame, h: Histogram, path: str, checkpoint: str, key: str, event_time: str, late: str = "2 days", owners: list[tuple] | None = None, rows_per_file: int = 5_000_000) -> StreamingQuery:
+    """Appends each micro-batch to a store by region; rows that come again within the watermark, or later than it, are dropped.
 
-    A batch is written under its number, so one that runs again after a failure replaces its own files.
+    A batch is written under its number, so one that runs again after a failure replaces its own files. Its tasks follow
+    from its rows, as in ``feed``.
     """
     rows = assign_stream(deduplicated(stream, key, event_time, late), h, owners).drop("__event_time")
 
     def write(batch: DataFrame, number: int) -> None:
-        batch.repartition("region_id").sortWithinPartitions("region_id", "z").write.mode("overwrite").partitionBy("region_id").parquet(f"{path}/batch={number}")
+        batch = batch.persist()  # counted, then written
+        by_region(batch, batch.count(), rows_per_file).write.mode("overwrite").partitionBy("region_id").parquet(f"{path}/batch={number}")
+        batch.unpersist()
 
     return rows.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
