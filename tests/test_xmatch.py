@@ -5,7 +5,7 @@ from pyspark.sql import functions as F
 
 from zonering.functions.space import Dim, Space
 from zonering.operators.feeding import placed
-from zonering.operators.xmatch import Catalog, best_window, candidates, xmatch, xmatch_many, xmatch_naive, xmatch_regions
+from zonering.operators.xmatch import Catalog, best_window, candidates, region_candidates, xmatch, xmatch_many, xmatch_naive, xmatch_regions
 from zonering.plans.histogram import build_midpoint
 
 
@@ -85,3 +85,44 @@ def test_by_regions(spark):
     right = placed(b.df, space).select(F.col("id").alias("right_id"), F.col("x").alias("x2"), F.col("y").alias("y2"), "c0", "c1", "z").where("z IS NOT NULL")
     got = xmatch_regions(left, right, h, (4, 4), F.expr("sqrt((x1 - x2) * (x1 - x2) + (y1 - y2) * (y1 - y2)) <= 0.6"))
     assert pairs(got) == pairs(xmatch_naive(a, b, 0.6))
+
+
+def regional(rows, space, side, name):
+    return placed(rows, space).select(F.col("id").alias(f"{name}_id"), F.col("x").alias(f"x{side}"), F.col("y").alias(f"y{side}"), "c0", "c1", "z").where("z IS NOT NULL")
+
+
+@pytest.mark.parametrize("reach", [None, [("x1", "x2", 0.6), ("y1", "y2", 0.6)]])
+def test_by_regions_keeps_repeated_rows(spark, reach):
+    space = Space((Dim("x", "x", 0, 10), Dim("y", "y", 0, 10)), 6)
+    a, b = plane(spark, 1, 80), plane(spark, 2, 80)
+    left, right = a.df.union(a.df.limit(20)), b.df.union(b.df).union(b.df.limit(5))
+    h = build_midpoint(left, space, 40)
+    near = F.expr("sqrt((x1 - x2) * (x1 - x2) + (y1 - y2) * (y1 - y2)) <= 0.6")
+    got = xmatch_regions(regional(left, space, 1, "left"), regional(right, space, 2, "right"), h, (4, 4), near, reach)
+    assert pairs(got) == pairs(xmatch_naive(Catalog(left, "id", ("x", "y")), Catalog(right, "id", ("x", "y")), 0.6))
+
+
+def test_candidates_by_regions_stay_near_those_by_cells(spark):
+    """One region that holds everything: without cells inside it, all pairs would be candidates."""
+    rng = random.Random(3)
+    a, b = (catalog(spark, [(i, rng.random() * 10, rng.random() * 10) for i in range(600)]) for _ in range(2))
+    space = Space((Dim("x", "x", 0, 10), Dim("y", "y", 0, 10)), 6)
+    h = build_midpoint(a.df, space, 4)
+    mine = region_candidates(regional(a.df, space, 1, "left"), regional(b.df, space, 2, "right"), h, (2, 2), [("x1", "x2", 0.2), ("y1", "y2", 0.2)]).count()
+    assert mine <= 2 * candidates(a, b, (0.2, 0.2))[2].count() < 600 * 600 / 50
+
+
+def test_large_coordinates_with_small_tolerances(spark):
+    """Microseconds since 1970, a few apart: rounding of the quotients must not lose pairs."""
+    base = 1_700_000_000_000_000
+    a = Catalog(spark.createDataFrame([(i, base + 7 * i) for i in range(400)], "id long, t long"), "id", ("t",))
+    b = Catalog(spark.createDataFrame([(i, base + 7 * i + i % 5 - 2) for i in range(400)], "id long, t long"), "id", ("t",))
+    assert pairs(xmatch(a, b, (2,), "box")) == [(i, i) for i in range(400)]
+
+
+def test_copies_near_a_pole_are_few(spark):
+    right = Catalog(spark.createDataFrame([(i, 36.0 * i, 89.9999) for i in range(10)], "id long, x double, y double"), "id", ("x", "y"))
+    left = Catalog(spark.createDataFrame([(1, 10.0, 89.9999)], "id long, x double, y double"), "id", ("x", "y"))
+    radius = 1 / 3600
+    assert candidates(left, right, (radius, radius), "sky")[1].count() <= 10 * 9
+    assert pairs(xmatch(left, right, radius, "sky")) == pairs(xmatch_naive(left, right, radius, "sky"))

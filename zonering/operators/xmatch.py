@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from ..functions.space import great_circle
 from ..plans.histogram import Histogram
-from .feeding import grid_depth, hinted, lookup, on_grid, placed
+from .feeding import first_box, grid_depth, hinted, lookup, on_grid, placed
 
 
 @dataclass(frozen=True)
@@ -38,26 +38,38 @@ def _distance(metric: str, d: int):
     return F.sqrt(reduce(lambda a, b: a + b, (g * g for g in gaps))) if metric == "planar" else reduce(F.greatest, gaps) if d > 1 else gaps[0]
 
 
+def _floor(x, shift: float, t: float, side: int):
+    """Cell, twice as wide as t, of x + shift; side -1 or 1: of the last number below or above it that its rounding may have meant."""
+    w = float(t) * 2 if t else 1.0
+    q = (x + F.lit(float(shift))) / w
+    return F.floor(q + side * F.greatest(F.lit(1e-9), F.abs(q) * 1e-15) if side else q)
+
+
 def _cells(left: DataFrame, right: DataFrame, tolerance: tuple[float, ...], metric: str) -> tuple[DataFrame, DataFrame, list[str]]:
     """Both sides with cell columns g0, g1, ...: the left its own cell, the right all that its tolerance box meets."""
     if metric != "sky":
         keys = []
         for i, t in enumerate(tolerance):
-            w = float(t) * 2 if t else 1.0
-            left = left.withColumn(f"g{i}", F.floor(F.col(f"left{i}") / w))
-            right = right.withColumn(f"g{i}", F.explode(F.sequence(F.floor((F.col(f"right{i}") - float(t)) / w - 1e-9), F.floor((F.col(f"right{i}") + float(t)) / w + 1e-9))))
+            left = left.withColumn(f"g{i}", _floor(F.col(f"left{i}"), 0.0, t, 0))
+            right = right.withColumn(f"g{i}", F.explode(F.sequence(_floor(F.col(f"right{i}"), -t, t, -1), _floor(F.col(f"right{i}"), t, t, 1))))
             keys.append(f"g{i}")
         return left, right, keys
-    # declination bands, and in each as many cells around the circle; caps that reach a pole go to all of them
+    # bands of declination, each with as many cells around as keep them about as wide on the sky: fewer towards the
+    # poles, and one where a cap may hold the pole
     t = float(tolerance[0])
     w = max(2 * t, 1e-6)
-    around = max(1, int(360 // w))
-    left = left.withColumn("g1", F.floor((F.col("left1") + 90) / w)).withColumn("g0", F.floor(F.pmod(F.col("left0"), F.lit(360.0)) / 360.0 * around))
-    pole = F.abs(F.col("right1")) + t >= 90
-    wide = F.degrees(F.asin(F.least(F.lit(1.0), F.sin(F.radians(F.lit(t))) / F.cos(F.radians("right1"))))) + 1e-9
-    first, last = (F.floor((F.col("right0") + s * wide) / 360.0 * around) for s in (-1, 1))
-    cells = F.when(pole | (last - first >= around - 1), F.sequence(F.lit(0).cast("long"), F.lit(around - 1).cast("long"))).otherwise(F.transform(F.sequence(first, last), lambda g: F.pmod(g, F.lit(around).cast("long"))))
-    right = right.withColumn("g1", F.explode(F.sequence(F.floor((F.col("right1") - t + 90 - 1e-9) / w), F.floor((F.col("right1") + t + 90 + 1e-9) / w)))).withColumn("g0", F.explode(F.array_distinct(cells)))
+    band = lambda dec: F.floor((dec + 90) / w)
+    edge = F.greatest(F.abs(F.col("g1") * w - 90), F.abs((F.col("g1") + 1) * w - 90))  # the band's border nearer to a pole
+    # half the widest difference in right ascension of two objects within t, one of them in the band
+    wide = F.when(edge + t >= 90, F.lit(180.0)).otherwise(F.degrees(F.asin(F.least(F.lit(1.0), F.sin(F.radians(F.lit(min(t, 90.0)))) / F.cos(F.radians(edge)))))) + 1e-9
+    left = left.withColumn("g1", band(F.col("left1")))
+    right = right.withColumn("g1", F.explode(F.sequence(band(F.col("right1") - t - 1e-9), band(F.col("right1") + t + 1e-9))))
+    around = F.greatest(F.lit(1).cast("long"), F.floor(180.0 / wide))
+    left = left.withColumn("g0", F.least(F.floor(F.pmod(F.col("left0"), F.lit(360.0)) / 360.0 * around), around - 1))
+    right = right.withColumn("__n", around).withColumn("__wide", wide)
+    first, last = (F.floor((F.col("right0") + s * F.col("__wide")) / 360.0 * F.col("__n")) for s in (-1, 1))
+    cells = F.when(last - first >= F.col("__n") - 1, F.sequence(F.lit(0).cast("long"), F.col("__n") - 1)).otherwise(F.transform(F.sequence(first, last), lambda g: F.pmod(g, F.col("__n"))))
+    right = right.withColumn("g0", F.explode(F.array_distinct(cells))).drop("__n", "__wide")
     return left, right, ["g0", "g1"]
 
 
@@ -106,11 +118,18 @@ def xmatch_many(catalogs: list[Catalog], radius: float | tuple[float, ...], metr
     return out
 
 
-def xmatch_regions(left: DataFrame, right: DataFrame, h: Histogram, tolerance_cells: tuple[int, ...], condition) -> DataFrame:
-    """Pairs of stored rows (with cells): the left in its region, the right copied to each region its tolerance meets.
+def _local_cells(left: DataFrame, right: DataFrame, reach: list[tuple[str, str, float]]) -> tuple[DataFrame, DataFrame, list[str]]:
+    """Both sides with cells twice as wide as the reach in each dimension (left value, right value, reach): the left its own, the right all within reach."""
+    keys = []
+    for i, (a, b, t) in enumerate(reach):
+        left = left.withColumn(f"__k{i}", _floor(F.expr(a), 0.0, t, 0))
+        right = right.withColumn(f"__k{i}", F.explode(F.sequence(_floor(F.expr(b), -t, t, -1), _floor(F.expr(b), t, t, 1))))
+        keys.append(f"__k{i}")
+    return left, right, keys
 
-    left and right have no column names in common but the space's cells; condition is the exact test.
-    """
+
+def region_candidates(left: DataFrame, right: DataFrame, h: Histogram, tolerance_cells: tuple[int, ...], reach: list[tuple[str, str, float]] | None = None) -> DataFrame:
+    """Pairs of ``xmatch_regions`` before the exact test."""
     space = h.space
     names = {c: f"r_{c}" for c in space.cells}
     a = lookup(left, h).withColumnRenamed("region_id", "__region")
@@ -120,8 +139,21 @@ def xmatch_regions(left: DataFrame, right: DataFrame, h: Histogram, tolerance_ce
     b = on_grid(right.withColumn("__lo", lo).withColumn("__hi", hi), space, depth, "__lo", "__hi").withColumnsRenamed(names).drop("z")
     leaves = on_grid(h.leaves_df(left.sparkSession).select("region_id", "lo", "hi"), space, depth).withColumnRenamed("g", "__g")
     meet = reduce(lambda x, y: x & y, ((F.get("lo", i) < F.get("__hi", i)) & (F.get("__lo", i) < F.get("hi", i)) for i in range(space.d)))
-    halo = b.join(hinted(leaves, h), (F.col("g") == F.col("__g")) & meet).drop("g", "__g", "lo", "hi", "__lo", "__hi").distinct().withColumnRenamed("region_id", "__halo")
-    return a.join(halo, F.col("__region") == F.col("__halo")).where(condition)
+    # a row and a region may share many boxes of the level; in the first they meet, so repeated rows stay what they are
+    once = F.col("g") == first_box(space, depth, "lo", "__lo")
+    halo = b.join(hinted(leaves, h), (F.col("g") == F.col("__g")) & meet & once).drop("g", "__g", "lo", "hi", "__lo", "__hi").withColumnRenamed("region_id", "__halo")
+    reach = reach or [(c, names[c], float(t)) for c, t in zip(space.cells, tolerance_cells)]
+    a, halo, keys = _local_cells(a, halo, reach)
+    return a.join(halo.withColumnsRenamed({k: f"{k}r" for k in keys}), reduce(lambda x, y: x & y, (F.col(k) == F.col(f"{k}r") for k in keys), F.col("__region") == F.col("__halo"))).drop(*keys, *[f"{k}r" for k in keys])
+
+
+def xmatch_regions(left: DataFrame, right: DataFrame, h: Histogram, tolerance_cells: tuple[int, ...], condition, reach: list[tuple[str, str, float]] | None = None) -> DataFrame:
+    """Pairs of stored rows (with cells): the left in its region, the right copied to each region its tolerance meets, both by cells within it.
+
+    left and right have no column names in common but the space's cells; condition is the exact test. reach: for each
+    dimension the left value, the right value and how far apart they may be; without it, in cells of the space.
+    """
+    return region_candidates(left, right, h, tolerance_cells, reach).where(condition)
 
 
 def xmatch_naive(left: Catalog, right: Catalog, radius: float, metric: str = "planar") -> DataFrame:
@@ -136,4 +168,4 @@ def best_window(pairs: DataFrame) -> DataFrame:
     return pairs.withColumn("n", F.row_number().over(line)).where("n = 1").drop("n")
 
 
-__all__ = ["Catalog", "best_window", "candidates", "placed", "xmatch", "xmatch_many", "xmatch_naive", "xmatch_regions"]
+__all__ = ["Catalog", "best_window", "candidates", "placed", "region_candidates", "xmatch", "xmatch_many", "xmatch_naive", "xmatch_regions"]
