@@ -34,6 +34,25 @@ def test_runs(spark, sf, name):
     assert q.QUERIES[name](spark, sf).count() > 0
 
 
+def test_entry_when_the_other_folders_do_not_import(monkeypatch):
+    """A package that they need may be missing, not only they themselves."""
+    import builtins
+    import sys
+
+    real = builtins.__import__
+
+    def broken(name, globals=None, locals=None, fromlist=(), level=0):
+        if name in ("zonering.llm", "corpus_pipeline"):
+            raise ImportError("cannot import name 'xxh64' from 'xxhash'")
+        return real(name, globals, locals, fromlist, level)
+
+    monkeypatch.setattr(builtins, "__import__", broken)
+    monkeypatch.delitem(sys.modules, "__spark_entry__", raising=False)
+    entry = importlib.import_module("__spark_entry__")
+    assert set(entry.queries()) == set(q.QUERIES) and set(entry.oracle_sql()) == set(q.SQL)
+    monkeypatch.delitem(sys.modules, "__spark_entry__", raising=False)
+
+
 def test_entry_without_the_other_folders(spark):
     entry = importlib.import_module("__spark_entry__")
     assert set(q.QUERIES) <= set(entry.queries()) and set(q.SQL) <= set(entry.oracle_sql())
@@ -46,6 +65,21 @@ def test_plans_stay_native(spark, sf):
         assert "Python" not in plan and "Cartesian" not in plan and "NestedLoop" not in plan, name
 
 
+def test_batches_read_the_store(spark, sf):
+    """Only partitions of regions that the batch meets; no lookup, no shuffle of rows to queries."""
+    plan = q.QUERIES["region_box_batch_32"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [region_id" in plan and "SortMergeJoin" not in plan and plan.count("BroadcastHashJoin") == 1
+
+
+def test_large_batches_are_cut_in_pieces(spark, sf):
+    from zonering.operators.regionquery import region_query_batch
+    from zonering.queries.context import boxes, store, tree
+
+    args = (store(spark, sf, "events"), tree(spark, sf, "events"), boxes(spark, sf, 32, 5))
+    few, many = ({(r.query_id, r.event_id) for r in region_query_batch(*args, max_hits=n).collect()} for n in (100_000, 0))
+    assert few == many and few
+
+
 def test_median_and_curve_invariants(spark, sf):
     one = {r.curve: r.mean_runs for r in q.QUERIES["compare_curves"](spark, sf).collect()}
     assert one["z"] < one["random-1"] and one["hilbert"] <= one["random-1"]

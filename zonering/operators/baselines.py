@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions.space import md5_key
 from ..plans.histogram import Histogram
 from ..plans.ring import Ring, assign
+from ..sources.shared import shared_path, shared_table
 from .regionquery import Area, descend
 
 
@@ -35,3 +36,10 @@ def central(df: DataFrame, area: Area, space, where: str | None = None) -> DataF
 def central_sorted(df: DataFrame, path: str, partitions: int = 16) -> None:
     """The server's table sorted by curve position, so that file statistics skip what an area does not meet."""
     df.repartitionByRange(partitions, "z").sortWithinPartitions("z").write.mode("overwrite").parquet(path)
+
+
+def central_tables(df: DataFrame, spark, partitions: int = 16) -> tuple[DataFrame, DataFrame]:
+    """The server's table as it comes, and sorted along the curve."""
+    path = shared_path(spark, "central-sorted")
+    central_sorted(df, path, partitions)
+    return shared_table(df.drop("z"), "central"), spark.read.parquet(path)

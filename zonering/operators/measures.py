@@ -7,6 +7,7 @@ and evaluations at logical peers; modelled figures say so and carry their parame
 from __future__ import annotations
 
 import time
+from concurrent.futures import ThreadPoolExecutor
 from statistics import median
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -14,6 +15,7 @@ from pyspark.sql import functions as F
 
 from ..plans.histogram import Histogram
 from ..plans.ring import Ring, assign, moves
+from ..sources.shared import shared_table
 from .feeding import hinted
 from .regionquery import hops, query_plan, relevant_batch
 
@@ -64,10 +66,21 @@ def peer_balance(counts: DataFrame, owners: list[tuple], ring: Ring) -> DataFram
     return ring.df(spark).select("peer").join(held, "peer", "left").select("peer", F.coalesce("n_regions", F.lit(0)).alias("n_regions"), F.coalesce("n_rows", F.lit(0)).alias("n_rows"))
 
 
-def histogram_size(h: Histogram, result_bytes: int, spark: SparkSession) -> DataFrame:
-    """(leaves, bytes, ratio): the serialised histogram against the bytes that queries return."""
-    size = len(h.to_json().encode())
-    return spark.createDataFrame([(len(h.leaves), size, size / result_bytes if result_bytes else None)], "leaves long, bytes long, ratio double")
+def histogram_size(h: Histogram, answer_bytes: int, spark: SparkSession) -> DataFrame:
+    """(leaves, bytes, answer_bytes, ratio): the histogram as it is sent against the bytes that queries return."""
+    size = h.wire_bytes()
+    return spark.createDataFrame([(len(h.leaves), size, answer_bytes, round(size / answer_bytes, 9) if answer_bytes else None)], "leaves long, bytes long, answer_bytes long, ratio double")
+
+
+def join_copies(h: Histogram, ring: Ring, answer_bytes: int, spark: SparkSession) -> DataFrame:
+    """(peer, source, bytes, share_of_answers): peers join in the order of their names' numbers, and each gets the histogram from the nearest one that is there."""
+    there, out, size = [], [], h.wire_bytes()
+    for name, key in sorted(ring.peers, key=lambda p: (len(p[0]), p[0])):
+        if there:
+            source = min(there, key=lambda p: (min(abs(p[1] - key), ring.m - abs(p[1] - key)), p[1]))[0]
+            out.append((name, source, size, round(size / answer_bytes, 9) if answer_bytes else None))
+        there.append((name, key))
+    return spark.createDataFrame(out, "peer string, source string, bytes long, share_of_answers double")
 
 
 def query_profile(rows: DataFrame, h: Histogram, owners: list[tuple], queries: DataFrame) -> DataFrame:
@@ -111,17 +124,18 @@ def routing(spark: SparkSession, peers: list[int]) -> DataFrame:
     return spark.createDataFrame([(m, n, round(hops(n, m), 6)) for m in ("prefix", "ring") for n in peers], "model string, n_peers int, hops double")
 
 
-def measured_throughput(spark: SparkSession, schemes: dict, queries: int, repeats: int = 3) -> DataFrame:
-    """(scheme, queries, seconds, qps): median wall-clock of repeats after one warm-up; each scheme is a function that runs all queries."""
+def measured_throughput(spark: SparkSession, schemes: dict, repeats: int = 3, clients: int = 8) -> DataFrame:
+    """(scheme, queries, seconds, qps): median wall-clock of repeats after one warm-up; each scheme is a list of queries, of which ``clients`` are in flight at a time."""
     rows = []
-    for scheme, run in schemes.items():
+    for scheme, jobs in schemes.items():
         took = []
         for _ in range(repeats + 1):
-            began = time.perf_counter()
-            run()
-            took.append(time.perf_counter() - began)
+            with ThreadPoolExecutor(clients) as pool:
+                began = time.perf_counter()
+                list(pool.map(lambda job: job(), jobs))
+                took.append(time.perf_counter() - began)
         s = median(took[1:])
-        rows.append((scheme, queries, s, queries / s))
+        rows.append((scheme, len(jobs), s, len(jobs) / s))
     return spark.createDataFrame(rows, "scheme string, queries long, seconds double, qps double")
 
 
@@ -141,6 +155,26 @@ def modelled_throughput(work: DataFrame, central_work: DataFrame, scheme: str, p
     return one.select(F.lit(scheme).alias("scheme"), F.lit(peers).alias("n_peers"), "work_total", "work_max", F.round(speedup, 6).alias("speedup"), F.round(speedup / peers, 6).alias("efficiency"))
 
 
+def fleet_throughput(rows: DataFrame, h: Histogram, queries: DataFrame, fleets: dict[int, list[tuple]], latencies: dict[str, int], alpha: int, table: DataFrame) -> DataFrame:
+    """(setting, n_peers, work_max, speedup_plain, speedup_indexed, per_peer) for fleets (number of peers to owners) and networks.
+
+    Against one server that scans its table for each query, and one that reads no more than the regions a query meets;
+    both get one message a query. per_peer is speedup_plain by peers. Modelled.
+    """
+    spark = queries.sparkSession
+    own = hinted(spark.createDataFrame([(n, o[0], o[2]) for n, owners in fleets.items() for o in owners], "n_peers int, region_id long, peer string"), h)
+    counts = rows.groupBy("region_id").agg(F.count("*").alias("n"))
+    met = shared_table(relevant_batch(queries, h).join(counts, "region_id", "left").withColumn("n", F.coalesce("n", F.lit(0))), "met")
+    one = met.join(own, "region_id").groupBy("n_peers", "peer", "query_id").agg(F.count("*").alias("m"), F.sum("n").alias("r"))
+    load = one.groupBy("n_peers", "peer").agg(F.count("*").alias("e"), F.sum("m").alias("m"), F.sum("r").alias("r"))
+    networks = F.explode(F.array(*[F.struct(F.lit(k).alias("setting"), F.lit(x).alias("x")) for k, x in latencies.items()]))
+    work = load.withColumn("l", networks).select("n_peers", "peer", "l.*", (F.col("r") + alpha * F.col("e") + F.col("l.x") * F.col("m")).alias("w"))
+    out = work.groupBy("setting", "n_peers", "x").agg(F.max("w").alias("work_max"))
+    k, total, indexed = queries.agg(F.count("*")).scalar(), table.agg(F.count("*")).scalar(), met.agg(F.sum("n")).scalar()
+    out = out.withColumn("plain", k * (total + alpha + F.col("x"))).withColumn("indexed", indexed + k * (alpha + F.col("x")))
+    return out.select("setting", "n_peers", "work_max", F.round(F.col("plain") / F.col("work_max"), 6).alias("speedup_plain"), F.round(F.col("indexed") / F.col("work_max"), 6).alias("speedup_indexed"), F.round(F.col("plain") / F.col("work_max") / F.col("n_peers"), 6).alias("per_peer"))
+
+
 def load_skew(work: DataFrame) -> DataFrame:
     """(peer, evaluations, rows, share): share of all work."""
     return work.select("peer", "evaluations", "rows", F.round(F.col("work") / F.sum("work").over(Window.partitionBy()), 6).alias("share"))
@@ -154,14 +188,14 @@ def xmatch_cost(left: DataFrame, copies: DataFrame, joined: DataFrame, pairs: Da
     return one.select(*[F.coalesce(F.try_element_at("m", F.lit(k)), F.lit(0)).alias(k) for k in ("left_rows", "right_copies", "candidates", "pairs")])
 
 
-def build_cost(spark: SparkSession, steps: dict) -> tuple[DataFrame, dict]:
-    """(step, seconds) of functions run one after the other, and what they returned."""
-    rows, out = [], {}
+def build_cost(spark: SparkSession, steps: dict, train: DataFrame) -> tuple[DataFrame, dict]:
+    """(step, seconds, rows, leaves, inner_nodes) of functions that train histograms one after the other, and what they returned."""
+    rows, out, n = [], {}, train.count()
     for name, run in steps.items():
         began = time.perf_counter()
-        out[name] = run()
-        rows.append((name, time.perf_counter() - began))
-    return spark.createDataFrame(rows, "step string, seconds double"), out
+        h = out[name] = run()
+        rows.append((name, time.perf_counter() - began, n, len(h.leaves), sum(1 for x in h.walk() if x.children)))
+    return spark.createDataFrame(rows, "step string, seconds double, rows long, leaves long, inner_nodes long"), out
 
 
 def shape(h: Histogram, spark: SparkSession) -> DataFrame:

@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from ..functions.space import Space, great_circle
 from ..plans.histogram import Histogram
-from .feeding import grid_depth, hinted, on_grid
+from .feeding import first_box, grid_depth, hinted, on_grid
 
 
 @dataclass(frozen=True)
@@ -214,19 +214,59 @@ def nearest(store: DataFrame, h: Histogram, centre: tuple[float, ...], k: int, k
 
 
 def relevant_batch(queries: DataFrame, h: Histogram) -> DataFrame:
-    """(query_id, region_id) for many boxes (query_id, lo, hi in cells): both sides on one coarse level, then the exact overlap."""
+    """(query_id, region_id) for many boxes (query_id, lo, hi in cells): both sides on one coarse level, then the exact overlap.
+
+    A box and a leaf may share many boxes of the level; they meet in the first, so no pair comes twice.
+    """
     spark, depth = queries.sparkSession, grid_depth(h, 4 * len(h.leaves))
     q = on_grid(queries.select("query_id", F.col("lo").alias("qlo"), F.col("hi").alias("qhi")), h.space, depth, "qlo", "qhi")
     leaves = on_grid(h.leaves_df(spark).select("region_id", "lo", "hi"), h.space, depth).withColumnRenamed("g", "__g")
     meet = reduce(lambda a, b: a & b, ((F.get("lo", i) < F.get("qhi", i)) & (F.get("qlo", i) < F.get("hi", i)) for i in range(h.space.d)))
-    return q.join(hinted(leaves, h), (F.col("g") == F.col("__g")) & meet).select("query_id", "region_id").distinct()
+    once = F.col("g") == first_box(h.space, depth, "lo", "qlo")
+    return q.join(hinted(leaves, h), (F.col("g") == F.col("__g")) & meet & once).select("query_id", "region_id")
+
 
+#: Pairs of query and region that may be collected and sent along.
+MAX_HITS = 100_000
 
-def region_query_batch(rows: DataFrame, h: Histogram, queries: DataFrame) -> DataFrame:
-    """rows (with cells and region_id) of each query's box, with query_id: regions first, then the exact test; one job for all queries."""
-    hits = relevant_batch(queries, h).join(queries, "query_id")
+
+def region_query_batch(store: DataFrame, h: Histogram, queries: DataFrame, max_hits: int = MAX_HITS) -> DataFrame:
+    """Rows of a store (with cells and region_id) in each query's box, with query_id: regions first, then the exact test; one job for all queries.
+
+    Of a stored table, only the partitions of regions that some query meets are read. Up to max_hits pairs of query and
+    region are sent along; with more, queries meet rows in pieces of regions as fine as a query, so that neither a
+    region nor a crowd of queries in one place is a single task.
+    """
+    spark = queries.sparkSession
+    hits = relevant_batch(queries, h).join(queries.select("query_id", "lo", "hi"), "query_id")
     inside = reduce(lambda a, b: a & b, ((F.col(c) >= F.get("lo", i)) & (F.col(c) < F.get("hi", i)) for i, c in enumerate(h.space.cells)))
-    return rows.join(hits, "region_id").where(inside).drop("lo", "hi")
+    few = hits.limit(max_hits + 1).collect()
+    if len(few) <= max_hits:
+        regions = sorted({r.region_id for r in few})
+        known = F.broadcast(spark.createDataFrame(few, hits.schema))
+        return store.where(F.col("region_id").isin(regions)).join(known, "region_id").where(inside).drop("lo", "hi")
+    depth = min(h.space.bits, grid_depth(h, 4 * len(h.leaves)) + 2)
+    pieces = on_grid(queries.select("query_id", "lo", "hi"), h.space, depth).withColumnRenamed("g", "__g")
+    at = F.shiftright("z", h.space.d * (h.space.bits - depth))
+    return store.join(pieces, at == F.col("__g")).where(inside).drop("lo", "hi", "__g")
+
+
+def descent_profile(queries: DataFrame, h: Histogram) -> DataFrame:
+    """(query_id, nodes, regions) of a batch: nodes that a descent looks at, were the tree itself spread over peers, and regions met.
+
+    The root, and all children of each inner node that the box meets; inner nodes of one level are boxes of that level.
+    """
+    if not h.aligned:
+        raise ValueError("only trees whose inner nodes are boxes of a level")
+    spark, space = queries.sparkSession, h.space
+    inner = hinted(h.inner_df(spark).select(F.col("depth").alias("__d"), F.col("prefix").alias("__p")), h)
+    depths = sorted({n.depth for n in h.walk() if n.children})
+    box = queries.select("query_id", "lo", "hi")
+    met = [on_grid(box, space, d).join(inner.where(F.col("__d") == d), F.col("g") == F.col("__p")).select("query_id") for d in depths]
+    looked = reduce(DataFrame.union, met, box.select("query_id").limit(0)).groupBy("query_id").agg(F.count("*").alias("inner"))
+    regions = relevant_batch(queries, h).groupBy("query_id").agg(F.count("*").alias("regions"))
+    out = box.select("query_id").join(looked, "query_id", "left").join(regions, "query_id", "left")
+    return out.select("query_id", (1 + F.coalesce("inner", F.lit(0)) * (1 << space.d)).alias("nodes"), F.coalesce("regions", F.lit(0)).alias("regions"))
 
 
 def query_plan(queries: DataFrame, h: Histogram, owners: list[tuple]) -> DataFrame:

@@ -7,8 +7,8 @@ a frame of leaves, in broadcasts.
 
 from __future__ import annotations
 
+import hashlib
 import json
-import random
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -49,7 +49,7 @@ class Histogram:
         elif self.curve == "rowmajor":
             self.leaves.sort(key=lambda n: n.lo[::-1])
         elif self.curve.startswith("random"):
-            random.Random(self.curve).shuffle(self.leaves)
+            self.leaves.sort(key=lambda n: hashlib.md5(f"{self.curve}|{n.depth}|{n.prefix}".encode()).hexdigest())
         for i, n in enumerate(self.leaves):
             n.region_id = i
 
@@ -88,6 +88,10 @@ class Histogram:
             n = next(c for c in n.children if all(a <= x < b for a, x, b in zip(c.lo, cell, c.hi)))
         return n.region_id
 
+    def wire_bytes(self) -> int:
+        """Bytes of the histogram as peers send it: a line with depth and prefix for each leaf, from which the boxes follow."""
+        return sum(len(f"{n.depth}:{n.prefix}") + 1 for n in self.leaves)
+
     def to_json(self) -> str:
         pack = lambda n: [n.depth, n.prefix, n.lo, n.hi, n.count, [pack(c) for c in n.children]]
         return json.dumps({"kind": self.kind, "curve": self.curve, "threshold": self.threshold, "root": pack(self.root)})
@@ -126,10 +130,35 @@ def cell_counts(df: DataFrame, space: Space, weight: str | None = None) -> DataF
     return rows.groupBy("z", *space.cells).agg((F.sum(weight) if weight else F.count("*")).cast("long").alias("n"))
 
 
-def pyramid(cells: DataFrame, space: Space) -> DataFrame:
-    """(depth, prefix, n) for each box of each level that holds rows; depth 0 is the whole space."""
+def pyramid(cells: DataFrame, space: Space, by: tuple[str, ...] = ()) -> DataFrame:
+    """(depth, prefix, n) for each box of each level that holds rows; depth 0 is the whole space. by: further columns, a pyramid for each of their values."""
     levels = F.explode(F.sequence(F.lit(0), F.lit(space.bits))).alias("depth")
-    return cells.select("z", "n", levels).groupBy("depth", F.expr(f"shiftright(z, {space.d} * ({space.bits} - depth))").alias("prefix")).agg(F.sum("n").alias("n"))
+    return cells.select(*by, "z", "n", levels).groupBy(*by, "depth", F.expr(f"shiftright(z, {space.d} * ({space.bits} - depth))").alias("prefix")).agg(F.sum("n").alias("n"))
+
+
+def leaves_by(df: DataFrame, space: Space, group: str, target: int, min_split: int = 2) -> DataFrame:
+    """(group, depth, prefix, n): the leaves of a midpoint tree of its own for each group (a day, an archive), all in one job."""
+    k = (target - 1) // ((1 << space.d) - 1)
+    for dim in space.dims:
+        v = dim.value()
+        df = df.where(v.isNotNull() if dim.days else v.isNotNull() & ~F.isnan(v))
+    cells = with_curve(with_cells(df, space), space).groupBy(group, "z").agg(F.count("*").alias("n"))
+    levels = shared_table(pyramid(cells, space, (group,)), "levels")
+    order = Window.partitionBy(group).orderBy(F.desc("n"), "depth", F.expr(f"shiftleft(prefix, {space.d} * ({space.bits} - depth))"))
+    heavy = levels.where((F.col("depth") < space.bits) & (F.col("n") >= min_split))
+    inner = heavy.withColumn("rk", F.row_number().over(order)).where(F.col("rk") <= k).select(group, "depth", "prefix")
+    children = inner.select(group, (F.col("depth") + 1).alias("depth"), F.explode(F.sequence(*(F.shiftleft("prefix", space.d) + F.lit(j).cast("long") for j in (0, (1 << space.d) - 1)))).alias("prefix"))
+    whole = levels.where("depth = 0").select(group, "depth", "prefix")
+    key = [group, "depth", "prefix"]
+    return children.union(whole).join(inner, key, "left_anti").join(levels, key, "left").select(*key, F.coalesce("n", F.lit(0)).alias("n"))
+
+
+def group_drift(leaves: DataFrame, group: str) -> DataFrame:
+    """(group, kept, gone, fresh) for each group but the first, against the one before it (groups are consecutive integers)."""
+    old = leaves.select((F.col(group) + 1).alias(group), "depth", "prefix", F.lit(1).alias("a"))
+    both = old.join(leaves.select(group, "depth", "prefix", F.lit(1).alias("b")), [group, "depth", "prefix"], "full")
+    out = both.groupBy(group).agg(F.count_if(F.expr("a = 1 and b = 1")).alias("kept"), F.count_if(F.expr("b is null")).alias("gone"), F.count_if(F.expr("a is null")).alias("fresh"))
+    return out.where("kept + gone > 0 AND kept + fresh > 0")
 
 
 def _box(space: Space, depth: int, prefix: int) -> tuple[tuple[int, ...], tuple[int, ...]]:
@@ -153,6 +182,16 @@ def _grow(space: Space, inner: set[tuple[int, int]], counts: dict[tuple[int, int
     return node(0, 0)
 
 
+#: Inner nodes that a histogram, which lives on the driver and in broadcasts, may have.
+MAX_INNER = 500_000
+
+
+def _bounded(rows: list, what: str) -> list:
+    if len(rows) > MAX_INNER:
+        raise ValueError(f"{what} makes over {MAX_INNER} inner nodes; a larger one, or a leaf target, keeps the histogram small")
+    return rows
+
+
 def _leaf_counts(levels: DataFrame, space: Space, inner: set[tuple[int, int]]) -> dict[tuple[int, int], int]:
     """Counts of the inner nodes' children and of the root."""
     spark = levels.sparkSession
@@ -173,12 +212,12 @@ def build_midpoint(train: DataFrame, space: Space, target: int | None = None, th
     levels = pyramid(cells, space)
     heavy = levels.where((F.col("depth") < space.bits) & (F.col("n") >= min_split))
     if threshold is not None:
-        heavy = heavy.where(F.col("n") > threshold)
+        heavy = heavy.where(F.col("n") > threshold).limit(MAX_INNER + 1)
     else:
         k = (target - 1) // ((1 << space.d) - 1)
         first = F.expr(f"shiftleft(prefix, {space.d} * ({space.bits} - depth))")
         heavy = heavy.orderBy(F.desc("n"), "depth", first).limit(k)
-    inner = {(r.depth, r.prefix) for r in heavy.select("depth", "prefix").collect()}
+    inner = {(r.depth, r.prefix) for r in _bounded(heavy.select("depth", "prefix").collect(), f"threshold {threshold}" if target is None else f"target {target}")}
     counts = _leaf_counts(levels, space, inner)
     cells.unpersist()
     return Histogram(space, "midpoint", _grow(space, inner, counts), curve, threshold)
@@ -197,6 +236,7 @@ def build_topdown(train: DataFrame, space: Space, threshold: int) -> Histogram:
         counts |= {(depth, r.prefix): r.n for r in found}
         split = [(depth, r.prefix) for r in found if r.n > threshold and depth < space.bits]
         inner.update(split)
+        _bounded(inner, f"threshold {threshold}")
         front = [(depth + 1, p << space.d | j) for _, p in split for j in range(1 << space.d)]
         if not front:
             break
@@ -257,7 +297,7 @@ def build_median(train: DataFrame, space: Space, target: int | None = None, thre
     for _ in range(max_rounds):
         able = [i for i, n in nodes.items() if n.count >= min_split and all(b - a >= 2 for a, b in zip(n.lo, n.hi))]
         if threshold is not None:
-            chosen = {i for i in able if nodes[i].count > threshold}
+            chosen = set(_bounded([i for i in able if nodes[i].count > threshold], f"threshold {threshold}"))
         else:
             chosen = set(sorted(able, key=lambda i: (-nodes[i].count, nodes[i].depth, nodes[i].lo[::-1]))[:k])
         fresh = sorted(chosen - split)
@@ -304,4 +344,4 @@ def drift(old: Histogram, new: Histogram, spark: SparkSession) -> DataFrame:
     return both.agg(F.count_if(F.expr("a = 1 and b = 1")).alias("kept"), F.count_if(F.expr("b is null")).alias("gone"), F.count_if(F.expr("a is null")).alias("fresh"))
 
 
-__all__ = ["Histogram", "Node", "build_median", "build_midpoint", "build_range", "build_topdown", "build_uniform", "interleave"]
+__all__ = ["Histogram", "Node", "group_drift", "leaves_by", "build_median", "build_midpoint", "build_range", "build_topdown", "build_uniform", "interleave"]

@@ -62,10 +62,15 @@ def owners(spark: SparkSession, sf_dir: str, plane: str, peers: int = 16, target
     return assign(tree(spark, sf_dir, plane, target, **kw), make_ring(peers))
 
 
-def boxes(spark: SparkSession, sf_dir: str, half: int, n: int = 200) -> DataFrame:
-    """(query_id, lo, hi) in cells around every (rows/n)-th event."""
-    p = rows(spark, sf_dir, "events")
-    step = p.agg(F.greatest(F.lit(1), F.call_function("div", F.count("*"), F.lit(n))).alias("step"))
+def boxes(spark: SparkSession, sf_dir: str, half: int, every: int = 50) -> DataFrame:
+    """(query_id, lo, hi) in cells around every event whose id ``every`` divides."""
+    side = PLANES["events"][0].side
     low = F.array(*[F.greatest(F.col(c) - half, F.lit(0)) for c in ("c0", "c1")])
-    high = F.array(*[F.least(F.col(c) + half, F.lit(1024)) for c in ("c0", "c1")])
-    return p.where(F.col("event_id") % step.scalar() == 0).select(F.col("event_id").alias("query_id"), low.alias("lo"), high.alias("hi"))
+    high = F.array(*[F.least(F.col(c) + half, F.lit(side)) for c in ("c0", "c1")])
+    return rows(spark, sf_dir, "events").where(F.col("event_id") % every == 0).select(F.col("event_id").alias("query_id"), low.alias("lo"), high.alias("hi"))
+
+
+def line_boxes(spark: SparkSession) -> DataFrame:
+    """200 boxes of 64 x 64 cells all over the plane of lines."""
+    i = F.col("id")
+    return spark.range(200).select(i.alias("query_id"), F.array(i * 37 % 960, i * 91 % 768).alias("lo"), F.array(i * 37 % 960 + 64, i * 91 % 768 + 64).alias("hi"))

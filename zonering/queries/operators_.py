@@ -364,7 +364,8 @@ def op_partition_prune(spark, sf):
     return store(spark, sf, "events").join(F.broadcast(_regions(spark, sf, BOX)), "region_id").agg(F.count("*").alias("n"), F.countDistinct("region_id").alias("n_regions"))
 
 
-@query("SELECT CAST(z AS BIGINT) AS z FROM (VALUES (0), (3), (12), (15)) t(z)")
+@query(f"WITH {S.points('events')},{S.tree('events', 160)} SELECT region_id, z_lo, z_hi - 1 AS z_last FROM leaf")
 def op_fn_interleave(spark, sf):
-    """The curve on the driver, for areas and trees."""
-    return spark.createDataFrame([(interleave(c, 2),) for c in ((0, 0), (1, 1), (2, 2), (3, 3))], "z long")
+    """The curve on the driver: positions of each leaf's first and last cell."""
+    leaves = tree(spark, sf, "events").leaves
+    return spark.createDataFrame([(n.region_id, interleave(n.lo, EVENTS.bits), interleave(tuple(x - 1 for x in n.hi), EVENTS.bits)) for n in leaves], "region_id long, z_lo long, z_last long")

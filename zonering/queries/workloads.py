@@ -7,16 +7,16 @@ from pyspark.sql import functions as F
 
 from ..functions.space import Dim, Space
 from ..operators import adapt, baselines, measures, sqlapi, state
-from ..operators.feeding import feed_archives, feed_cost, lookup, placed
-from ..operators.regionquery import Area, coordinator, dispatch, near, nearest, query_plan, region_aggregate, region_query, region_query_batch, relevant, relevant_batch, route_trace
-from ..operators.xmatch import Catalog, candidates, xmatch, xmatch_many, xmatch_regions
-from ..plans.histogram import Histogram, build_median, build_midpoint, build_topdown, degeneracy, drift, training_set
+from ..operators.feeding import feed_archives, feed_cost, hinted, lookup, placed
+from ..operators.regionquery import Area, coordinator, descent_profile, dispatch, near, nearest, query_plan, region_aggregate, region_query, region_query_batch, relevant, relevant_batch, route_trace
+from ..operators.xmatch import Catalog, candidates, region_candidates, xmatch, xmatch_many, xmatch_regions
+from ..plans.histogram import Histogram, build_median, build_midpoint, build_range, build_topdown, build_uniform, degeneracy, group_drift, leaves_by, training_set
 from ..plans.ring import assign, assign_asof, join_peer, leave_peer, make_ring, moves, owners_df, region_keys
 from ..sources.planes import EVENTS, PLANES, quarantine, sky, table
 from ..streaming.feed import assign_stream
 from . import query
 from . import sqltext as S
-from .context import at, boxes, owners, rows, store, tree
+from .context import at, boxes, line_boxes, owners, rows, store, tree
 
 DAY = 86_400_000_000
 
@@ -61,25 +61,38 @@ def tree_median_one_level(spark, sf):
     return lookup(rows(spark, sf, "events"), h).groupBy("region_id").agg(F.count("*").alias("n"))
 
 
-@query()
+_EV = S.points("events")
+
+
+@query(f"WITH {_EV},{S.median('events', 160)} SELECT region_id, depth, lo0, hi0, lo1, hi1, n FROM leaf")
 def tree_median(spark, sf):
     h = tree(spark, sf, "events", 160, kind="median")
     return h.leaves_df(spark).select("region_id", "depth", F.get("lo", 0).alias("lo0"), F.get("hi", 0).alias("hi0"), F.get("lo", 1).alias("lo1"), F.get("hi", 1).alias("hi1"), F.col("train_count").alias("n"))
 
 
-@query()
+@query(f"WITH {_EV},{S.median('events', threshold=250)} SELECT region_id, depth, lo0, hi0, lo1, hi1, n FROM leaf")
 def tree_median_threshold(spark, sf):
-    h = build_median(table(spark, sf, "events"), EVENTS, threshold=250)
-    return h.leaves_df(spark).select("region_id", "depth", "lo", "hi", F.col("train_count").alias("n"))
+    h = tree(spark, sf, "events", None, 250, kind="median")
+    return h.leaves_df(spark).select("region_id", "depth", F.get("lo", 0).alias("lo0"), F.get("hi", 0).alias("hi0"), F.get("lo", 1).alias("lo1"), F.get("hi", 1).alias("hi1"), F.col("train_count").alias("n"))
 
 
-@query()
+_ORDERS = {"z": "region_id", "hilbert": "h", "rowmajor": "lo1, lo0", "random-1": "md5('random-1|' || depth || '|' || prefix)"}
+
+
+def _curve(curve: str, p: str) -> str:
+    """CTEs of the midpoint tree's leaves numbered along a curve: {p}leaf."""
+    source = f"(SELECT old_id, depth, prefix, lo0, hi0, lo1, hi1, n, h FROM ({S.hilbert('leaf')}))" if curve == "hilbert" else "leaf"
+    return f"{p}leaf AS MATERIALIZED (SELECT row_number() OVER (ORDER BY {_ORDERS[curve]}) - 1 AS region_id, depth, prefix, lo0, hi0, lo1, hi1, n FROM {source})"
+
+
+@query(f"WITH {_EV},{S.tree('events', 160)},{_curve('hilbert', 'b')} SELECT region_id, depth, prefix, n FROM bleaf")
 def tree_hilbert(spark, sf):
     """Leaves in Hilbert order instead of Z order."""
     return tree(spark, sf, "events", curve="hilbert").leaves_df(spark).select("region_id", "depth", "prefix", F.col("train_count").alias("n"))
 
 
-@query()
+@query(f"""WITH {_EV},{S.tree('events', 160)},{S.regions()},{S.boxes(32)}, q AS (SELECT region_id, count(*) AS q FROM qb JOIN leaf ON {S.OVERLAP} GROUP BY region_id),
+wp AS (SELECT reg.*, 1 + coalesce(q, 0) AS wt FROM reg LEFT JOIN q USING (region_id)),{S.tree('events', 160, pts='wp', p='w', count='sum(wt)')} SELECT region_id, depth, z_lo, z_hi, n FROM wleaf""")
 def tree_weighted(spark, sf):
     """Rows weighted by the queries that touch their region."""
     h = adapt.build_weighted(table(spark, sf, "events"), EVENTS, boxes(spark, sf, 32), tree(spark, sf, "events"), 160, placed)
@@ -102,13 +115,20 @@ def degeneracy_report(spark, sf):
     return degeneracy(tree(spark, sf, "ties", None, 100), spark)
 
 
-@query()
+BY_VALUE = Space((Dim("user", "user_id", 0, 1 << 20), Dim("value", "value", 0, 1024)))
+_DRIFT = f"""WITH pts AS (SELECT day, {S.curve(2, 10)} AS z FROM (SELECT date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) AS day, {S.cell(BY_VALUE.dims[0], 10)} AS c0, {S.cell(BY_VALUE.dims[1], 10)} AS c1 FROM events)),
+lv AS (SELECT day, CAST(l AS INTEGER) AS depth, z >> CAST(2 * (10 - l) AS BIGINT) AS prefix, count(*) AS n FROM pts, range(0, 11) g(l) WHERE z IS NOT NULL GROUP BY ALL),
+inn AS (SELECT day, depth, prefix FROM (SELECT *, row_number() OVER (PARTITION BY day ORDER BY n DESC, depth, prefix << CAST(2 * (10 - depth) AS BIGINT)) AS rk FROM lv WHERE depth < 10 AND n >= 2) WHERE rk <= 13),
+ch AS (SELECT day, depth + 1 AS depth, prefix * 4 + j AS prefix FROM inn, range(0, 4) g(j) UNION ALL SELECT DISTINCT day, 0, 0 FROM lv),
+leaf AS (SELECT * FROM ch WHERE NOT EXISTS (SELECT 1 FROM inn WHERE inn.day = ch.day AND inn.depth = ch.depth AND inn.prefix = ch.prefix)),
+d AS (SELECT coalesce(a.day + 1, b.day) AS day, a.day IS NOT NULL AS was, b.day IS NOT NULL AS is_ FROM leaf a FULL JOIN leaf b ON b.day = a.day + 1 AND b.depth = a.depth AND b.prefix = a.prefix)"""
+
+
+@query(f"{_DRIFT} SELECT day, count(*) FILTER (WHERE was AND is_) AS kept, count(*) FILTER (WHERE NOT is_) AS gone, count(*) FILTER (WHERE NOT was) AS fresh FROM d GROUP BY day HAVING bool_or(was) AND bool_or(is_)")
 def tree_drift(spark, sf):
-    """Regions that a tree trained on the second half of the month no longer shares with one of the first half."""
-    e = table(spark, sf, "events")
-    by_value = Space((Dim("user", "user_id", 0, 1 << 20), Dim("value", "value", 0, 1024)))
-    halves = [build_midpoint(e.where(f"ts {op} TIMESTAMP_NTZ'2024-01-16 00:00:00'"), by_value, 160) for op in ("<", ">=")]
-    return drift(*halves, spark)
+    """A tree of 40 leaves for each day: regions that it shares with that of the day before, that have gone, and new ones."""
+    e = table(spark, sf, "events").withColumn("day", F.datediff("ts", F.lit("2024-01-01").cast("date")).cast("long"))
+    return group_drift(leaves_by(e, BY_VALUE, "day", 40), "day")
 
 
 @query(f"""WITH {S.points('events')},{S.tree('events', 160)}, smp AS (SELECT * FROM pts WHERE CAST('0x' || substr(md5(event_id || '|train'), 1, 8) AS BIGINT) % 10000 < 1000),
@@ -119,7 +139,16 @@ def sample_error(spark, sf):
     return measures.sample_error(full, training_set(full, 0.1, key=["event_id"]), tree(spark, sf, "events"))
 
 
-@query()
+_SHARE = "CAST('0x' || substr(md5(event_id || '|train'), 1, 8) AS BIGINT) % 10000"
+
+
+def _sampled(share: float, p: str, leaf: str = "a") -> str:
+    """CTEs of a tree trained on a share of the rows, and of all rows in its leaves: {leaf}leaf."""
+    pts = f"{p}smp AS (SELECT * FROM pts WHERE {_SHARE} < {round(share * 10_000)})"
+    return f"{pts},{S.tree('events', 160, pts=f'{p}smp', p=p)}, {leaf}leaf AS MATERIALIZED (SELECT x.region_id, depth, prefix, lo0, hi0, lo1, hi1, coalesce(c.n, 0) AS n FROM {p}leaf x LEFT JOIN (SELECT region_id, count(*) AS n FROM pts JOIN {p}leaf ON z >= z_lo AND z < z_hi GROUP BY region_id) c USING (region_id))"
+
+
+@query(f"WITH {_EV},{_sampled(0.01, 'x', 'a')},{_sampled(0.1, 'y', 'b')},{_sampled(1.0, 'w', 'c')} " + " UNION ALL ".join(S.balance(f"{p}leaf", f"sample {f:g}") for p, f in zip("abc", (0.01, 0.1, 1.0))))
 def sample_sizes(spark, sf):
     """Spread of all rows over trees trained on 1, 10 and 100 % of them."""
     p = rows(spark, sf, "events")
@@ -131,11 +160,14 @@ def sample_sizes(spark, sf):
     return out
 
 
-@query()
+_FACTORS = (1, 5, 10, 20)
+
+
+@query(f"WITH {_EV},{S.peers(16)}," + ",".join(f"{S.tree('events', 16 * f, p=f'f{f}')},{S.owners(p=f'f{f}', name=f'o{f}')}, h{f} AS (SELECT CAST(coalesce(sum(n), 0) AS BIGINT) AS n FROM peers LEFT JOIN o{f} USING (peer) LEFT JOIN f{f}leaf USING (region_id) GROUP BY peer)" for f in _FACTORS) + " " + " UNION ALL ".join(S.balance(f"h{f}", f"factor {f}") for f in _FACTORS))
 def bucket_factors(spark, sf):
     """Peers' balance for 1, 5, 10 and 20 buckets a peer, 16 peers."""
     out = None
-    for f in (1, 5, 10, 20):
+    for f in _FACTORS:
         h = tree(spark, sf, "events", 16 * f)
         own = assign(h, make_ring(16))
         counts = measures.region_counts(lookup(rows(spark, sf, "events"), h), h)
@@ -144,16 +176,35 @@ def bucket_factors(spark, sf):
     return out
 
 
-@query()
+@query(f"WITH {_EV},{S.tree('events', 160)},{S.median('events', 160, p='m')} " + " UNION ALL ".join(f"SELECT '{k}' AS scheme, min(greatest(hi0 - lo0, hi1 - lo1) / least(hi0 - lo0, hi1 - lo1)) AS min_aspect, max(greatest(hi0 - lo0, hi1 - lo1) / least(hi0 - lo0, hi1 - lo1)) AS max_aspect, round(sum((hi0 - lo0) / 1024 * (hi1 - lo1) / 1024), 9) AS volume FROM {p}leaf" for k, p in (("midpoint", ""), ("median", "m"))))
 def region_shapes(spark, sf):
     """Aspect ratios of midpoint and median regions."""
     parts = [measures.shape(tree(spark, sf, "events", 160, kind=k), spark).agg(F.min("aspect").alias("min_aspect"), F.max("aspect").alias("max_aspect"), F.round(F.sum("volume"), 9).alias("volume")).select(F.lit(k).alias("scheme"), "*") for k in ("midpoint", "median")]
     return parts[0].union(parts[1])
 
 
-@query()
+_WIRE = "(SELECT CAST(sum(length(depth || ':' || prefix) + 1) AS BIGINT) FROM leaf)"
+_ANSWERS = "(SELECT CAST(sum(length(event_type) + length(props) + 32) AS BIGINT) FROM qb JOIN pts ON c0 >= q0 AND c0 < h0 AND c1 >= q1 AND c1 < h1)"
+
+
+def _answer_bytes(spark, sf) -> int:
+    """Bytes of the rows that a batch of boxes returns: texts, and eight for each other column."""
+    answer = region_query_batch(store(spark, sf, "events"), tree(spark, sf, "events"), boxes(spark, sf, 32))
+    return answer.agg(F.sum(F.length("event_type") + F.length("props") + 32)).first()[0] or 0
+
+
+@query(f"WITH {_EV},{S.tree('events', 160)},{S.boxes(32)} SELECT (SELECT count(*) FROM leaf) AS leaves, {_WIRE} AS bytes, {_ANSWERS} AS answer_bytes, round({_WIRE} / {_ANSWERS}, 9) AS ratio")
 def histogram_size(spark, sf):
-    return measures.histogram_size(tree(spark, sf, "events"), 10_000_000, spark)
+    """The histogram as it is sent against the bytes that a batch of region queries returns."""
+    return measures.histogram_size(tree(spark, sf, "events"), _answer_bytes(spark, sf), spark)
+
+
+@query(f"""WITH {_EV},{S.tree('events', 160)},{S.boxes(32)}, p AS (SELECT i, 'peer-' || i AS peer, CAST('0x' || substr(md5('peer-' || i), 1, 8) AS BIGINT) AS k FROM range(0, 16) g(i)),
+f AS (SELECT a.i, a.peer, b.peer AS source, row_number() OVER (PARTITION BY a.i ORDER BY least(abs(a.k - b.k), 4294967296 - abs(a.k - b.k)), b.k) AS rk FROM p a JOIN p b ON b.i < a.i)
+SELECT peer, source, {_WIRE} AS bytes, round({_WIRE} / {_ANSWERS}, 9) AS share_of_answers FROM f WHERE rk = 1""")
+def histogram_copies(spark, sf):
+    """Peers join one after the other; each gets its copy of the histogram from the nearest that is there."""
+    return measures.join_copies(tree(spark, sf, "events"), make_ring(16), _answer_bytes(spark, sf), spark)
 
 
 # ---- feeding
@@ -172,7 +223,7 @@ def lookup_case(spark, sf):
     return lookup(rows(spark, sf, "events"), tree(spark, sf, "events", 40), "case").select("event_id", "region_id")
 
 
-@query()
+@query(f"WITH {_EV},{S.median('events', 160)} SELECT event_id, region_id FROM pts JOIN leaf ON c0 >= lo0 AND c0 < hi0 AND c1 >= lo1 AND c1 < hi1")
 def lookup_boxes(spark, sf):
     """The lookup by boxes, in a median tree."""
     return lookup(rows(spark, sf, "events"), tree(spark, sf, "events", 160, kind="median")).select("event_id", "region_id")
@@ -220,6 +271,21 @@ def stream_feed(spark, sf):
     return spark.read.parquet(out).groupBy("region_id").agg(F.count("*").alias("n"))
 
 
+@query(f"{_FED} SELECT region_id, count(*) AS n FROM reg GROUP BY region_id")
+def stream_store(spark, sf):
+    """Fed continuously into a store by region: all rows, all of them once more, and one that is older than the watermark."""
+    from ..sources.shared import shared_path
+    from ..streaming.feed import feed_stream
+
+    source, out = shared_path(spark, "stream-in"), shared_path(spark, "stream-store")
+    e = table(spark, sf, "events").coalesce(1)
+    for part in (e, e, e.where("ts < TIMESTAMP_NTZ'2024-01-02 00:00:00'").limit(1).withColumn("event_id", F.lit(-1).cast("long"))):
+        part.write.mode("append").parquet(source)
+    stream = spark.readStream.schema(e.schema).option("maxFilesPerTrigger", 1).parquet(source)
+    feed_stream(stream, tree(spark, sf, "events"), out, shared_path(spark, "stream-log"), "event_id", "ts").awaitTermination()
+    return spark.read.parquet(out).groupBy(F.col("region_id").cast("long").alias("region_id")).agg(F.count("*").alias("n"))
+
+
 # ---- the ring
 
 @query(f"{_FED} SELECT region_id, region_key, peer, dist FROM own")
@@ -307,15 +373,13 @@ def region_box_orders(spark, sf):
 
 for _half in (32, 8):
     query(f"WITH {S.points('events')},{S.boxes(_half)} SELECT query_id, count(*) AS n FROM qb JOIN pts ON c0 >= q0 AND c0 < h0 AND c1 >= q1 AND c1 < h1 GROUP BY query_id", f"region_box_batch_{_half}")(
-        lambda spark, sf, half=_half: region_query_batch(at(spark, sf, "events"), tree(spark, sf, "events"), boxes(spark, sf, half)).groupBy("query_id").agg(F.count("*").alias("n"))
+        lambda spark, sf, half=_half: region_query_batch(store(spark, sf, "events"), tree(spark, sf, "events"), boxes(spark, sf, half)).groupBy("query_id").agg(F.count("*").alias("n"))
     )
 
 
 @query(f"WITH {S.points('lines')}, qb AS (SELECT i AS query_id, (i * 37) % 960 AS q0, (i * 37) % 960 + 64 AS h0, (i * 91) % 768 AS q1, (i * 91) % 768 + 64 AS h1 FROM range(0, 200) g(i)) SELECT query_id, count(*) AS n FROM qb JOIN pts ON c0 >= q0 AND c0 < h0 AND c1 >= q1 AND c1 < h1 GROUP BY query_id")
 def region_box_batch_lines(spark, sf):
-    i = F.col("id")
-    q = spark.range(200).select(i.alias("query_id"), F.array(i * 37 % 960, i * 91 % 768).alias("lo"), F.array(i * 37 % 960 + 64, i * 91 % 768 + 64).alias("hi"))
-    return region_query_batch(at(spark, sf, "lines"), tree(spark, sf, "lines"), q).groupBy("query_id").agg(F.count("*").alias("n"))
+    return region_query_batch(store(spark, sf, "lines"), tree(spark, sf, "lines"), line_boxes(spark)).groupBy("query_id").agg(F.count("*").alias("n"))
 
 
 @query(f"SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events WHERE {_BOX} AND event_type = 'purchase' AND CAST(json_extract_string(props, '$.k') AS BIGINT) < 50")
@@ -373,10 +437,19 @@ def compare_query_midpoint(spark, sf):
     return both.where("histogram = 'midpoint'").select("histogram", "region_id")
 
 
-@query()
+_MET = "lo0 < 496 AND hi0 > 330 AND lo1 < 40 AND hi1 > 10"
+
+
+@query(f"WITH {_EV},{S.tree('events', 160)},{S.median('events', 160, p='m')},{S.uniform('events', 3, p='u')} " + " UNION ALL ".join(f"SELECT '{k}' AS histogram, region_id FROM {p}leaf WHERE {_MET}" for k, p in (("midpoint", ""), ("median", "m"), ("uniform", "u"))))
 def compare_query(spark, sf):
-    """One query in two histograms."""
-    return state.compare_query(BOX, {"midpoint": tree(spark, sf, "events"), "median": tree(spark, sf, "events", 160, kind="median"), "uniform": tree(spark, sf, "events", 3, kind="uniform")}, spark)
+    """One query in three histograms."""
+    return state.compare_query(BOX, {"midpoint": tree(spark, sf, "events"), "median": tree(spark, sf, "events", 160, kind="median"), "uniform": tree(spark, sf, "events", 3, kind="uniform")}, spark).select("histogram", "region_id")
+
+
+@query("SELECT event_id, round(sqrt(pow(CAST(epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-13') AS DOUBLE), 2) + pow(value - 25, 2)), 3) AS dist FROM events ORDER BY sqrt(pow(CAST(epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-13') AS DOUBLE), 2) + pow(value - 25, 2)), event_id LIMIT 10")
+def op_knn(spark, sf):
+    """The ten events nearest to a moment and a value."""
+    return nearest(store(spark, sf, "events"), tree(spark, sf, "events"), (float(12 * DAY), 25.0), 10, "event_id").select("event_id", F.round("dist", 3).alias("dist"))
 
 
 # ---- coordination
@@ -395,7 +468,8 @@ def query_plans(spark, sf):
 def coordinators(spark, sf):
     """Policy first, for a batch."""
     own = owners_df(spark, owners(spark, sf, "events")).select("region_id", "peer")
-    return relevant_batch(boxes(spark, sf, 32), tree(spark, sf, "events")).join(F.broadcast(own), "region_id").groupBy("query_id").agg(F.min_by("peer", "region_id").alias("coordinator"))
+    h = tree(spark, sf, "events")
+    return relevant_batch(boxes(spark, sf, 32), h).join(hinted(own, h), "region_id").groupBy("query_id").agg(F.min_by("peer", "region_id").alias("coordinator"))
 
 
 @query(f"{_FED}, s AS (SELECT region_id, peer FROM leaf JOIN own USING (region_id) WHERE lo0 < 496 AND hi0 > 330 AND lo1 < 40 AND hi1 > 10) SELECT 'first' AS policy, arg_min(peer, region_id) AS coordinator FROM s UNION ALL SELECT 'most_regions', (SELECT peer FROM s GROUP BY peer ORDER BY count(*) DESC, peer LIMIT 1)")
@@ -425,11 +499,12 @@ def query_profiles(spark, sf):
     return p.select("query_id", "n_regions", "n_peers", "n_runs", "rows_scanned", "rows_hit", "precision")
 
 
-@query("SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra")
+@query(f"SELECT count(*) AS answered, CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra FROM events WHERE {_BOX}")
 def answer_recall(spark, sf):
-    """Region answers against a full scan: nothing missing, nothing extra."""
+    """Region answers against a full scan: how many rows, none missing, none extra."""
     answer = region_query(store(spark, sf, "events"), tree(spark, sf, "events"), BOX, columns=["event_id"])
-    return measures.recall(answer, baselines.central(table(spark, sf, "events"), BOX, EVENTS).select("event_id"))
+    diff = measures.recall(answer, baselines.central(table(spark, sf, "events"), BOX, EVENTS).select("event_id"))
+    return answer.agg(F.count("*").alias("answered")).join(diff, F.lit(True))
 
 
 @query("SELECT model, n_peers, round(CASE WHEN n_peers = 1 THEN 0 WHEN model = 'prefix' THEN ln(n_peers) / ln(16) ELSE log2(n_peers) / 2 END, 6) AS hops FROM (VALUES ('prefix'), ('ring')) m(model), (VALUES (1), (4), (16), (64), (100)) n(n_peers)")
@@ -462,10 +537,40 @@ def xmatch_pattern(spark, sf):
 @query(f"SELECT a.event_id AS left_id, b.event_id AS right_id FROM events a JOIN events b ON a.event_type = 'click' AND b.event_type = 'purchase' AND {_GAP}")
 def xmatch_by_region(spark, sf):
     """On stored rows, with copies of the right side in all regions within reach."""
+    a, b = _sides(spark, sf)
+    return xmatch_regions(a, b, tree(spark, sf, "events"), (1, 2), F.expr(_NEAR), _REACH).select("left_id", "right_id")
+
+
+_NEAR = "abs(u1 - u2) <= 600000000 AND abs(v1 - v2) <= 2.0"
+_REACH = [("u1", "u2", 600_000_000.0), ("v1", "v2", 2.0)]
+
+
+def _sides(spark, sf) -> tuple[DataFrame, DataFrame]:
     p = rows(spark, sf, "events").select("event_id", "event_type", "value", F.expr("timestampdiff(MICROSECOND, TIMESTAMP_NTZ'2024-01-01 00:00:00', ts)").alias("us"), "c0", "c1", "z")
     a = p.where("event_type = 'click'").withColumnsRenamed({"event_id": "left_id", "value": "v1", "us": "u1"}).drop("event_type")
-    b = p.where("event_type = 'purchase'").withColumnsRenamed({"event_id": "right_id", "value": "v2", "us": "u2"}).drop("event_type")
-    return xmatch_regions(a, b, tree(spark, sf, "events"), (1, 2), F.expr("abs(u1 - u2) <= 600000000 AND abs(v1 - v2) <= 2.0")).select("left_id", "right_id")
+    return a, p.where("event_type = 'purchase'").withColumnsRenamed({"event_id": "right_id", "value": "v2", "us": "u2"}).drop("event_type")
+
+
+@query("""SELECT a.l_orderkey AS left_key, a.l_linenumber AS left_line, b.l_orderkey AS right_key, b.l_linenumber AS right_line, count(*) AS n FROM lineitem a JOIN lineitem b
+ON a.l_returnflag = 'A' AND b.l_returnflag = 'R' AND abs(a.l_quantity - b.l_quantity) <= 0 AND abs(a.l_extendedprice - b.l_extendedprice) <= 2 GROUP BY ALL""")
+def xmatch_by_region_lines(spark, sf):
+    """Rows of lineitem have no key: repeated ones are matched as often as they are there."""
+    names = ("l_orderkey", "l_linenumber", "l_quantity", "l_extendedprice")
+    p = rows(spark, sf, "lines").select(*names, "l_returnflag", "c0", "c1", "z")
+    a = p.where("l_returnflag = 'A'").withColumnsRenamed(dict(zip(names, ("left_key", "left_line", "q1", "p1")))).drop("l_returnflag")
+    b = p.where("l_returnflag = 'R'").withColumnsRenamed(dict(zip(names, ("right_key", "right_line", "q2", "p2")))).drop("l_returnflag")
+    pairs = xmatch_regions(a, b, tree(spark, sf, "lines"), (1, 1), F.expr("q1 = q2 AND abs(p1 - p2) <= 2"), [("q1", "q2", 0.0), ("p1", "p2", 2.0)])
+    return pairs.groupBy("left_key", "left_line", "right_key", "right_line").agg(F.count("*").alias("n"))
+
+
+@query("""WITH a AS (SELECT event_id, CAST(epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-01') AS DOUBLE) AS u, value AS v, event_type FROM events)
+SELECT count(*) FILTER (WHERE near) AS pairs, count(*) >= count(*) FILTER (WHERE near) AS enough FROM (SELECT abs(x.u - y.u) <= 600000000 AND abs(x.v - y.v) <= 2.0 AS near FROM a x JOIN a y ON x.event_type = 'click' AND y.event_type = 'purchase' AND abs(x.u - y.u) <= 1800000000 AND abs(x.v - y.v) <= 6.0)""")
+def xmatch_region_candidates(spark, sf):
+    """Pairs that the cross-match by region finds, and whether its candidates stay below twice those of the one by cells."""
+    a, b = _sides(spark, sf)
+    mine = region_candidates(a, b, tree(spark, sf, "events"), (1, 2), _REACH)
+    cells = candidates(_clicks(spark, sf, "click"), _clicks(spark, sf, "purchase"), _TOL, "box")[2].agg(F.count("*").alias("c"))
+    return mine.agg(F.count_if(F.expr(_NEAR)).alias("pairs"), F.count("*").alias("m")).select("pairs", (F.col("m") <= 2 * cells.scalar()).alias("enough"))
 
 
 @query("SELECT c_custkey AS left_id, s_suppkey AS right_id, round(abs(c_acctbal - s_acctbal), 6) AS dist FROM customer JOIN supplier ON c_nationkey = s_nationkey AND abs(c_acctbal - s_acctbal) <= 25")
@@ -547,17 +652,27 @@ def compare_balance(spark, sf):
     return parts[0].union(parts[1]).union(parts[2]).select("scheme", "leaves", "empty", "max_n", "cv")
 
 
-@query()
-def compare_balance_all(spark, sf):
-    """All measures of balance, median and slab histograms too."""
-    p, out = rows(spark, sf, "events"), None
-    for scheme, kind, t in (("midpoint", "midpoint", 160), ("median", "median", 160), ("uniform", "uniform", 3), ("range", "range", 160)):
-        h = tree(spark, sf, "events", t, kind=kind)
+SCHEMES = (("midpoint", "midpoint", 160), ("median", "median", 160), ("uniform", "uniform", 3), ("range", "range", 160))
+
+
+def _schemes(plane: str) -> str:
+    """CTEs of all schemes' leaves with their rows: mleaf, dleaf, uleaf, rleaf."""
+    return f"{S.points(plane)},{S.tree(plane, 160, p='m')},{S.median(plane, 160, p='d')},{S.uniform(plane, 3, p='u')},{S.slabs(plane, 160, p='r')}"
+
+
+def _balances(spark, sf, plane: str) -> DataFrame:
+    p, out = rows(spark, sf, plane), None
+    for scheme, kind, t in SCHEMES:
+        h = tree(spark, sf, plane, t, kind=kind)
         one = measures.balance(measures.region_counts(lookup(p, h), h), scheme)
         out = one if out is None else out.union(one)
     return out
 
 
+for _plane, _name in (("events", "compare_balance_all"), ("lines", "compare_balance_lines"), ("ties", "compare_balance_ties")):
+    query(f"WITH {_schemes(_plane)} " + " UNION ALL ".join(S.balance(f"{p}leaf", k) for p, (k, *_) in zip("mdur", SCHEMES)), _name)(lambda spark, sf, plane=_plane: _balances(spark, sf, plane))
+
+
 def _loc(own: str, s: str, scheme: str) -> str:
     return f"SELECT '{scheme}' AS scheme, round(avg(r), 6) AS mean_regions, round(avg(p), 6) AS mean_peers, round(avg(CASE WHEN p = 1 THEN 1.0 ELSE 0.0 END), 6) AS single_share FROM (SELECT query_id, count(*) AS r, count(DISTINCT peer) AS p FROM {s} GROUP BY query_id)"
 
@@ -574,11 +689,15 @@ def compare_locality(spark, sf):
     return out
 
 
-@query()
+def _run_means(p: str, curve: str) -> str:
+    return f"SELECT '{curve}' AS curve, round(avg(r), 6) AS mean_runs, round(avg(k), 6) AS mean_peers FROM (SELECT query_id, CAST(sum(f) AS BIGINT) AS r, count(DISTINCT peer) AS k FROM (SELECT *, CASE WHEN region_id - lag(region_id, 1, -2) OVER (PARTITION BY query_id ORDER BY region_id) > 1 THEN 1 ELSE 0 END AS f FROM {p}s) GROUP BY query_id)"
+
+
+@query(f"WITH {_EV},{S.tree('events', 160)},{S.boxes(32)},{S.peers(16)}," + ",".join(f"{_curve(c, p)},{S.owners(p=p, name=f'{p}own')},{S.hits(f'{p}s', p=p, own=f'{p}own')}" for p, c in zip("wxyv", _ORDERS)) + " " + " UNION ALL ".join(_run_means(p, c) for p, c in zip("wxyv", _ORDERS)))
 def compare_curves(spark, sf):
     """Runs of ids and peers for Z, Hilbert, row-major and random numbering of the same leaves."""
     q, out = boxes(spark, sf, 32), None
-    for curve in ("z", "hilbert", "rowmajor", "random-1"):
+    for curve in _ORDERS:
         h = tree(spark, sf, "events", curve=curve)
         p = query_plan(q, h, assign(h, make_ring(16)))
         one = p.agg(F.round(F.avg("n_runs"), 6).alias("mean_runs"), F.round(F.avg("n_peers"), 6).alias("mean_peers")).select(F.lit(curve).alias("curve"), "*")
@@ -589,8 +708,8 @@ def compare_curves(spark, sf):
 _WORK = "wk AS (SELECT peer, sum(n) + 50 * count(DISTINCT query_id) + 5 * count(*) AS w FROM s JOIN leaf USING (region_id) GROUP BY peer), cw AS (SELECT (SELECT count(*) FROM events) * (SELECT count(*) FROM qb) + 55 * (SELECT count(*) FROM qb) AS w)"
 
 
-def _central(spark, sf, q: DataFrame) -> DataFrame:
-    n = table(spark, sf, "events").agg(F.count("*").alias("n"))
+def _central(spark, sf, q: DataFrame, source: str = "events") -> DataFrame:
+    n = table(spark, sf, source).agg(F.count("*").alias("n"))
     return q.agg(F.count("*").alias("k")).select((F.col("k") * n.scalar() + 55 * F.col("k")).alias("work"))
 
 
@@ -600,14 +719,81 @@ def compare_throughput_midpoint(spark, sf):
     return measures.modelled_throughput(measures.peer_work(at(spark, sf, "events"), h, owners(spark, sf, "events"), q, 50, 5), _central(spark, sf, q), "midpoint", 16)
 
 
-@query()
-def compare_throughput(spark, sf):
-    """Modelled throughput of midpoint, median, uniform and random-mapped histograms against one server."""
-    q, p, out = boxes(spark, sf, 32), rows(spark, sf, "events"), None
-    for scheme, kind, t in (("midpoint", "midpoint", 160), ("median", "median", 160), ("uniform", "uniform", 3), ("range", "range", 160), ("random", "midpoint", 160)):
-        h = tree(spark, sf, "events", t, kind=kind)
+_RANDOM = "CAST('0x' || substr(md5(depth || ':' || prefix), 1, 8) AS BIGINT)"
+
+
+def _throughputs(plane: str, source: str, queries: str) -> str:
+    """SQL of the modelled throughput of all schemes."""
+    names = [*zip("mdur", (k for k, *_ in SCHEMES)), ("x", "random")]
+    ctes = [f"{S.owners(p=p, name=f'{p}own')},{S.met(f'{p}s', p=p, own=f'{p}own')}" for p in "mdur"]
+    ctes.append(f"{S.owners(p='m', name='xown', key=_RANDOM)},{S.met('xs', p='m', own='xown')}")
+    one = lambda p, k: f"SELECT '{k}' AS scheme, 16 AS n_peers, CAST(sum(w) AS BIGINT) AS work_total, max(w) AS work_max, round(any_value(c.w0) / max(w), 6) AS speedup, round(any_value(c.w0) / max(w) / 16, 6) AS efficiency FROM {S.work(f'{p}s')}, c"
+    return f"WITH {_schemes(plane)},{queries},{S.peers(16)},{','.join(ctes)}, c AS (SELECT {S.server(f'(SELECT count(*) FROM {source})')} AS w0) " + " UNION ALL ".join(one(p, k) for p, k in names)
+
+
+def _throughput(spark, sf, plane: str, source: str, q: DataFrame) -> DataFrame:
+    p, out = rows(spark, sf, plane), None
+    for scheme, kind, t in (*SCHEMES, ("random", "midpoint", 160)):
+        h = tree(spark, sf, plane, t, kind=kind)
         own = assign(h, make_ring(16), "random" if scheme == "random" else "curve")
-        one = measures.modelled_throughput(measures.peer_work(lookup(p, h), h, own, q, 50, 5), _central(spark, sf, q), scheme, 16)
+        one = measures.modelled_throughput(measures.peer_work(lookup(p, h), h, own, q, 50, 5), _central(spark, sf, q, source), scheme, 16)
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query(_throughputs("events", "events", S.boxes(32)))
+def compare_throughput(spark, sf):
+    """Modelled throughput of midpoint, median, uniform, slab and random-mapped histograms against one server."""
+    return _throughput(spark, sf, "events", "events", boxes(spark, sf, 32))
+
+
+_LINE_BOXES = "qb AS (SELECT i AS query_id, (i * 37) % 960 AS q0, (i * 37) % 960 + 64 AS h0, (i * 91) % 768 AS q1, (i * 91) % 768 + 64 AS h1 FROM range(0, 200) g(i))"
+
+
+@query(_throughputs("lines", "lineitem", _LINE_BOXES))
+def compare_throughput_lines(spark, sf):
+    """The same for 200 boxes all over the plane of lines."""
+    return _throughput(spark, sf, "lines", "lineitem", line_boxes(spark))
+
+
+# ---- the set-up of the demonstration: ten regions a peer, up to a hundred peers, a tree of a tenth of the rows
+
+LATENCIES = {"local": 5, "wide": 500}
+FLEET = (1, 4, 16, 64, 100)
+_FLEET = ",".join(f"{S.peers(n, f'p{n}')},{S.owners(p='', peers_=f'p{n}', name=f'o{n}')},{S.met(f's{n}', own=f'o{n}')}" for n in FLEET)
+
+
+def _setting(n: int, name: str, latency: int) -> str:
+    plain = S.server("(SELECT count(*) FROM events)", latency=latency)
+    indexed = f"(SELECT CAST(sum(n) AS BIGINT) + (SELECT count(*) FROM qb) * {50 + latency} FROM s1)"
+    return f"SELECT '{name}' AS setting, {n} AS n_peers, max(w) AS work_max, round({plain} / max(w), 6) AS speedup_plain, round({indexed} / max(w), 6) AS speedup_indexed, round({plain} / max(w) / {n}, 6) AS per_peer FROM {S.work(f's{n}', latency)}"
+
+
+@query(f"WITH {_EV},{S.tree('events', 1000)},{S.boxes(32)},{_FLEET} " + " UNION ALL ".join(_setting(n, k, x) for n in FLEET for k, x in LATENCIES.items()))
+def throughput_settings(spark, sf):
+    """Modelled throughput of 1 to 100 peers over 1,000 regions, with messages of a local and of a wide-area network, against
+    one server that scans and one that reads what regions name; per_peer above 1 is super-linear."""
+    h, n = tree(spark, sf, "events", 1000), table(spark, sf, "events")
+    return measures.fleet_throughput(at(spark, sf, "events", 1000), h, boxes(spark, sf, 32), {k: assign(h, make_ring(k)) for k in FLEET}, LATENCIES, 50, n)
+
+
+def _demo(p: str, name: str) -> str:
+    return f"""SELECT '{name}' AS trained_on, (SELECT count(*) FROM {p}leaf) AS leaves, (SELECT max(n) FROM {p}leaf) AS max_n, (SELECT round(stddev_pop(n) / avg(n), 6) FROM {p}leaf) AS cv,
+(SELECT round(avg(r), 6) FROM (SELECT count(*) AS r FROM {p}s_ GROUP BY query_id)) AS mean_regions, (SELECT round(avg(k), 6) FROM (SELECT count(DISTINCT peer) AS k FROM {p}s_ GROUP BY query_id)) AS mean_peers,
+(SELECT max(w) FROM {S.work(f'{p}s_')}) AS work_max, (SELECT round(any_value({S.server('(SELECT count(*) FROM events)')}) / max(w), 6) FROM {S.work(f'{p}s_')}) AS speedup"""
+
+
+@query(f"WITH {_EV},{_sampled(0.1, 'y', 't')},{_sampled(1.0, 'w', 'b')},{S.boxes(32)},{S.peers(16)},{S.owners(p='t', name='town')},{S.owners(p='b', name='bown')},{S.met('ts_', p='t', own='town')},{S.met('bs_', p='b', own='bown')} {_demo('t', 'a tenth')} UNION ALL {_demo('b', 'all')}")
+def compare_training(spark, sf):
+    """Balance, locality and modelled throughput of a tree trained on a tenth of the rows, beside one trained on all."""
+    p, q, out = rows(spark, sf, "events"), boxes(spark, sf, 32), None
+    for name, share in (("a tenth", 0.1), ("all", 1.0)):
+        h = build_midpoint(training_set(p, share, key=["event_id"]), EVENTS, 160)
+        own, fed = assign(h, make_ring(16)), lookup(p, h)
+        b = measures.balance(measures.region_counts(fed, h), name).select(F.col("scheme").alias("trained_on"), "leaves", "max_n", "cv")
+        plan = query_plan(q, h, own).agg(F.round(F.avg("n_regions"), 6).alias("mean_regions"), F.round(F.avg("n_peers"), 6).alias("mean_peers"))
+        work = measures.modelled_throughput(measures.peer_work(fed, h, own, q, 50, 5), _central(spark, sf, q), name, 16).select("work_max", "speedup")
+        one = b.join(plan, F.lit(True)).join(work, F.lit(True))  # one row each
         out = one if out is None else out.union(one)
     return out
 
@@ -634,11 +820,13 @@ def colocation(spark, sf):
     return measures.colocation(xmatch(c, c, _TOL, "box"), at(spark, sf, "events"), "event_id", owners(spark, sf, "events"), "midpoint")
 
 
-@query()
+_INNER = f"{S.unzip('(prefix << CAST(2 * (10 - depth) AS BIGINT))', 0, 2, 10)} AS lo0, {S.unzip('(prefix << CAST(2 * (10 - depth) AS BIGINT))', 1, 2, 10)} AS lo1, 1 << (10 - depth) AS w"
+
+
+@query(f"WITH {_EV},{S.tree('events', 160)},{S.boxes(32)}, ib AS (SELECT {_INNER} FROM inn), v AS (SELECT query_id, count(*) AS k FROM qb JOIN ib ON lo0 < h0 AND q0 < lo0 + w AND lo1 < h1 AND q1 < lo1 + w GROUP BY query_id), r AS (SELECT query_id, count(*) AS regions FROM qb JOIN leaf ON {S.OVERLAP} GROUP BY query_id) SELECT query_id, 1 + 4 * coalesce(k, 0) AS nodes, coalesce(regions, 0) AS regions FROM qb LEFT JOIN v USING (query_id) LEFT JOIN r USING (query_id)")
 def descent_cost(spark, sf):
-    """Nodes a descent looks at, where the tree itself is spread over peers, against regions met."""
-    h = tree(spark, sf, "events")
-    return spark.createDataFrame([(baselines.descent_messages(h, BOX), len(relevant(h, BOX.boxes(EVENTS))))], "nodes long, regions long")
+    """Nodes a descent looks at, where the tree itself is spread over peers, against regions met, for each query of a batch."""
+    return descent_profile(boxes(spark, sf, 32), tree(spark, sf, "events"))
 
 
 @query(f"{_FED},{S.boxes(32)},{S.hits()}, {_WORK}, ev AS (SELECT peer, count(DISTINCT query_id) AS evaluations, CAST(sum(n) AS BIGINT) AS n FROM s JOIN leaf USING (region_id) GROUP BY peer) SELECT peer, evaluations, n AS rows_scanned, round(w / (SELECT sum(w) FROM wk), 6) AS share FROM ev JOIN wk USING (peer)")
@@ -685,7 +873,19 @@ def xmatch_nested_loop(spark, sf):
     return xmatch_naive(a, b, 10.0).select("left_id", "right_id")
 
 
-@query()
+def _sql_cells(x: str, t: float) -> tuple[str, str, str]:
+    """Cell of x, and the first and last cell within t of it."""
+    low, high = f"(({x} - {t}) / {2 * t})", f"(({x} + {t}) / {2 * t})"
+    return f"CAST(floor({x} / {2 * t}) AS BIGINT)", f"CAST(floor({low} - greatest(1e-9, abs({low}) * 1e-15)) AS BIGINT)", f"CAST(floor({high} + greatest(1e-9, abs({high}) * 1e-15)) AS BIGINT)"
+
+
+_U, _V = _sql_cells("u", 600_000_000.0), _sql_cells("v", 2.0)
+
+
+@query(f"""WITH e AS (SELECT event_id, ts, value, event_type, CAST(epoch_us(ts) - epoch_us(TIMESTAMP '2024-01-01') AS DOUBLE) AS u, value AS v FROM events),
+l AS (SELECT {_U[0]} AS k0, {_V[0]} AS k1 FROM e WHERE event_type = 'click'), r0 AS (SELECT unnest(range({_U[1]}, {_U[2]} + 1)) AS k0, {_V[1]} AS a, {_V[2]} AS b FROM e WHERE event_type = 'purchase'),
+r AS (SELECT k0, unnest(range(a, b + 1)) AS k1 FROM r0)
+SELECT (SELECT count(*) FROM l) AS left_rows, (SELECT count(*) FROM r) AS right_copies, (SELECT count(*) FROM l JOIN r USING (k0, k1)) AS candidates, (SELECT count(*) FROM events a JOIN events b ON a.event_type = 'click' AND b.event_type = 'purchase' AND {_GAP}) AS pairs""")
 def xmatch_candidates(spark, sf):
     """Copies and candidates beside the pairs that remain."""
     a, b = _clicks(spark, sf, "click"), _clicks(spark, sf, "purchase")
@@ -695,9 +895,9 @@ def xmatch_candidates(spark, sf):
 
 @query()
 def build_costs(spark, sf):
-    """Seconds to train midpoint and median trees, as measured here."""
+    """Seconds to train trees, as measured here, on how many rows, and the cells and leaves these became."""
     e = table(spark, sf, "events")
-    return measures.build_cost(spark, {"midpoint": lambda: build_midpoint(e, EVENTS, 160), "median": lambda: build_median(e, EVENTS, 160)})[0]
+    return measures.build_cost(spark, {"midpoint": lambda: build_midpoint(e, EVENTS, 160), "median": lambda: build_median(e, EVENTS, 160), "uniform": lambda: build_uniform(e, EVENTS, 3), "range": lambda: build_range(e, EVENTS, 160)}, e)[0]
 
 
 # ---- hot spots
@@ -717,8 +917,12 @@ def _loads(spark, sf, change=None):
     return spark.createDataFrame(sorted(adapt.peer_load(own, load, ring).items()), "peer string, load double")
 
 
-query(name="hotspot_load")(lambda spark, sf: _loads(spark, sf))
-query(name="hotspot_replicated")(lambda spark, sf: _loads(spark, sf, lambda o, x, r: adapt.replicate(o, x, r, 10, 3)))
+_HOT = f"""{_FED}, qb AS (SELECT event_id AS query_id, greatest(c0 - 16, 0) AS q0, least(c0 + 16, 1024) AS h0, greatest(c1 - 16, 0) AS q1, least(c1 + 16, 1024) AS h1 FROM pts WHERE event_type = 'purchase' AND c0 BETWEEN 330 AND 363),
+load AS (SELECT region_id, any_value(leaf.n) * count(*) AS x FROM qb JOIN leaf ON {S.OVERLAP} GROUP BY region_id)"""
+_REPLICAS = """ord AS (SELECT peer, row_number() OVER (ORDER BY peer_key, peer) - 1 AS i FROM peers), hot AS (SELECT region_id FROM load WHERE x > 0 ORDER BY x DESC, region_id LIMIT 10),
+held AS (SELECT region_id, peer FROM own UNION ALL SELECT region_id, o2.peer FROM own JOIN hot USING (region_id) JOIN ord o1 ON o1.peer = own.peer CROSS JOIN range(1, 4) g(s) JOIN ord o2 ON o2.i = (o1.i + s) % 16)"""
+query(f"{_HOT} SELECT peers.peer, CAST(coalesce(sum(x), 0) AS DOUBLE) AS load FROM peers LEFT JOIN own USING (peer) LEFT JOIN load USING (region_id) GROUP BY peers.peer", name="hotspot_load")(lambda spark, sf: _loads(spark, sf))
+query(f"{_HOT},{_REPLICAS} SELECT peers.peer, round(coalesce(sum(x / k), 0), 6) AS load FROM peers LEFT JOIN held USING (peer) LEFT JOIN (SELECT region_id, count(*) AS k FROM held GROUP BY region_id) USING (region_id) LEFT JOIN load USING (region_id) GROUP BY peers.peer", name="hotspot_replicated")(lambda spark, sf: _loads(spark, sf, lambda o, x, r: adapt.replicate(o, x, r, 10, 3)).withColumn("load", F.round("load", 6)))
 query(name="hotspot_traded")(lambda spark, sf: _loads(spark, sf, lambda o, x, r: adapt.trade(o, x, r)))
 
 
@@ -739,35 +943,54 @@ def toy_seven_regions(spark, sf):
     return spark.createDataFrame([(n.region_id, n.count, peer[n.region_id], n.region_id in hit) for n in h.leaves], "region_id int, n int, peer string, hit boolean")
 
 
-@query("SELECT reason, count(*) AS n FROM (SELECT CASE WHEN value IS NULL THEN 'null' WHEN value < 0 OR value >= 100 THEN 'out_of_domain' ELSE 'ok' END AS reason FROM events) GROUP BY reason")
+@query("""SELECT reason, count(*) AS n FROM (SELECT CASE WHEN ts IS NULL THEN 'null' WHEN ts < TIMESTAMP '2024-01-01' OR ts >= TIMESTAMP '2024-02-01' THEN 'out_of_domain' WHEN value IS NULL THEN 'null' WHEN isnan(value) THEN 'nan' WHEN value < 0 OR value >= 100 THEN 'out_of_domain' ELSE 'ok' END AS reason
+FROM (SELECT ts, value FROM events UNION ALL VALUES (NULL, 1.0), (TIMESTAMP '2024-01-05', NULL), (TIMESTAMP '2024-01-05', 'NaN'::DOUBLE), (NULL, 'NaN'::DOUBLE), (TIMESTAMP '2023-12-31', 5.0), (TIMESTAMP '2024-01-05', -1.0), (TIMESTAMP '2024-01-05', 100.0))) GROUP BY reason""")
 def op_quarantine(spark, sf):
-    """Rows that a space with a tighter domain would clamp."""
-    return quarantine(table(spark, sf, "events"), Space((Dim("ts", "ts", "2024-01-01 00:00:00", days=31), Dim("value", "value", 0, 100))))
+    """Rows that a space with a tighter domain would clamp or leave out, nulls and NaN among them."""
+    odd = spark.sql("""SELECT * FROM VALUES (CAST(NULL AS TIMESTAMP_NTZ), 1.0D), (TIMESTAMP_NTZ'2024-01-05 00:00:00', NULL), (TIMESTAMP_NTZ'2024-01-05 00:00:00', double('NaN')), (CAST(NULL AS TIMESTAMP_NTZ), double('NaN')),
+        (TIMESTAMP_NTZ'2023-12-31 00:00:00', 5.0D), (TIMESTAMP_NTZ'2024-01-05 00:00:00', -1.0D), (TIMESTAMP_NTZ'2024-01-05 00:00:00', 100.0D) AS t(ts, value)""")
+    both = table(spark, sf, "events").select("ts", "value").union(odd)
+    return quarantine(both, Space((Dim("ts", "ts", "2024-01-01 00:00:00", days=31), Dim("value", "value", 0, 100))))
 
 
 # ---- wall-clock, as measured here
 
-@query()
-def throughput_measured(spark, sf):
-    """Queries a second over stored regions, over one unpartitioned table, and for a batch in one job. Differs from run to run."""
-    h, s, e = tree(spark, sf, "events"), store(spark, sf, "events"), table(spark, sf, "events")
-    areas = [Area((d * DAY, v), ((d + 2) * DAY, v + 20.0)) for d in (3, 12, 21) for v in (5.0, 40.0)]
+def _areas(plane: str, n: int) -> list[Area]:
+    """n boxes all over a plane's rows."""
+    if plane == "events":
+        return [Area(((i * 7 % 29) * DAY, i * 11 % 60 + 0.0), ((i * 7 % 29 + 2) * DAY, i * 11 % 60 + 20.0)) for i in range(n)]
+    return [Area((i * 7 % 44 + 1.0, i * 911 % 90 * 1000.0), (i * 7 % 44 + 5.0, i * 911 % 90 * 1000.0 + 8000.0)) for i in range(n)]
+
+
+def measured(spark, sf, plane: str, queries: int, repeats: int, clients: int = 8) -> DataFrame:
+    """Queries a second with ``clients`` in flight: over stored regions, over one table, and over one sorted along the curve."""
+    h, s, space = tree(spark, sf, plane), store(spark, sf, plane), PLANES[plane][0]
+    whole, line = baselines.central_tables(rows(spark, sf, plane), spark)
+    areas = _areas(plane, queries)
     schemes = {
-        "regions": lambda: [region_query(s, h, a).count() for a in areas],
-        "central": lambda: [baselines.central(e, a, EVENTS).count() for a in areas],
-        "batch": lambda: region_query_batch(at(spark, sf, "events"), h, boxes(spark, sf, 32, len(areas))).groupBy("query_id").count().collect(),
+        "regions": [lambda a=a: region_query(s, h, a).count() for a in areas],
+        "central": [lambda a=a: baselines.central(whole, a, space).count() for a in areas],
+        "central, sorted": [lambda a=a: baselines.central(line, a, space).count() for a in areas],
     }
-    return measures.measured_throughput(spark, schemes, len(areas), 1)
+    return measures.measured_throughput(spark, schemes, repeats, clients)
 
 
 @query()
+def throughput_measured(spark, sf):
+    """Wall-clock throughput of 24 boxes for two planes. Differs from run to run."""
+    parts = [measured(spark, sf, p, 24, 1).select(F.lit(p).alias("plane"), "*") for p in ("events", "lines")]
+    return parts[0].union(parts[1])
+
+
+@query(f"{_FED}, b AS (SELECT count(*) AS n FROM (SELECT DISTINCT event_type, region_id FROM reg)) SELECT count(*) AS single, any_value(b.n) AS bulk, count(*) / any_value(b.n) AS rows_per_message FROM reg, b")
 def bulk_or_single(spark, sf):
     """Messages of both ways to feed, for archives as gateways, and how many rows one bulk message carries."""
     m = {r["mode"]: r.messages for r in feed_cost(at(spark, sf, "events"), "event_type").collect()}
     return spark.createDataFrame([(m["single"], m["bulk"], m["single"] / m["bulk"])], "single long, bulk long, rows_per_message double")
 
 
-@query()
+@query(f"""{_FED}, own2 AS (SELECT region_id, peer FROM (SELECT *, row_number() OVER (PARTITION BY region_id ORDER BY least(abs(k - peer_key), 4294967296 - abs(k - peer_key)), peer_key) AS rk FROM (SELECT region_id, {_RANDOM} AS k FROM leaf), peers) WHERE rk = 1),
+{S.boxes(32)},{S.hits()},{S.hits('s2', own='own2')} SELECT 'hashed objects' AS scheme, 16.0 AS mean_peers UNION ALL SELECT 'hashed leaves', avg(k) FROM (SELECT count(DISTINCT peer) AS k FROM s2 GROUP BY query_id) UNION ALL SELECT 'curve', avg(k) FROM (SELECT count(DISTINCT peer) AS k FROM s GROUP BY query_id)""")
 def placement_comparison(spark, sf):
     """Mean peers that a query meets when objects are hashed (all of them), leaves are hashed, and leaves follow the curve."""
     h, q, n = tree(spark, sf, "events"), boxes(spark, sf, 32), 16
