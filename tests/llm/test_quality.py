@@ -57,3 +57,19 @@ def test_accuracy_on_held_out_rows(spark):
     held = [r for r in rows if r.doc_id in label and zlib.crc32(str(r.doc_id).encode()) % 5 == 0]
     assert all(r.held_out == (zlib.crc32(str(r.doc_id).encode()) % 5 == 0) and r.predicted == (r.score >= 0.3) for r in rows)
     assert np.mean([r.predicted == label[r.doc_id] for r in held]) > 0.98
+
+
+def test_query_scores_are_the_walk_of_its_trees(spark, sf):
+    """Each score of the query, by walking every tree for one text at a time."""
+    docs = queries.table(spark, sf, "documents").select("doc_id", "text")
+    t = quality.fit_quality(docs, queries.table(spark, sf, "labels"))
+    got = {r.doc_id: r for r in queries.op8_quality(spark, sf).collect()}
+    assert len(got) == docs.count() and t.roots
+    for r in docs.collect():
+        row, total = quality.statistics((r.text or "").encode()), t.base
+        for at in t.roots:
+            while t.feature[at] >= 0:
+                at = t.left[at] + (row[t.feature[at]] > t.threshold[at])
+            total += t.value[at]
+        score = 1 / (1 + np.exp(-total))
+        assert abs(got[r.doc_id].score - score) < 1e-12 and got[r.doc_id].predicted == (score >= 0.3)

@@ -53,9 +53,21 @@ def discard(*tables: DataFrame) -> None:
         remove_path(t.sparkSession, t.shared_path)
 
 
+#: Bytes of texts that a broadcast may have.
+SENT_BYTES = 64 << 20
+
+
+def fits(df: DataFrame, max_rows: int) -> bool:
+    """Whether a count shows at most max_rows rows of df, with at most SENT_BYTES of texts."""
+    texts = [f.name for f in df.schema.fields if f.dataType.typeName() in ("string", "binary")]
+    held = sum((F.coalesce(F.octet_length(quoted(c)), F.lit(0)) for c in texts), F.lit(0))
+    n, size = df.limit(max_rows + 1).agg(F.count("*"), F.coalesce(F.sum(held), F.lit(0))).first()
+    return n <= max_rows and size <= SENT_BYTES
+
+
 def bounded_broadcast(df: DataFrame, max_rows: int) -> DataFrame:
-    """df, hinted for broadcast if a count shows at most max_rows rows of it; otherwise as it is, so that Spark shuffles."""
-    return F.broadcast(df) if df.limit(max_rows + 1).count() <= max_rows else df
+    """df, hinted for broadcast if it ``fits``; otherwise as it is, so that Spark shuffles."""
+    return F.broadcast(df) if fits(df, max_rows) else df
 
 
 #: Rows with one key beyond which the key's rows are spread in a shuffled look-up.
@@ -65,11 +77,11 @@ HOT_ROWS = 1 << 17
 def looked_up(big: DataFrame, small: DataFrame, keys: list[str], rows: str, max_rows: int = 500_000, nowhere=None) -> DataFrame:
     """big with the columns of small, null where small has no row with its keys (not null in either, unique in small).
 
-    small is sent along if a count shows at most max_rows rows of it. Otherwise both are shuffled, but for keys that
+    small is sent along if it ``fits`` max_rows. Otherwise both are shuffled, but for keys that
     over HOT_ROWS rows of big have (``rows`` of small says how many): these are few, and sent along, and big's rows with
     them are spread. So are rows for which ``nowhere`` holds; small knows nothing of them.
     """
-    if small.limit(max_rows + 1).count() <= max_rows:
+    if fits(small, max_rows):
         return big.join(F.broadcast(small.drop(rows)), keys, "left")
     value = F.struct(*[c for c in small.columns if c not in (*keys, rows)])
     hot = small.where(F.col(rows) > HOT_ROWS).select(*keys, value.alias("__hot"))
