@@ -32,19 +32,22 @@ def hinted(df: DataFrame, h: Histogram) -> DataFrame:
 def grid_depth(h: Histogram, limit: int = 20_000) -> int:
     """The finest level on which the leaves still cover at most ``limit`` boxes or four for each leaf."""
     limit = max(limit, 4 * len(h.leaves))
-    for depth in range(h.space.bits, -1, -1):
-        side = 1 << h.space.bits - depth
-        rows = 0
-        for n in h.leaves:
-            cells = 1
-            for a, b in zip(n.lo, n.hi):
-                cells *= -(-b // side) - a // side
-            rows += cells
-            if rows > limit:
-                break
-        else:
-            return depth
-    return 0
+    if limit not in h.depths:
+        h.depths[limit] = next((d for d in range(h.space.bits, -1, -1) if _covers_at_most(h, 1 << h.space.bits - d, limit)), 0)
+    return h.depths[limit]
+
+
+def _covers_at_most(h: Histogram, side: int, limit: int) -> bool:
+    """Whether the leaves meet at most ``limit`` boxes of this side."""
+    rows = 0
+    for n in h.leaves:
+        cells = 1
+        for a, b in zip(n.lo, n.hi):
+            cells *= -(-b // side) - a // side
+        rows += cells
+        if rows > limit:
+            return False
+    return True
 
 
 def on_grid(df: DataFrame, space: Space, depth: int, lo: str = "lo", hi: str = "hi") -> DataFrame:

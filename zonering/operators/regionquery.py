@@ -240,9 +240,9 @@ def region_query_batch(store: DataFrame, h: Histogram, queries: DataFrame, max_h
     spark = queries.sparkSession
     hits = relevant_batch(queries, h).join(queries.select("query_id", "lo", "hi"), "query_id")
     inside = reduce(lambda a, b: a & b, ((F.col(c) >= F.get("lo", i)) & (F.col(c) < F.get("hi", i)) for i, c in enumerate(h.space.cells)))
-    few = hits.limit(max_hits + 1).collect()
-    if len(few) <= max_hits:
-        regions = sorted({r.region_id for r in few})
+    few = hits.limit(max_hits + 1).toArrow()
+    if few.num_rows <= max_hits:
+        regions = sorted(set(few["region_id"].to_pylist()))
         known = F.broadcast(spark.createDataFrame(few, hits.schema))
         return store.where(F.col("region_id").isin(regions)).join(known, "region_id").where(inside).drop("lo", "hi")
     depth = min(h.space.bits, grid_depth(h, 4 * len(h.leaves)) + 2)

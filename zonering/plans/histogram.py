@@ -40,6 +40,8 @@ class Histogram:
     root: Node
     curve: str = "z"
     threshold: int | None = None
+    frame: tuple | None = field(default=None, repr=False, compare=False)
+    depths: dict = field(default_factory=dict, repr=False, compare=False)
 
     def __post_init__(self):
         self.leaves = [n for n in self.walk() if not n.children]
@@ -76,7 +78,11 @@ class Histogram:
         return [(n.region_id, n.depth, n.prefix, *self.z_range(n), list(n.lo), list(n.hi), n.count) for n in self.leaves]
 
     def leaves_df(self, spark: SparkSession) -> DataFrame:
-        return spark.createDataFrame(self.rows(), LEAVES)
+        """The leaves as a frame, made once for a session."""
+        key = spark.sparkContext.applicationId
+        if self.frame is None or self.frame[0] != key:
+            self.frame = (key, spark.createDataFrame(self.rows(), LEAVES))
+        return self.frame[1]
 
     def inner_df(self, spark: SparkSession) -> DataFrame:
         return spark.createDataFrame([(n.depth, n.prefix, n.count, list(n.lo), list(n.hi)) for n in self.walk() if n.children], "depth int, prefix long, count long, lo array<long>, hi array<long>")
