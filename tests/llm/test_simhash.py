@@ -16,10 +16,10 @@ def brute_fingerprint(text):
     return sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
 
 
-def brute_components(values):
-    """Smallest index reachable over links of 3 or fewer bits."""
+def brute_components(values, distance=3):
+    """Smallest index reachable over links of at most so many bits."""
     v = np.array(values, np.uint64)
-    near = np.bitwise_count(v[:, None] ^ v[None, :]) <= 3
+    near = np.bitwise_count(v[:, None] ^ v[None, :]) <= distance
     out = list(range(len(v)))
     for i in range(len(v)):
         if out[i] == i:
@@ -37,18 +37,34 @@ def test_fingerprint(text):
     assert simhash.fingerprint((text or "").encode()) == brute_fingerprint(text)
 
 
-def test_chain_filter_loses_nothing():
+@pytest.mark.parametrize("distance", range(1, 8))
+def test_chain_filter_loses_nothing(distance):
     rng = random.Random(1)
     base = rng.getrandbits(64)
-    values = sorted({base ^ sum(1 << b for b in rng.sample(range(64), k)) for k in (0, 1, 2, 3, 3, 4, 5) for _ in range(40)})
+    values = sorted({base ^ sum(1 << b for b in rng.sample(range(64), k)) for k in (0, 1, 2, 3, 3, 4, 5, 6, 7) for _ in range(40)})
     v = np.array(values, np.uint64)
-    near = (np.bitwise_count(v[:, None] ^ v[None, :]) <= 3) & ~np.eye(len(v), dtype=bool)
+    near = (np.bitwise_count(v[:, None] ^ v[None, :]) <= distance) & ~np.eye(len(v), dtype=bool)
     found = np.zeros_like(near)
     for start in range(8):
-        found |= simhash.linked(v, start)
+        found |= simhash.linked(v, start, distance)
     assert (found == near).all()
 
 
+@pytest.mark.parametrize("distance", [0, 1, 2, 4, 5, 7])
+def test_other_distances(spark, distance):
+    rng = random.Random(distance)
+    base = rng.getrandbits(64)
+    values = sorted({rng.getrandbits(64) for _ in range(100)} | {base ^ sum(1 << b for b in rng.sample(range(64), k)) for k in range(12) for _ in range(8)})
+    signed = np.array(values, np.uint64).view(np.int64).tolist()
+    edges = simhash.link_forest(spark.createDataFrame([(x,) for x in signed], "fp long"), distance)
+    root = {r.node: r.root for r in graph.components(edges).collect()}
+    got = [root.get(x, x) for x in signed]
+    want = brute_components(values, distance)
+    assert [got.index(x) for x in got] == want
+    with pytest.raises(ValueError):
+        simhash.chain_shape(8)
+
+
 @pytest.mark.parametrize("chunk", [384, 5])
 def test_components_of_dense_and_random_fingerprints(spark, monkeypatch, chunk):
     monkeypatch.setattr(simhash, "CHUNK", chunk)

@@ -1,11 +1,13 @@
 """SimHash near-duplicates with pigeonring filtering.
 
-A text's fingerprint has a bit set where over half of its 3-word shingles' XXH64 values (seed 42) have it. Two
-fingerprints link at 3 or fewer differing bits. Their 64 bits stand on a ring of 8 segments. If they differ in 3 bits
-or fewer, some segment starts a chain whose first k segments together differ in at most 3k/8 bits, for each k: so the
-first two are equal, and of the 24 bits of the next three at most one differs, so one half of those 24 is equal, too.
-Equal fingerprints are one row from the start. Each gets 16 keys (8 starts x 2 halves) of 28 bits; fingerprints that
-share a key are candidates, pruned by the chain's remaining budgets before the full distance is counted.
+A text's fingerprint has a bit set where over half of its shingles' XXH64 values (seed 42) have it. Two fingerprints
+link at ``distance`` or fewer differing bits, by default 3, of shingles of 3 words. Their 64 bits stand on a ring of 8
+segments. If they differ in d bits or fewer, some segment starts a chain whose first k segments together differ in at
+most dk/8 bits, for each k: so as many segments as that rounds to no bit are equal, and of as many more as it rounds to
+one, one half is equal, too (for 3 bits: two segments, and half of the next three, 28 bits in all).
+Equal fingerprints are one row from the start. Each gets 16 keys (8 starts x 2 halves); fingerprints that
+share a key are candidates, pruned by the chain's remaining budgets before the full distance is counted. The wider the
+distance, the shorter the keys: 40 bits for 2, 28 for 3, 16 for 4 and 5, 12 for 6 and 7.
 
 A key that many share is dealt into chunks by hash, and each two chunks meet in a task of their own. Each task returns
 the edges of a spanning forest, never its pairs, so that output is linear in what came in and no link is lost.
@@ -52,40 +54,51 @@ def fingerprint(data: bytes, k: int = SHINGLE, seed: int = SEED) -> int:
     return int(np.packbits(2 * ones > len(starts), bitorder="little").view(np.uint64)[0])
 
 
-def fingerprints(docs: DataFrame, text: str = "text") -> DataFrame:
+def fingerprints(docs: DataFrame, text: str = "text", shingle: int = SHINGLE) -> DataFrame:
     """docs without text, with the long ``fp`` (the fingerprint's 64 bits)."""
 
     def run(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for batch in texts:
-            yield pa.array(np.array([fingerprint(x.as_py() or b"") for x in utf8(batch)], np.uint64).view(np.int64))
+            yield pa.array(np.array([fingerprint(x.as_py() or b"", shingle) for x in utf8(batch)], np.uint64).view(np.int64))
             release()
 
     return free_names(docs, "fp").withColumn("fp", computed(run, "long")(text)).drop(text)
 
 
-def chain_keys(fp: str = "fp"):
-    """Array of the 16 keys: start and half, the two segments from the start on, and half of the next three."""
-    keys = []
-    for start in range(SEGMENTS):
+def chain_shape(distance: int) -> tuple[int, int]:
+    """Segments of a chain that must be equal, and those up to which at most one bit may differ."""
+    if not 0 <= distance < SEGMENTS:
+        raise ValueError(f"distance: 0 to {SEGMENTS - 1}; with more, no segment need be equal")
+    upto = lambda budget: max(k for k in range(1, SEGMENTS + 1) if k * distance // SEGMENTS <= budget)
+    return upto(0), upto(1)
+
+
+def chain_keys(fp: str = "fp", distance: int = DISTANCE):
+    """Array of the keys: start and half in the four high bits, the segments from the start on that must be equal, and half of those after them."""
+    equal, loose = chain_shape(distance)
+    half_bits, keys = 4 * (loose - equal), []
+    for start in range(SEGMENTS if distance else 0):  # without any distance, only equal fingerprints link
         turned = F.col(fp) if not start else F.shiftrightunsigned(fp, 8 * start).bitwiseOR(F.shiftleft(fp, 64 - 8 * start))
-        exact = turned.bitwiseAND(F.lit(0xFFFF))
+        exact = turned.bitwiseAND(F.lit((1 << 8 * equal) - 1))
         for half in (0, 1):
-            part = F.shiftrightunsigned(turned, 16 + 12 * half).bitwiseAND(F.lit(0xFFF))
-            keys.append(F.lit((2 * start + half) << 28).cast("long").bitwiseOR(F.shiftleft(exact, 12)).bitwiseOR(part))
-    return F.array(*keys)
+            part = F.shiftrightunsigned(turned, 8 * equal + half_bits * half).bitwiseAND(F.lit((1 << half_bits) - 1))
+            keys.append(F.shiftleft(F.lit(2 * start + half).cast("long"), 60).bitwiseOR(F.shiftleft(exact, half_bits)).bitwiseOR(part))
+    return F.array(*keys).cast("array<bigint>")
 
 
-def linked(values: np.ndarray, start: int) -> np.ndarray:
+def linked(values: np.ndarray, start: int, distance: int = DISTANCE) -> np.ndarray:
     """Which of the values link, as a matrix; start is the segment their chain begins with."""
     v = values.view(np.uint64)
     if start:
         v = (v >> np.uint64(8 * start)) | (v << np.uint64(64 - 8 * start))
+    _, loose = chain_shape(distance)
     x = v[:, None] ^ v[None, :]
-    on = np.bitwise_count(x & np.uint64((1 << 40) - 1)) <= 5 * DISTANCE // SEGMENTS
+    mask = np.uint64((1 << 8 * loose) - 1)
+    on = np.bitwise_count(x & mask) <= loose * distance // SEGMENTS
     i, j = np.nonzero(on)
     left = x[i, j]
-    for k in (6, 7, 8):  # chains grow by a segment, and what breaks its budget goes
-        keep = np.bitwise_count(left & np.uint64((1 << 8 * k) - 1)) <= k * DISTANCE // SEGMENTS
+    for k in range(loose + 1, SEGMENTS + 1):  # chains grow by a segment, and what breaks its budget goes
+        keep = np.bitwise_count(left & np.uint64((1 << 8 * k) - 1)) <= k * distance // SEGMENTS
         i, j, left = i[keep], j[keep], left[keep]
     out = np.zeros_like(on)
     out[i, j] = True
@@ -93,19 +106,23 @@ def linked(values: np.ndarray, start: int) -> np.ndarray:
     return out
 
 
-def _forests(batches):
+def _forests(distance: int):
     """Spanning forests of the candidates of each row (key, members)."""
-    for batch in batches:
-        edges = []
-        for key, members in zip(batch.column(0).to_pylist(), batch.column(1)):
-            v = np.unique(members.values.to_numpy())
-            edges += ((int(v[a]), int(v[b])) for a, b in spanning(linked(v, key >> 29)))
-        yield pa.RecordBatch.from_arrays([pa.array([e[i] for e in edges], pa.int64()) for i in (0, 1)], names=["a", "b"])
+
+    def run(batches):
+        for batch in batches:
+            edges = []
+            for key, members in zip(batch.column(0).to_pylist(), batch.column(1)):
+                v = np.unique(members.values.to_numpy())
+                edges += ((int(v[a]), int(v[b])) for a, b in spanning(linked(v, (key >> 61) & 7, distance)))
+            yield pa.RecordBatch.from_arrays([pa.array([e[i] for e in edges], pa.int64()) for i in (0, 1)], names=["a", "b"])
+
+    return run
 
 
-def link_forest(fps: DataFrame) -> DataFrame:
+def link_forest(fps: DataFrame, distance: int = DISTANCE) -> DataFrame:
     """Edges (a, b) between distinct fingerprints (column fp), enough of them to connect all that links connect."""
-    keyed = fps.select("fp", F.explode(chain_keys()).alias("key"))
+    keyed = fps.select("fp", F.explode(chain_keys("fp", distance)).alias("key"))
     shared = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").withColumn("chunks", F.ceil(F.col("n") / CHUNK).cast("int"))
     dealt = looked_up(keyed, shared_table(shared, "keys"), ["key"], "n").where("chunks IS NOT NULL")
     dealt = dealt.groupBy("key", "chunks", F.pmod(F.xxhash64("fp"), "chunks").alias("chunk")).agg(F.collect_list("fp").alias("m"))
@@ -113,14 +130,14 @@ def link_forest(fps: DataFrame) -> DataFrame:
         F.transform(F.filter(F.sequence(F.lit(0), F.col("chunks") - 1), lambda o: o != F.col("chunk")), lambda o: F.struct(F.least(o, F.col("chunk").cast("int")).alias("i"), F.greatest(o, F.col("chunk").cast("int")).alias("j")))
     )
     apart = dealt.where("chunks > 1").select("key", F.explode(meet).alias("at"), "m").groupBy("key", "at").agg(F.flatten(F.collect_list("m")).alias("m"))
-    return dealt.where("chunks = 1").select("key", "m").union(apart.select("key", "m")).mapInArrow(_forests, "a long, b long")
+    return dealt.where("chunks = 1").select("key", "m").union(apart.select("key", "m")).mapInArrow(_forests(distance), "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shingle: int = SHINGLE, distance: int = DISTANCE) -> DataFrame:
     """(id, fp, component_id) for each row of docs; component_id: the least id that links reach."""
-    rows = shared_table(fingerprints(docs.select(id_col, text), text), "fingerprints")
+    rows = shared_table(fingerprints(docs.select(id_col, text), text, shingle), "fingerprints")
     fps = shared_table(rows.groupBy("fp").agg(F.min(id_col).alias("least"), F.count("*").alias("rows")), "distinct")
-    roots = shared_table(components(link_forest(fps)), "roots")
+    roots = shared_table(components(link_forest(fps, distance)), "roots")
     classes = least_of(fps.withColumnRenamed("fp", "node"), roots)
     return looked_up(rows, classes.withColumnRenamed("node", "fp"), ["fp"], "rows").select(id_col, "fp", "component_id")
 
@@ -139,6 +156,6 @@ def keep_least(docs: DataFrame, found: DataFrame, id_col: str) -> DataFrame:
     return rows.select(*docs.columns)
 
 
-def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
+def drop_near_duplicates(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shingle: int = SHINGLE, distance: int = DISTANCE) -> DataFrame:
     """docs with one row for each component: that of the least id; of repeated rows of this id, one; rows without an id stay."""
-    return keep_least(docs, near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text), id_col)
+    return keep_least(docs, near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text, shingle, distance), id_col)
