@@ -65,3 +65,14 @@ def test_query_comes_near_its_targets(spark, sf):
 def test_main_path_is_native(spark, sf):
     plan = queries.op3_mix(spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan and "CartesianProduct" not in plan
+
+
+def test_documents_keep_their_texts(spark):
+    rows = [(1, "a b c", "x", 9), (1, "a b c", "x", 9), (None, "d e", None, 8), (2, None, "y", 7), (3, "f " * 500, "y", 7)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, TAKEN int")
+    got = mixing.mix_documents(docs)
+    assert got.columns == ["doc_id", "text", "source", "size", "source_size", "target", "taken"]
+    key = lambda r: str(tuple(r[c] for c in ("doc_id", "size", "source_size", "target", "taken")))
+    assert sorted(map(key, got.collect())) == sorted(map(key, mixing.mix(docs).collect()))
+    assert sorted(str((r.doc_id, r.text, r.source)) for r in got.collect()) == sorted(str(r[:3]) for r in rows)
+    assert mixing.mix_documents(docs.limit(0)).count() == 0

@@ -1,10 +1,12 @@
+import os
 import re
 
 import numpy as np
 import pytest
 
 import corpus_pipeline as p
-from zonering.llm import queries, secrets
+from zonering.llm import mixing, queries, secrets
+from zonering.llm.common import shared_path
 from tests.llm.test_decontaminate import brute as contaminated
 from tests.llm.test_resemblance import brute_groups
 
@@ -35,7 +37,16 @@ def test_stages_take_effect(spark, sf):
     for i, r in hidden.items():
         assert r.n_chars == len(r.text) and not re.search("[0-9a-f]{16}", r.text)
         assert (r.text == clean[i].text) == (secrets.Scanner().scan([clean[i].text.encode()]) == [[]])
-    assert set(mixed) == set(hidden)
+    assert set(mixed) == set(hidden) and all(mixed[i].text == r.text for i, r in hidden.items())
+    plain = {r.doc_id: r for r in mixing.mix(tables[-2]).collect()}
+    assert {i: (r.size, r.source_size, r.target, r.taken) for i, r in mixed.items()} == {i: (r.size, r.source_size, r.target, r.taken) for i, r in plain.items()}
+
+
+def test_run_leaves_only_its_result(spark, sf):
+    where = shared_path(spark, "x").removeprefix("file:").replace("//", "/").rsplit("/", 1)[0]
+    before = set(os.listdir(where)) if os.path.isdir(where) else set()
+    assert p.run(spark, sf).count() > 0
+    assert [x.split("-")[0:2] for x in set(os.listdir(where)) - before] == [["stage", "mix"]]
 
 
 def test_run_equals_its_stages(spark, sf):

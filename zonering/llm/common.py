@@ -5,6 +5,7 @@ from __future__ import annotations
 import ctypes
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import pyarrow as pa
 from pyspark import cloudpickle
@@ -32,12 +33,28 @@ def shared_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark).rstrip('/')}/zonering/{label}-{uuid.uuid4().hex}"
 
 
+_SCRATCH: list[list[str]] = []
+
+
+@contextmanager
+def scratch(spark: SparkSession):
+    """Deletes at its end what ``shared_table`` wrote meanwhile: for a block whose result is itself written before it ends."""
+    _SCRATCH.append([])
+    try:
+        yield
+    finally:
+        for path in _SCRATCH.pop():
+            remove_path(spark, path)
+
+
 def shared_table(df: DataFrame, label: str) -> DataFrame:
     """df written to the shared folder and read back: cuts the lineage, and survives the loss of any executor."""
     path = shared_path(df.sparkSession, label)
     df.write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out.shared_path = path
+    if _SCRATCH:
+        _SCRATCH[-1].append(path)
     return out
 
 

@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import bounded_broadcast, n_words, shared_table
+from .common import bounded_broadcast, free_names, looked_up, n_words, shared_table
 
 BLOCK_WORDS, SHARD_WORDS, MAX_SHARDS, SEED = 32, 1 << 17, 4096, "mix-1"
 
@@ -79,14 +79,14 @@ def _taken_before(x):
     return (upto(k) - upto(F.lit(0))) * block + (upto(k + 1) - upto(k)) * (x - k * block)
 
 
-def mix(docs: DataFrame, weights: tuple[int, ...] = (3, 1, 2), factor: float = 1.5, cap: int = 2, seed: str = SEED, id_col: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
-    """(id, size, source_size, target, taken) for each document; the mix repeats a document up to ``cap`` times. factor: ``cap`` at most."""
-    rows = shared_table(docs.select(F.col(id_col).alias("__id"), F.col(source).alias("source"), n_words(F.col(text)).alias("size")), "sizes")
+def mix(docs: DataFrame, weights: tuple[int, ...] = (3, 1, 2), factor: float = 1.5, cap: int = 2, seed: str = SEED, id_col: str = "doc_id", text: str = "text", source: str = "source", keep: tuple[str, ...] = ()) -> DataFrame:
+    """(id, size, source_size, target, taken) for each document; the mix repeats a document up to ``cap`` times. factor: ``cap`` at most. keep: columns that go along."""
+    rows = shared_table(docs.select(F.col(id_col).alias("__id"), F.col(source).alias("source"), n_words(F.col(text)).alias("size"), *keep), "sizes")
     goals = targets(rows.groupBy("source").agg(F.sum("size").alias("source_size")), weights, factor, cap)
     goals = goals.withColumn("sid", F.row_number().over(Window.orderBy(F.col("source").asc_nulls_last())))
     goals = shared_table(goals.withColumn("shards", F.greatest(F.lit(1), F.least(F.lit(MAX_SHARDS), F.ceil(F.col("source_size") / SHARD_WORDS))).cast("long")), "targets")
     hashed = rows.withColumn("h", _seeded(F.col("__id"), F.col("size"), seed=seed)).alias("d")
-    placed = hashed.join(bounded_broadcast(goals, 10_000).alias("g"), F.col("d.source").eqNullSafe(F.col("g.source"))).select("__id", "size", "h", "sid", "source_size", "target", F.pmod("h", "shards").alias("shard"))
+    placed = hashed.join(bounded_broadcast(goals, 10_000).alias("g"), F.col("d.source").eqNullSafe(F.col("g.source"))).select("__id", "size", "h", "sid", "source_size", "target", F.pmod("h", "shards").alias("shard"), *keep)
     shards = placed.groupBy("sid", "source_size", "target", "shard").agg(F.sum("size").alias("shard_size"))
     shards = shared_table(shards.withColumn("blocks", F.ceil(F.col("shard_size") / BLOCK_WORDS).cast("long")), "shards")
     total = goals.select(F.round(factor * F.sum("source_size") / BLOCK_WORDS).cast("long"))
@@ -99,4 +99,15 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = (3, 1, 2), factor: float = 1
     line = Window.partitionBy("sid", "shard").orderBy("h", "__id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     out = placed.withColumn("upto", F.sum("size").over(line)).join(s, ["sid", "shard"])
     partial = F.when(F.col("__r") > 0, _taken_before(F.col("upto")) - _taken_before(F.col("upto") - F.col("size"))).otherwise(0)
-    return out.select(F.col("__id").alias(id_col), "size", "source_size", "target", (F.col("passes") * F.col("size") + partial).cast("long").alias("taken"))
+    return out.select(F.col("__id").alias(id_col), "size", "source_size", "target", (F.col("passes") * F.col("size") + partial).cast("long").alias("taken"), *keep)
+
+
+def mix_documents(docs: DataFrame, *args, **kw) -> DataFrame:
+    """docs with size, source_size, target and taken: the corpus as it is to be read, each text with the words that the mix takes of it.
+
+    Rows are numbered in a written copy, so that repeated and null ids keep their own figures. Arguments as of ``mix``.
+    """
+    added = ("size", "source_size", "target", "taken")
+    numbered = shared_table(free_names(docs, *added, "__row").withColumn("__row", F.monotonically_increasing_id()), "numbered")
+    found = shared_table(mix(numbered, *args, keep=("__row",), **kw).select("__row", *added, F.lit(1).alias("__n")), "mixed")
+    return looked_up(numbered, found, ["__row"], "__n", 1 << 20).drop("__row")
