@@ -7,6 +7,7 @@ from ..sources.planes import PLANES
 
 SOURCES = {
     "events": "SELECT * FROM events",
+    "fine": "SELECT * FROM events",
     "lines": "SELECT * FROM lineitem",
     "ties": "SELECT * FROM lineitem",
     "orders": "SELECT * FROM orders",

@@ -32,7 +32,7 @@ def train_sample(spark, sf):
     return training_set(table(spark, sf, "events"), 0.1, key=["event_id"]).groupBy(F.col("event_type").alias("archive")).agg(F.count("*").alias("n_sample"))
 
 
-TARGETS = {"events": 160, "lines": 160, "sky": 40, "orders": 160, "accounts": 40, "parts": 40, "ties": 160, "texts": 40, "cube": 64}
+TARGETS = {"events": 160, "fine": 640, "lines": 160, "sky": 40, "orders": 160, "accounts": 40, "parts": 40, "ties": 160, "texts": 40, "cube": 64}
 for _plane, _target in TARGETS.items():
     query(f"WITH {S.points(_plane)},{S.tree(_plane, _target)} SELECT region_id, depth, z_lo, z_hi, n FROM leaf", f"tree_budget_{_plane}")(lambda spark, sf, p=_plane, t=_target: _leaf_rows(tree(spark, sf, p, t), spark))
 for _target in (40, 79, 640):
@@ -371,6 +371,18 @@ def region_box_orders(spark, sf):
     return region_query(store(spark, sf, "orders"), tree(spark, sf, "orders"), Area((365 * DAY, 100000.0), (425 * DAY, 200000.0)), columns=["o_orderkey", "o_totalprice"])
 
 
+@query(f"SELECT event_id, value FROM events WHERE {_BOX}")
+def region_box_fine(spark, sf):
+    """On cells a thousand times as fine."""
+    return region_query(store(spark, sf, "fine"), tree(spark, sf, "fine"), BOX, columns=["event_id", "value"])
+
+
+@query(f"WITH {S.points('fine')},{S.tree('fine', threshold=20)} SELECT count(*) AS leaves, max(depth) AS max_depth, count(*) FILTER (WHERE n > 20) AS overfull FROM leaf")
+def degeneracy_fine(spark, sf):
+    """A threshold that the coarse cells could not meet everywhere."""
+    return degeneracy(tree(spark, sf, "fine", None, 20), spark).select("leaves", "max_depth", "overfull")
+
+
 for _half in (32, 8):
     query(f"WITH {S.points('events')},{S.boxes(_half)} SELECT query_id, count(*) AS n FROM qb JOIN pts ON c0 >= q0 AND c0 < h0 AND c1 >= q1 AND c1 < h1 GROUP BY query_id", f"region_box_batch_{_half}")(
         lambda spark, sf, half=_half: region_query_batch(store(spark, sf, "events"), tree(spark, sf, "events"), boxes(spark, sf, half)).groupBy("query_id").agg(F.count("*").alias("n"))

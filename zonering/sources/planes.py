@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 from ..functions.space import Dim, Space, with_sky
 
 EVENTS = Space((Dim("ts", "ts", "2024-01-01 00:00:00", days=31), Dim("value", "value", 0, 1024)))
+#: The same with cells a thousand times as fine in each dimension, for tables whose hot cells would outgrow a region.
+FINE = Space(EVENTS.dims, 20)
 LINES = Space((Dim("quantity", "l_quantity", 0, 64), Dim("price", "l_extendedprice", 0, 131072)))
 SKY = Space((Dim("ra", "ra", 0, 360, periodic=True), Dim("dec", "dec", -90, 90)))
 ORDERS = Space((Dim("date", "o_orderdate", "1995-01-01 00:00:00", days=2405), Dim("price", "o_totalprice", 0, 524288)))
@@ -59,6 +61,7 @@ def cube(spark: SparkSession, sf_dir: str) -> DataFrame:
 #: Name: space, rows, key, archive column.
 PLANES = {
     "events": (EVENTS, lambda s, d: table(s, d, "events"), "event_id", "event_type"),
+    "fine": (FINE, lambda s, d: table(s, d, "events"), "event_id", "event_type"),
     "lines": (LINES, lambda s, d: table(s, d, "lineitem"), None, "l_returnflag"),
     "sky": (SKY, sky, "vec_id", "label"),
     "orders": (ORDERS, lambda s, d: table(s, d, "orders"), "o_orderkey", "o_orderstatus"),
