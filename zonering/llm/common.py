@@ -117,7 +117,7 @@ def lowered(column):
 
 def n_words(column):
     """Number of maximal runs of characters that are no white space; 0 for null."""
-    return F.coalesce(F.regexp_count(column, F.lit(f"[^{SPACE}]+")), F.lit(0)).cast("long")
+    return F.coalesce(F.regexp_count(column, F.lit(f"[^{SPACE}]++")), F.lit(0)).cast("long")
 
 
 def quoted(name: str):

@@ -25,8 +25,8 @@ from .common import SPACE, free_names, sent
 
 KEYS = ["source", "lang", "tokenizer"]
 SCHEMA = "source string, lang string, tokenizer string, n_docs long, n_tokens long"
-#: Tokenizer versions that are patterns: a token is a match.
-PATTERNS = {"words-1": f"[^{SPACE}]+", "parts-1": r"[A-Za-z0-9\x80-\x{10FFFF}]+|[^A-Za-z0-9\x80-\x{10FFFF}\x20\x09-\x0D]"}
+#: Tokenizer versions that are patterns: a token is a match. Possessive, as no run need ever be given back.
+PATTERNS = {"words-1": f"[^{SPACE}]++", "parts-1": r"[A-Za-z0-9\x80-\x{10FFFF}]++|[^A-Za-z0-9\x80-\x{10FFFF}\x20\x09-\x0D]"}
 
 
 def pattern_counts(docs: DataFrame, versions: list[str], text: str = "text", revised=None) -> DataFrame:
