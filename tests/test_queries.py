@@ -1,4 +1,5 @@
 import importlib
+import re
 from collections import Counter
 
 import duckdb
@@ -68,7 +69,7 @@ def test_plans_stay_native(spark, sf):
 def test_batches_read_the_store(spark, sf):
     """Only partitions of regions that the batch meets; no lookup, no shuffle of rows to queries."""
     plan = q.QUERIES["region_box_batch_32"](spark, sf)._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [region_id" in plan and "SortMergeJoin" not in plan and plan.count("BroadcastHashJoin") == 1
+    assert re.search(r"PartitionFilters: \[[^\]]*region_id", plan) and "SortMergeJoin" not in plan and plan.count("BroadcastHashJoin") == 1
 
 
 def test_large_batches_are_cut_in_pieces(spark, sf):

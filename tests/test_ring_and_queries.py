@@ -8,7 +8,7 @@ from zonering.operators import adapt, baselines, measures, sqlapi, state
 from zonering.operators import regionquery as q
 from zonering.operators.feeding import feed, feed_cost, lookup, open_store, placed
 from zonering.plans import ring
-from zonering.plans.histogram import build_median, build_midpoint, build_range
+from zonering.plans.histogram import build_median, build_midpoint, build_range, group_drift, leaves_by
 from zonering.sources.shared import shared_path
 
 SPACE = Space((Dim("x", "x", 0, 16), Dim("y", "y", 0, 16)), 4)
@@ -160,10 +160,31 @@ def test_measures(spark, pts, trees):
     assert measures.shape(h, spark).agg(F.sum("volume")).first()[0] == pytest.approx(1.0)
     assert {r["mode"]: r.messages for r in feed_cost(fed.withColumn("g", F.lit("a")), "g").collect()} == {"single": 502, "bulk": sum(x > 0 for x in n)}
     assert measures.chi_square(measures.sample_error(fed, fed, h)).first().chi2 == 0
-    _, made = measures.build_cost(spark, {"one": lambda: 1})
-    assert made == {"one": 1}
-    t = measures.measured_throughput(spark, {"scan": lambda: pts.count()}, 1, 1).first()
-    assert t.queries == 1 and t.qps > 0
+    cost, made = measures.build_cost(spark, {"one": lambda: h}, pts)
+    assert made == {"one": h} and cost.first().leaves == len(h.leaves) and cost.first().rows == pts.count()
+    t = measures.measured_throughput(spark, {"scan": [lambda: pts.count()] * 3}, 1, 2).first()
+    assert t.queries == 3 and t.qps > 0
+
+
+def test_descent_profile_is_the_descent(spark, trees):
+    h = trees["midpoint"]
+    boxes = [(i, *(list(x) for x in a.boxes(SPACE)[0])) for i, a in enumerate(AREAS) if len(a.boxes(SPACE)) == 1]
+    got = {r.query_id: (r.nodes, r.regions) for r in q.descent_profile(spark.createDataFrame(boxes, "query_id long, lo array<long>, hi array<long>"), h).collect()}
+    for i, lo, hi in boxes:
+        seen = q.descend(h, [(lo, hi)])
+        assert got[i] == (len(seen), sum(leaf and hit for *_, leaf, hit, _ in seen))
+    with pytest.raises(ValueError):
+        q.descent_profile(spark.createDataFrame(boxes, "query_id long, lo array<long>, hi array<long>"), trees["median"])
+
+
+def test_groups_get_trees_of_their_own(spark, pts):
+    both = pts.where("id % 2 = 0").withColumn("g", F.lit(1).cast("long")).union(pts.where("id % 2 = 1 OR id < 100").withColumn("g", F.lit(2).cast("long")))
+    got = leaves_by(both, SPACE, "g", 16)
+    for g in (1, 2):
+        h = build_midpoint(both.where(F.col("g") == g), SPACE, 16)
+        assert sorted((r.depth, r.prefix, r.n) for r in got.where(F.col("g") == g).collect()) == sorted((n.depth, n.prefix, n.count) for n in h.leaves)
+    a, b = ({(r.depth, r.prefix) for r in got.where(F.col("g") == g).collect()} for g in (1, 2))
+    assert [tuple(r) for r in group_drift(got, "g").collect()] == [(2, len(a & b), len(a - b), len(b - a))]
 
 
 def test_hash_placement_balances_without_locality(pts, trees):

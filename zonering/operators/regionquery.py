@@ -171,19 +171,31 @@ def hops(n: int, model: str = "prefix", b: int = 4) -> float:
     return 0.0 if n <= 1 else math.log(n, 1 << b) if model == "prefix" else math.log2(n) / 2
 
 
-def region_query(store: DataFrame, h: Histogram, area: Area, where: str | None = None, columns: list[str] | None = None, exact_only_on_border: bool = False) -> DataFrame:
+def _among(regions: list[int]):
+    """Whether a row's region is one of these; runs of ids as ranges, as neighbours along the curve have."""
+    return F.expr(" OR ".join(f"region_id BETWEEN {a} AND {b}" for a, b in runs(regions)) or "false")
+
+
+#: Rows that one task may read: a query whose regions hold fewer is a single task, without a shuffle to merge its parts.
+TASK_ROWS = 1_000_000
+
+
+def region_query(store: DataFrame, h: Histogram, area: Area, where: str | None = None, columns: list[str] | None = None, exact_only_on_border: bool = False, train_share: float = 1.0) -> DataFrame:
     """Rows of a store (rows with region_id) in the area. On a stored table, the ids become partition filters.
 
-    exact_only_on_border: regions that lie wholly inside a box area skip the exact test.
+    exact_only_on_border: regions that lie wholly inside a box area skip the exact test. train_share: the share of the
+    rows on which h was trained; its counts tell whether the area's regions are worth more than one task.
     """
     boxes = area.boxes(h.space)
     regions = relevant(h, boxes)
+    rows = sum(h.leaf(r).count for r in regions) / train_share
     test = area.condition(h.space)
     if exact_only_on_border and area.shape == "box":
         inner = [(tuple(a + 1 for a in lo), tuple(b - 1 for b in hi)) for lo, hi in boxes]  # a border cell may stand out
         inside = [n.region_id for n in h.leaves if any(all(x >= a and y <= b for x, y, a, b in zip(n.lo, n.hi, lo, hi)) for lo, hi in inner)]
-        test = F.col("region_id").isin(inside) | test if inside else test
-    out = store.where(F.col("region_id").isin(regions)).where(test)
+        test = _among(inside) | test if inside else test
+    out = store.where(_among(regions)).where(test)
+    out = out.coalesce(1) if rows <= TASK_ROWS else out
     out = out.where(where) if where else out
     return out.select(*columns) if columns else out
 
@@ -244,7 +256,7 @@ def region_query_batch(store: DataFrame, h: Histogram, queries: DataFrame, max_h
     if few.num_rows <= max_hits:
         regions = sorted(set(few["region_id"].to_pylist()))
         known = F.broadcast(spark.createDataFrame(few, hits.schema))
-        return store.where(F.col("region_id").isin(regions)).join(known, "region_id").where(inside).drop("lo", "hi")
+        return store.where(_among(regions)).join(known, "region_id").where(inside).drop("lo", "hi")
     depth = min(h.space.bits, grid_depth(h, 4 * len(h.leaves)) + 2)
     pieces = on_grid(queries.select("query_id", "lo", "hi"), h.space, depth).withColumnRenamed("g", "__g")
     at = F.shiftright("z", h.space.d * (h.space.bits - depth))

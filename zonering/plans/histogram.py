@@ -74,6 +74,9 @@ class Histogram:
         shift = self.space.d * (self.space.bits - n.depth)
         return (n.prefix << shift, n.prefix + 1 << shift)
 
+    def leaf(self, region: int) -> Node:
+        return self.leaves[region]
+
     def rows(self) -> list[tuple]:
         return [(n.region_id, n.depth, n.prefix, *self.z_range(n), list(n.lo), list(n.hi), n.count) for n in self.leaves]
 
