@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass, field
+from datetime import datetime, timedelta
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -34,6 +35,14 @@ class Dim:
         x = F.expr(self.expr).cast("double")
         return F.lit(float(self.lo)) + F.pmod(x - self.lo, F.lit(float(self.hi - self.lo))) if self.periodic else x
 
+    def about(self, a: float, b: float) -> Column | None:
+        """A test of a time itself, a day wider than [a, b) so that no clock matters: unlike one of ``value``, it reaches the scan."""
+        try:
+            ends = [datetime.fromisoformat(str(self.lo)) + timedelta(days=d, microseconds=math.floor(x)) for x, d in ((a, -1), (b, 1))]
+        except (OverflowError, ValueError):
+            return None
+        return F.expr(f"{self.expr} >= TIMESTAMP_NTZ'{ends[0]}' AND {self.expr} < TIMESTAMP_NTZ'{ends[1]}'")
+
     def cell(self, x: float, bits: int, up: bool = False) -> int:
         """Cell of a value of the domain, on the driver; up: the first cell that begins at or after it."""
         at = x * (1 << bits) / self.micros if self.days else (x - self.lo) / (self.hi - self.lo) * (1 << bits)

@@ -89,6 +89,8 @@ class Area:
                 else:
                     kind = "long" if dim.days else "double"
                     tests.append((v >= F.lit(a).cast(kind)) & (v < F.lit(b).cast(kind)))
+                    if dim.days and (wide := dim.about(a, b)) is not None:
+                        tests.append(wide)
             return reduce(lambda x, y: x & y, tests)
         return self.distance(space) <= float(self.radius)
 
