@@ -13,9 +13,8 @@ from pyspark.sql import types as T
 
 from ..functions.space import Space, morton, with_cells, with_curve
 from ..plans.histogram import Histogram
+from ..sources.shared import sent
 
-#: Leaves that may be broadcast, and grid rows they may become.
-MAX_BROADCAST = 200_000
 CASE_LEAVES = 256
 
 
@@ -26,7 +25,7 @@ def placed(df: DataFrame, space: Space, out_of_domain: str = "clamp") -> DataFra
 
 def hinted(df: DataFrame, h: Histogram) -> DataFrame:
     """A frame with a few rows for each region, hinted for broadcast if the histogram is small enough."""
-    return F.broadcast(df) if len(h.leaves) <= MAX_BROADCAST else df
+    return sent(df, len(h.leaves))
 
 
 def grid_depth(h: Histogram, limit: int = 20_000) -> int:
@@ -91,7 +90,7 @@ def lookup(df: DataFrame, h: Histogram, strategy: str = "join", owners: list[tup
         if not h.aligned or h.curve != "z" or len(h.leaves) > CASE_LEAVES:
             raise ValueError("case: for at most 256 leaves that are intervals of the Z curve")
         out = df.withColumn("region_id", _case(h))
-        return out if owners is None else out.join(F.broadcast(spark.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string")), "region_id", "left")
+        return out if owners is None else out.join(sent(spark.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string"), len(owners)), "region_id", "left")
     depth = grid_depth(h)
     leaves = on_grid(h.leaves_df(spark).select("region_id", "z_lo", "z_hi", "lo", "hi"), space, depth)
     if owners is not None:

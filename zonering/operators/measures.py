@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from ..plans.histogram import Histogram
 from ..plans.ring import Ring, assign, moves
-from ..sources.shared import shared_table
+from ..sources.shared import sent, shared_table
 from .feeding import hinted
 from .regionquery import hops, query_plan, relevant_batch
 
@@ -107,7 +107,7 @@ def recall(answer: DataFrame, truth: DataFrame) -> DataFrame:
 def colocation(pairs: DataFrame, assigned: DataFrame, key: str, owners: list[tuple], scheme: str) -> DataFrame:
     """(scheme, pairs, same_region, same_peer) of near pairs (left_id < right_id); assigned: key and region_id."""
     spark = pairs.sparkSession
-    own = F.broadcast(spark.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string"))
+    own = sent(spark.createDataFrame([(o[0], o[2]) for o in owners], "region_id long, peer string"), len(owners))
     at = assigned.select(F.col(key).alias("k"), "region_id").join(own, "region_id")
     a, b = (at.select(F.col("k").alias(f"{s}_id"), F.col("region_id").alias(f"{s}_r"), F.col("peer").alias(f"{s}_p")) for s in ("left", "right"))
     both = pairs.where("left_id < right_id").join(a, "left_id").join(b, "right_id")

@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.space import Space, hilbert, interleave, with_cells, with_curve
-from ..sources.shared import shared_table
+from ..sources.shared import sent, shared_table
 
 LEAVES = "region_id long, depth int, prefix long, z_lo long, z_hi long, lo array<long>, hi array<long>, train_count long"
 
@@ -206,7 +206,7 @@ def _leaf_counts(levels: DataFrame, space: Space, inner: set[tuple[int, int]]) -
     spark = levels.sparkSession
     wanted = {(d + 1, p << space.d | j) for d, p in inner for j in range(1 << space.d)} | {(0, 0)}
     names = spark.createDataFrame(sorted(wanted), "depth int, prefix long")
-    return {(r.depth, r.prefix): r.n for r in levels.join(F.broadcast(names), ["depth", "prefix"]).collect()}
+    return {(r.depth, r.prefix): r.n for r in levels.join(sent(names, len(wanted)), ["depth", "prefix"]).collect()}
 
 
 def build_midpoint(train: DataFrame, space: Space, target: int | None = None, threshold: int | None = None, weight: str | None = None, min_split: int = 2, curve: str = "z") -> Histogram:
@@ -241,7 +241,7 @@ def build_topdown(train: DataFrame, space: Space, threshold: int) -> Histogram:
     for depth in range(space.bits + 1):
         names = train.sparkSession.createDataFrame([(p,) for _, p in front], "prefix long")
         shift = space.d * (space.bits - depth)
-        found = cells.groupBy(F.shiftright("z", shift).alias("prefix")).agg(F.sum("n").alias("n")).join(F.broadcast(names), "prefix").collect()
+        found = cells.groupBy(F.shiftright("z", shift).alias("prefix")).agg(F.sum("n").alias("n")).join(sent(names, len(front)), "prefix").collect()
         counts |= {(depth, r.prefix): r.n for r in found}
         split = [(depth, r.prefix) for r in found if r.n > threshold and depth < space.bits]
         inner.update(split)
@@ -312,7 +312,7 @@ def build_median(train: DataFrame, space: Space, target: int | None = None, thre
         fresh = sorted(chosen - split)
         if not fresh:
             break
-        front = cells.join(F.broadcast(train.sparkSession.createDataFrame([(i,) for i in fresh], "node long")), "node")
+        front = cells.join(sent(train.sparkSession.createDataFrame([(i,) for i in fresh], "node long"), len(fresh)), "node")
         cuts = {}
         for r in _medians(front, space).collect():
             n = nodes[r.node]
@@ -329,7 +329,7 @@ def build_median(train: DataFrame, space: Space, target: int | None = None, thre
         fields = ", ".join(f"s{i} long" for i in range(space.d))
         moves = train.sparkSession.createDataFrame([(i, start[i], *cuts[i]) for i in fresh], f"node long, first long, {fields}")
         quadrant = sum((F.when(F.col(c) >= F.col(f"s{i}"), 1 << i).otherwise(0) for i, c in enumerate(space.cells)), F.lit(0))
-        cells = cells.join(F.broadcast(moves), "node", "left").select("z", *space.cells, "n", F.coalesce(F.col("first") + quadrant, F.col("node")).alias("node"))
+        cells = cells.join(sent(moves, len(fresh)), "node", "left").select("z", *space.cells, "n", F.coalesce(F.col("first") + quadrant, F.col("node")).alias("node"))
         cells = shared_table(cells, "cells")
         for r in cells.where(F.col("node") >= min(start.values())).groupBy("node").agg(F.sum("n").alias("n")).collect():
             nodes[r.node].count = r.n

@@ -634,8 +634,9 @@ def xmatch_costs(spark, sf):
 @query(f"WITH {S.points('events')},{S.tree('events', 160)},{S.regions()} SELECT region_id, count(*) AS n, round(count(*) / any_value((hi0 - lo0) * (hi1 - lo1)), 6) AS density FROM reg JOIN (SELECT region_id, lo0, hi0, lo1, hi1 FROM leaf) USING (region_id) GROUP BY region_id")
 def density_map(spark, sf):
     cells = F.aggregate(F.zip_with("lo", "hi", lambda a, b: b - a), F.lit(1).cast("long"), lambda x, y: x * y)
-    box = tree(spark, sf, "events").leaves_df(spark).select("region_id", cells.alias("area"))
-    return at(spark, sf, "events").groupBy("region_id").agg(F.count("*").alias("n")).join(F.broadcast(box), "region_id").select("region_id", "n", F.round(F.col("n") / F.col("area"), 6).alias("density"))
+    h = tree(spark, sf, "events")
+    box = h.leaves_df(spark).select("region_id", cells.alias("area"))
+    return at(spark, sf, "events").groupBy("region_id").agg(F.count("*").alias("n")).join(hinted(box, h), "region_id").select("region_id", "n", F.round(F.col("n") / F.col("area"), 6).alias("density"))
 
 
 @query(f"SELECT a.event_id AS left_id, round(avg(b.value) FILTER (WHERE b.event_type = 'click'), 6) AS click, round(avg(b.value) FILTER (WHERE b.event_type = 'view'), 6) AS \"view\" FROM events a JOIN events b ON a.event_type = 'purchase' AND b.event_type IN ('click', 'view') AND {_GAP} GROUP BY a.event_id")

@@ -6,6 +6,7 @@ import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_path(spark: SparkSession, label: str) -> str:
@@ -25,3 +26,12 @@ def shared_table(df: DataFrame, label: str) -> DataFrame:
     path = shared_path(df.sparkSession, label)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+#: Rows of metadata (leaves, nodes, owners) that may be broadcast.
+MAX_SENT = 200_000
+
+
+def sent(df: DataFrame, rows: int) -> DataFrame:
+    """df, made of so many rows, hinted for broadcast if these are few."""
+    return F.broadcast(df) if rows <= MAX_SENT else df
