@@ -49,6 +49,15 @@ def test_round_trip(height, width, samples, how, predictor, tile, strip, order):
     assert [g[0] for g in got] == [0, 1] and all((g[1] == p).all() and g[2:] == (how, predictor) for g, p in zip(got, pages))
 
 
+@settings(deadline=None)
+@given(st.integers(1, 40), st.integers(1, 40), st.sampled_from([1, 3]), st.sampled_from([tiff.NONE, tiff.LZW, tiff.DEFLATE, tiff.PACKBITS]), st.sampled_from([1, 2]), st.sampled_from([None, (16, 32)]), st.integers(1, 50), st.sampled_from("<>"), st.sampled_from([1, 2]), st.sampled_from([np.uint8, np.uint16]))
+def test_round_trip_of_wide_samples_and_planes(height, width, samples, how, predictor, tile, strip, order, planar, kind):
+    image = np.random.default_rng(height * 41 + width).integers(0, np.iinfo(kind).max, (height, width, samples), kind, endpoint=True)
+    media = tiff.encode([(image, how, predictor, tile, strip, planar)], order)
+    ((_, got, *rest),) = tiff.decode(media)
+    assert (got == image).all() and got.itemsize == image.itemsize and rest == [how, predictor]
+
+
 def test_damage(spark):
     good = tiff.encode([(np.zeros((4, 4), np.uint8), tiff.DEFLATE, 1, None, 4)])
     loop = bytearray(good)
@@ -64,8 +73,8 @@ def test_pages_after_an_unreadable_one(spark):
     pages = [(np.full((4, 4 + k), k, np.uint8), tiff.NONE, 1, None, 4) for k in range(4)]
     media = bytearray(tiff.encode(pages))
     wide, far = (media.index(struct.pack("<HHI", tag, kind, 1), at) for tag, kind, at in ((tiff.BITS, 3, 0), (tiff.STRIP_OFFSETS, 4, 0)))
-    wide = media.index(struct.pack("<HHI", tiff.BITS, 3, 1), wide + 1)  # the second page claims 16 bits
-    struct.pack_into("<H", media, wide + 8, 16)
+    wide = media.index(struct.pack("<HHI", tiff.BITS, 3, 1), wide + 1)  # the second page claims 32 bits
+    struct.pack_into("<H", media, wide + 8, 32)
     far = media.index(struct.pack("<HHI", tiff.STRIP_OFFSETS, 4, 1), media.index(struct.pack("<HHI", tiff.STRIP_OFFSETS, 4, 1), far + 1) + 1)
     struct.pack_into("<II", media, far + 4, 9, 1 << 30)  # the third page's offsets lie beyond the end
     rows = sorted(tiff.decode_pages(spark.createDataFrame([(1, bytes(media))], "id int, media binary")).collect(), key=lambda r: r.page)

@@ -1,8 +1,8 @@
 """TIFF media columns: directories are walked, PackBits, LZW or deflate strips and tiles decoded, predictors undone; a row for each page.
 
-``decode`` reads classic TIFF of either byte order with 8-bit samples, one or more samples a pixel in one plane, strips
-or tiles, compression 1 (none), 5 (LZW), 8 or 32946 (deflate) and 32773 (PackBits), predictor 1 or 2. ``encode`` writes
-what ``decode`` reads. Directories that point back to one seen before end with an error instead of a loop.
+``decode`` reads classic TIFF of either byte order with samples of 8 or 16 bits, one or more samples a pixel in one plane or
+in planes of their own, strips or tiles, compression 1 (none), 5 (LZW), 8 or 32946 (deflate) and 32773 (PackBits),
+predictor 1 or 2. ``encode`` writes what ``decode`` reads. Pixels of 16 bits are given with the low byte first. Directories that point back to one seen before end with an error instead of a loop.
 
 A directory's claims are checked before anything is allocated: a page, strip or tile of more than ``max_page_bytes``
 samples, or one with too few strips, is unreadable, and decoders stop at the bytes that a strip or tile may have.
@@ -192,29 +192,35 @@ def directories(media: bytes):
 def decode_page(media: bytes, d: dict, max_page_bytes: int = MAX_PAGE_BYTES):
     """The page of a directory's entries: (array of height x width x samples, compression, predictor)."""
     one = lambda tag, default=None: d[tag][0] if tag in d else default
-    width, height, samples, how, predictor = one(WIDTH), one(HEIGHT), one(SAMPLES, 1), one(COMPRESSION, 1), one(PREDICTOR, 1)
-    if width is None or height is None or set(d.get(BITS, (8,))) != {8} or one(PLANAR, 1) != 1 and samples > 1 or predictor not in (1, 2):
-        raise ValueError("only 8-bit samples in one plane are read")
+    width, height, samples, how, predictor, planar = one(WIDTH), one(HEIGHT), one(SAMPLES, 1), one(COMPRESSION, 1), one(PREDICTOR, 1), one(PLANAR, 1)
+    bits = set(d.get(BITS, (8,)))
+    if width is None or height is None or bits not in ({8}, {16}) or planar not in (1, 2) or predictor not in (1, 2):
+        raise ValueError("only samples of 8 or 16 bits, whole or with differences, are read")
+    size = bits.pop() // 8
+    stored, kind = np.dtype(f"{'<' if media[:2] == b'II' else '>'}u{size}"), np.dtype(f"<u{size}")
+    planes, each = (samples, 1) if planar == 2 else (1, samples)
     tiled = TILE_OFFSETS in d
     w, h = (one(TILE_WIDTH), one(TILE_HEIGHT)) if tiled else (width, min(height, one(ROWS_PER_STRIP, height)))
     offsets, sizes = (d[TILE_OFFSETS], d[TILE_BYTES]) if tiled else (d[STRIP_OFFSETS], d[STRIP_BYTES])
-    if min(width, height, samples, w, h) < 1 or max(width * height, w * h) * samples > max_page_bytes:
+    if min(width, height, samples, w, h) < 1 or max(width * height, w * h) * samples * size > max_page_bytes:
         raise ValueError(f"a page of {width} x {height} x {samples} samples in parts of {w} x {h} is empty or beyond the bound")
     across = -(-width // w)
     parts = across * -(-height // h)
-    if min(len(offsets), len(sizes)) < parts:
+    if min(len(offsets), len(sizes)) < parts * planes:
         raise ValueError("strips or tiles are missing")
-    image = np.zeros((height, width, samples), np.uint8)
-    for k in range(parts):
-        y, x = k // across * h, k % across * w
-        rows, cols = h if tiled else min(h, height - y), w
-        raw = _unpack(how, media[offsets[k] : offsets[k] + sizes[k]], rows * cols * samples)
-        if len(raw) < rows * cols * samples:
-            raise ValueError("a strip or tile is too short")
-        part = np.frombuffer(raw, np.uint8, rows * cols * samples).reshape(rows, cols, samples)
-        if predictor == 2:
-            part = np.cumsum(part, axis=1, dtype=np.uint8)
-        image[y : y + rows, x : x + cols] = part[: height - y, : width - x]
+    image = np.zeros((height, width, samples), kind)
+    for plane in range(planes):
+        for k in range(parts):
+            y, x, at = k // across * h, k % across * w, plane * parts + k
+            rows, cols = h if tiled else min(h, height - y), w
+            n = rows * cols * each
+            raw = _unpack(how, media[offsets[at] : offsets[at] + sizes[at]], n * size)
+            if len(raw) < n * size:
+                raise ValueError("a strip or tile is too short")
+            part = np.frombuffer(raw, stored, n).reshape(rows, cols, each)
+            if predictor == 2:
+                part = np.cumsum(part, axis=1, dtype=kind)
+            image[y : y + rows, x : x + cols, plane : plane + each] = part[: height - y, : width - x]
     return image, how, predictor
 
 
@@ -225,27 +231,30 @@ def decode(media: bytes):
 
 
 def encode(pages, order: str = "<") -> bytes:
-    """A TIFF of pages: (array of height x width [x samples], compression, predictor, tile (width, height) or None, rows per strip)."""
+    """A TIFF of pages: (array of height x width [x samples] of 8 or 16 bits, compression, predictor, tile (width, height) or None, rows per strip[, planar: 2 for a plane for each sample])."""
     out = bytearray((b"II*\0" if order == "<" else b"MM\0*") + b"\0" * 4)
     link = 4
-    for image, how, predictor, tile, strip in pages:
-        image = np.asarray(image, np.uint8)
-        image = image.reshape(*image.shape[:2], -1)
+    for image, how, predictor, tile, strip, *planar in pages:
+        image = np.asarray(image)
+        kind = np.dtype(np.uint16 if image.dtype == np.uint16 else np.uint8)
+        image = image.astype(kind, copy=False).reshape(*image.shape[:2], -1)
         height, width, samples = image.shape
+        planar = planar[0] if planar else 1
         w, h = tile or (width, strip)
         offsets, sizes = [], []
-        for y in range(0, height, h):
-            for x in range(0, width, w):
-                part = image[y : y + h, x : x + w]
-                if tile:
-                    part = np.pad(part, ((0, h - part.shape[0]), (0, w - part.shape[1]), (0, 0)))
-                if predictor == 2:
-                    part = np.diff(part, axis=1, prepend=np.zeros((len(part), 1, samples), np.uint8))
-                data = _pack(how, np.ascontiguousarray(part).tobytes())
-                offsets.append(len(out))
-                sizes.append(len(data))
-                out += data + b"\0" * (len(data) % 2)
-        entries = [(WIDTH, 4, [width]), (HEIGHT, 4, [height]), (BITS, 3, [8] * samples), (COMPRESSION, 3, [how]), (PHOTOMETRIC, 3, [1]), (SAMPLES, 3, [samples]), (PREDICTOR, 3, [predictor])]
+        for plane in [image] if planar == 1 else [image[:, :, i : i + 1] for i in range(samples)]:
+            for y in range(0, height, h):
+                for x in range(0, width, w):
+                    part = plane[y : y + h, x : x + w]
+                    if tile:
+                        part = np.pad(part, ((0, h - part.shape[0]), (0, w - part.shape[1]), (0, 0)))
+                    if predictor == 2:
+                        part = np.diff(part, axis=1, prepend=np.zeros((len(part), 1, part.shape[2]), kind))
+                    data = _pack(how, np.ascontiguousarray(part, kind.newbyteorder(order)).tobytes())
+                    offsets.append(len(out))
+                    sizes.append(len(data))
+                    out += data + b"\0" * (len(data) % 2)
+        entries = [(WIDTH, 4, [width]), (HEIGHT, 4, [height]), (BITS, 3, [8 * kind.itemsize] * samples), (COMPRESSION, 3, [how]), (PHOTOMETRIC, 3, [1]), (SAMPLES, 3, [samples]), (PLANAR, 3, [planar]), (PREDICTOR, 3, [predictor])]
         entries += [(TILE_WIDTH, 4, [w]), (TILE_HEIGHT, 4, [h]), (TILE_OFFSETS, 4, offsets), (TILE_BYTES, 4, sizes)] if tile else [(STRIP_OFFSETS, 4, offsets), (ROWS_PER_STRIP, 4, [h]), (STRIP_BYTES, 4, sizes)]
         fields = []
         for tag, kind, values in sorted(entries):
@@ -270,7 +279,7 @@ def text_page(payload: bytes):
     return (image, how, 2 if how == DEFLATE else 1, tile, 256), "<>"[kind // 6 % 2]
 
 
-PAGE = [T.StructField("page", T.IntegerType()), T.StructField("width", T.LongType()), T.StructField("height", T.LongType()), T.StructField("samples", T.IntegerType()), T.StructField("compression", T.StringType()), T.StructField("mean", T.DoubleType()), T.StructField("pixels", T.BinaryType()), T.StructField("error", T.StringType())]
+PAGE = [T.StructField("page", T.IntegerType()), T.StructField("width", T.LongType()), T.StructField("height", T.LongType()), T.StructField("samples", T.IntegerType()), T.StructField("bits", T.IntegerType()), T.StructField("compression", T.StringType()), T.StructField("mean", T.DoubleType()), T.StructField("pixels", T.BinaryType()), T.StructField("error", T.StringType())]
 NAMES = {NONE: "none", LZW: "lzw", DEFLATE: "deflate", OLD_DEFLATE: "deflate", PACKBITS: "packbits"}
 BATCH_BYTES = 8 << 20
 UNREADABLE = (ValueError, struct.error, zlib.error, IndexError, KeyError, TypeError, ZeroDivisionError, OverflowError, MemoryError)
@@ -316,7 +325,7 @@ def encode_texts(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def decode_pages(df: DataFrame, media: str = "media", max_page_bytes: int = MAX_PAGE_BYTES) -> DataFrame:
-    """df with a row for each page of its TIFF column: page, width, height, samples, compression, mean, pixels, error."""
+    """df with a row for each page of its TIFF column: page, width, height, samples, bits, compression, mean, pixels, error."""
     out = free_names(df, *[f.name for f in PAGE], "__bytes").withColumn("__bytes", F.col(media))
     kind, arrow = _added(out, PAGE)
     keep, limit = len(out.columns) - 1, BATCH_BYTES
@@ -331,16 +340,16 @@ def decode_pages(df: DataFrame, media: str = "media", max_page_bytes: int = MAX_
                         for page, d in enumerate(directories(data)):
                             try:
                                 image, how, _ = decode_page(data, d, max_page_bytes)
-                                rows.append([page, image.shape[1], image.shape[0], image.shape[2], NAMES[how], float(image.mean()) if image.size else 0.0, image.tobytes(), None])
+                                rows.append([page, image.shape[1], image.shape[0], image.shape[2], 8 * image.itemsize, NAMES[how], float(image.mean()) if image.size else 0.0, image.tobytes(), None])
                                 held += image.nbytes
                             except UNREADABLE as e:
-                                rows.append([page, None, None, None, None, None, None, f"{type(e).__name__}: {e}"])
+                                rows.append([page, *[None] * (len(PAGE) - 2), f"{type(e).__name__}: {e}"])
                             picks.append(i)
                             if held >= limit:
                                 yield _emit(arrow, rows, batch, picks, keep)
                                 rows, picks, held = [], [], 0
                     except UNREADABLE as e:  # no further directory can be found
-                        rows.append([None, None, None, None, None, None, None, f"{type(e).__name__}: {e}"])
+                        rows.append([*[None] * (len(PAGE) - 1), f"{type(e).__name__}: {e}"])
                         picks.append(i)
             yield _emit(arrow, rows, batch, picks, keep)
             rows, picks = [], []
