@@ -12,8 +12,8 @@ from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Characters that separate words, as a class that Java, RE2 and Python read alike.
-SPACE = r"\x20\x09-\x0D"
+#: Characters that separate words, as a class that Java, RE2 and Python read alike; one by one, which Java tests by a table.
+SPACE = r"\x20\x09\x0A\x0B\x0C\x0D"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -117,7 +117,7 @@ def lowered(column):
 
 def n_words(column):
     """Number of maximal runs of characters that are no white space; 0 for null."""
-    return F.coalesce(F.regexp_count(column, F.lit(f"[^{SPACE}]++")), F.lit(0)).cast("long")
+    return F.coalesce(F.regexp_count(column, F.lit(f"[^{SPACE}]+")), F.lit(0)).cast("long")
 
 
 def quoted(name: str):

@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import base64
 import pickle
+import string
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -25,8 +26,10 @@ from .common import SPACE, free_names, sent
 
 KEYS = ["source", "lang", "tokenizer"]
 SCHEMA = "source string, lang string, tokenizer string, n_docs long, n_tokens long"
-#: Tokenizer versions that are patterns: a token is a match. Possessive, as no run need ever be given back.
-PATTERNS = {"words-1": f"[^{SPACE}]++", "parts-1": r"[A-Za-z0-9\x80-\x{10FFFF}]++|[^A-Za-z0-9\x80-\x{10FFFF}\x20\x09-\x0D]"}
+_LETTERS = string.digits + string.ascii_letters
+_SYMBOLS = "".join(f"\\x{b:02X}" for b in range(128) if chr(b) not in _LETTERS and b != 32 and not 9 <= b <= 13)
+#: Tokenizer versions that are patterns: a token is a match. Parts are runs of letters, digits and all beyond ASCII, and single other characters.
+PATTERNS = {"words-1": f"[^{SPACE}]+", "parts-1": rf"[{_LETTERS}\x{{80}}-\x{{10FFFF}}]+|[{_SYMBOLS}]"}
 
 
 def pattern_counts(docs: DataFrame, versions: list[str], text: str = "text", revised=None) -> DataFrame:
