@@ -121,7 +121,8 @@ def lzw_decode(data: bytes, limit: int = MAX_PAGE_BYTES) -> bytes:
     while True:
         if bits < width:
             part = data[at : at + 64]
-            held, known = held + sum(map(len, out[known:])), len(out)
+            if len(out) - known > 256:
+                held, known = held + sum(map(len, out[known:])), len(out)
             if not part or held >= limit:
                 return b"".join(out)
             acc, bits, at = (acc & ((1 << bits) - 1)) << 8 * len(part) | int.from_bytes(part, "big"), bits + 8 * len(part), at + len(part)
