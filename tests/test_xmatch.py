@@ -31,6 +31,24 @@ def test_planar_equals_nested_loop(spark, radius):
     assert pairs(back) == pairs(xmatch(a, b, radius))
 
 
+def test_nested_loop_spreads_over_tasks_and_tests_places_once(spark, monkeypatch):
+    from zonering.operators import xmatch as module
+
+    monkeypatch.setattr(module, "BLOCK", 7)
+    rng = random.Random(5)
+    sides = [[(i, float(rng.randrange(-3, 4)), round(rng.uniform(-5, 5), 1)) for i in range(n)] for n in (90, 60)]
+    sides = [[*s, *[(i + 1000 * k, x, y) for k in (1, 2) for i, x, y in s], s[0], (7777, -0.0, 0.0), (None, 0.0, 0.0)] for s in sides]
+    a, b = (catalog(spark, s) for s in sides)
+    key = lambda p: tuple((x is None, x) for x in p)
+    for radius in (0.0, 0.7):
+        want = [(i, j) for i, x, y in sides[0] for j, u, v in sides[1] if ((x - u) ** 2 + (y - v) ** 2) ** 0.5 <= radius]
+        got = xmatch_naive(a, b, radius)
+        assert sorted(((r.left_id, r.right_id) for r in got.collect()), key=key) == sorted(want, key=key) and want
+    one = Catalog(a.df.coalesce(1), a.key, a.coordinates)  # a file in one piece
+    assert "REPARTITION_BY_NUM" in xmatch_naive(one, b, 0.7)._jdf.queryExecution().executedPlan().toString()
+    assert xmatch_naive(a, Catalog(b.df.limit(0), b.key, b.coordinates), 0.7).count() == xmatch_naive(Catalog(a.df.limit(0), a.key, a.coordinates), b, 0.7).count() == 0
+
+
 def sky(spark, seed):
     rng = random.Random(seed)
     rows = [(i, rng.random() * 360, rng.choice([rng.uniform(-90, 90), rng.uniform(85, 90), -90.0])) for i in range(150)]

@@ -156,10 +156,33 @@ def xmatch_regions(left: DataFrame, right: DataFrame, h: Histogram, tolerance_ce
     return region_candidates(left, right, h, tolerance_cells, reach).where(condition)
 
 
+#: Pairs of places that one task of a nested loop tests, and right places in a block.
+TASK_PAIRS, BLOCK = 1 << 28, 1024
+
+
 def xmatch_naive(left: Catalog, right: Catalog, radius: float, metric: str = "planar") -> DataFrame:
-    """All pairs, tested: the baseline for small inputs, never for large ones."""
-    pairs = left.rows("left").crossJoin(right.rows("right")).withColumn("dist", _distance(metric, len(left.coordinates)))
-    return pairs.where(F.col("dist") <= radius).select("left_id", "right_id", "dist")
+    """All pairs of places, tested one by one: the baseline; its work is the product of both sides' distinct coordinates.
+
+    Objects at one place are tested once, for all of them, and joined to what remains. A first pass counts places, and the
+    left ones are dealt into as many tasks as keep each at about TASK_PAIRS pairs. The right ones come in blocks, rows
+    with an array of each coordinate: each left place walks through each block. Planar pairs are first tested by their
+    gap in the widest dimension: one beyond the radius decides.
+    """
+    d, a, b = len(left.coordinates), left.rows("left"), right.rows("right")
+    at_left, at_right = ([f"{side}{i}" for i in range(d)] for side in ("left", "right"))
+    here, there = a.select(*at_left).distinct(), b.select(*at_right).distinct()
+    n, *spans = here.agg(F.count("*"), *[(F.max(c) - F.min(c)).cast("double").alias(f"span_{c}") for c in at_left]).first()
+    m = there.count()
+    tasks = max(1, min(n, max(a.sparkSession.sparkContext.defaultParallelism, -(-n * m // TASK_PAIRS))))
+    wide = max(range(d), key=lambda i: spans[i] or 0.0)
+    blocks = there.groupBy(F.pmod(F.xxhash64(*at_right), F.lit(max(1, -(-m // BLOCK)))).alias("block")).agg(F.collect_list(F.struct(*at_right)).alias("r"))
+    blocks = blocks.select(*[F.col(f"r.{c}").alias(f"all_{c}") for c in at_right])
+    pairs = here.repartition(tasks).crossJoin(blocks).select("*", F.posexplode(f"all_right{wide}").alias("at", f"right{wide}"))
+    if metric == "planar":  # the square of a gap below 1e-150 may vanish
+        pairs = pairs.where(F.abs(F.col(f"left{wide}") - F.col(f"right{wide}")) <= max(float(radius), 1e-150))
+    pairs = pairs.select("*", *[F.get(f"all_{c}", "at").alias(c) for c in at_right if c != f"right{wide}"])
+    near = pairs.withColumn("dist", _distance(metric, d)).where(F.col("dist") <= radius).select(*at_left, *at_right, "dist")
+    return near.join(a, at_left).join(b, at_right).select("left_id", "right_id", "dist")
 
 
 def best_window(pairs: DataFrame) -> DataFrame:
