@@ -1,7 +1,7 @@
 """A training corpus from raw documents in five stages, each written as Parquet and read again by the next.
 
-Quality: rejected documents go. Near duplicates: one document of each group stays;
-groups are linked by a Jaccard similarity of 0.8 or more of shingles of five words. Decontamination: documents that hold
+Quality: rejected documents go. Near duplicates: one document of each group stays; candidates are SimHash groups within 7
+bits, and what shares MinHash keys, and link by a Jaccard similarity of 0.8 or more of shingles of five words. Decontamination: documents that hold
 a benchmark passage go. Secrets: each found span is replaced in the text. Mixing: the remaining documents, each with
 the number of words that the mix takes of it. All stages but the last return the columns of documents; the last adds
 size, source_size, target and taken.
@@ -22,7 +22,7 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return resemblance.drop_resembling(docs, shingle=5, similarity=0.8)
+    return resemblance.drop_resembling(docs, shingle=5, distance=7, similarity=0.8)
 
 
 def decontaminate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

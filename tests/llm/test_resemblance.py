@@ -60,6 +60,37 @@ def test_groups_equal_brute_force(spark, monkeypatch, chunk):
     assert got == brute_groups(rows)
 
 
+def test_stage_takes_simhash_groups(spark, sf, monkeypatch):
+    from zonering.llm import simhash
+
+    made, real = [], simhash.link_forest
+    monkeypatch.setattr(simhash, "link_forest", lambda fps, distance: made.append(distance) or real(fps, distance))
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    corpus_pipeline.near_dedup_stage(spark, docs, sf).count()
+    assert made == [7]
+
+
+def test_simhash_groups_alone_bring_verified_links(spark):
+    """Without MinHash keys, what SimHash links within 7 bits is still found."""
+    from pyspark.sql import functions as F
+
+    from zonering.llm import graph
+    from zonering.llm.simhash import fingerprint
+
+    rows = families(11, 15, 12)
+    prints = [(resemblance.node_of(resemblance.shingle_set(t.encode())), int(np.uint64(fingerprint(t.encode(), 5)).view(np.int64)), i) for i, t in rows]
+    near = [(a, b) for a in prints for b in prints if a[0] < b[0] and bin((a[1] ^ b[1]) & (1 << 64) - 1).count("1") <= 7]
+    keys = resemblance.group_keys(spark.createDataFrame([p[:2] for p in prints], "node long, fp long"), 7)
+    key = {r.node: r.key for r in keys.collect()}
+    assert near and all(key[a[0]] == key[b[0]] for a, b in near) and len(set(key.values())) > 15
+    nodes = spark.createDataFrame([(n, i, []) for n, _, i in prints], "node long, least long, bands array<long>").groupBy("node").agg(F.min("least").alias("least"), F.first("bands").alias("bands"))
+    edges = resemblance.link_forest(nodes, spark.createDataFrame(rows, "id long, text string"), 5, 0.8, keys)
+    root = {r.node: r.root for r in graph.components(edges).collect()}
+    sets = {resemblance.node_of(resemblance.shingle_set(t.encode())): brute_set(t) for _, t in rows}
+    close = [(a[0], b[0]) for a, b in near if len(sets[a[0]] & sets[b[0]]) / len(sets[a[0]] | sets[b[0]]) >= 0.8]
+    assert close and all(root[a] == root[b] for a, b in close)
+
+
 def test_given_documents(spark, sf):
     docs = spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text")
     got = {r.doc_id: r.component_id for r in resemblance.resembling(docs).collect()}

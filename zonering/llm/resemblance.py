@@ -1,8 +1,10 @@
-"""Near-duplicates by the resemblance of word shingles: MinHash candidates, verified by the exact Jaccard similarity.
+"""Near-duplicates by SimHash groups and the resemblance of word shingles, verified by the exact Jaccard similarity.
 
-A text's set holds the XXH64 values of its shingles of ``shingle`` words (words as in ``simhash``). Two texts link if the
+Candidates come first from ``simhash``: fingerprints of the same shingles, linked by chains at ``distance`` or fewer bits;
+texts of one of its groups are candidates. At 64 bits these miss many pairs at a similarity of 0.8 (README), so further
+candidates come from MinHash keys. A text's set holds the XXH64 values of its shingles of ``shingle`` words (words as in ``simhash``). Two texts link if the
 Jaccard similarity of their sets is ``similarity`` or more. BANDS x ROWS = 40 x 6 minima of linear hash functions give
-40 band keys; texts that share a key are candidates. At a similarity of 0.8 all keys differ with probability
+40 band keys; texts that share a key are candidates, too. At a similarity of 0.8 all keys differ with probability
 (1 - 0.8^6)^40 = 6e-6, and less above; this is all that can be lost, since each candidate's similarity is computed in full.
 
 Equal sets are one node from the start. The least node of each key leads it; a leader meets the nodes it shares a key
@@ -24,11 +26,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import simhash
 from .common import bounded_broadcast, computed, discard, looked_up, release, shared_table, utf8
 from .graph import components, least_of, spanning
-from .simhash import SENT_IDS, keep_least
+from .simhash import SENT_IDS, fingerprint, keep_least
 
-SHINGLE, SIMILARITY, BANDS, ROWS, SEED = 5, 0.8, 40, 6, 42
+SHINGLE, SIMILARITY, DISTANCE, BANDS, ROWS, SEED = 5, 0.8, 7, 40, 6, 42
 CHUNK, COLUMNS = 384, 8192
 _RNG = np.random.default_rng(SEED)
 _MUL, _ADD = (_RNG.integers(0, 1 << 64, BANDS * ROWS, np.uint64) for _ in range(2))
@@ -108,13 +111,17 @@ def _forests(shingle: int, similarity: float):
 
 
 def _sketches(docs: DataFrame, id_col: str, text: str, shingle: int) -> DataFrame:
-    """(id, sketch): the node, then its band keys."""
+    """(id, sketch): the node, the fingerprint, then the node's band keys."""
 
     def run(texts: Iterator[pa.Array]) -> Iterator[pa.Array]:
         for batch in texts:
-            made = [(node_of(v), band_keys(v)) for v in (shingle_set(x.as_py() or b"", shingle) for x in utf8(batch))]
-            flat = np.concatenate([np.zeros(0, np.int64), *(np.concatenate([[n], b]) for n, b in made)])
-            yield pa.ListArray.from_arrays(pa.array(np.arange(len(made) + 1, dtype=np.int32) * (BANDS + 1)), pa.array(flat, pa.int64()))
+            made = []
+            for x in utf8(batch):
+                data = x.as_py() or b""
+                values = shingle_set(data, shingle)
+                made.append(np.concatenate([[node_of(values), np.uint64(fingerprint(data, shingle)).view(np.int64)], band_keys(values)]))
+            flat = np.concatenate([np.zeros(0, np.int64), *made])
+            yield pa.ListArray.from_arrays(pa.array(np.arange(len(made) + 1, dtype=np.int32) * (BANDS + 2)), pa.array(flat, pa.int64()))
             release()
 
     return docs.select(F.col(id_col).alias("id"), computed(run, "array<long>")(text).alias("sketch"))
@@ -132,10 +139,19 @@ def _dealt(node: str, chunks: str):
     return F.pmod(F.xxhash64(node), chunks)
 
 
-def link_forest(nodes: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
-    """Edges (a, b) between nodes (node, least, bands), enough of them to connect all that links connect; texts: (id, text)."""
+def group_keys(prints: DataFrame, distance: int = DISTANCE) -> DataFrame:
+    """(node, key) of rows (node, fp): nodes have a key in common if SimHash links of ``distance`` or fewer bits connect their fingerprints."""
+    prints = shared_table(prints.distinct(), "prints")
+    fps = shared_table(prints.groupBy("fp").agg(F.count("*").alias("rows")), "distinct")
+    roots = components(simhash.link_forest(fps.select("fp"), distance)).withColumnRenamed("node", "fp")
+    groups = shared_table(fps.join(roots, "fp").select("fp", "root", "rows"), "groups")
+    return looked_up(prints, groups, ["fp"], "rows").select("node", F.xxhash64(F.lit("simhash"), F.coalesce("root", "fp")).alias("key")).distinct()
+
+
+def link_forest(nodes: DataFrame, texts: DataFrame, shingle: int, similarity: float, grouped: DataFrame) -> DataFrame:
+    """Edges (a, b) between nodes (node, least, bands), enough of them to connect all that links connect; texts: (id, text); grouped: further keys (node, key)."""
     least = nodes.select("node", "least")
-    keyed = nodes.select("node", F.explode("bands").alias("key"))
+    keyed = grouped.union(nodes.select("node", F.explode("bands").alias("key")))
     shared = keyed.groupBy("key").agg(F.min("node").alias("leader"), F.max("node").alias("other"), F.count("*").alias("n")).where("leader <> other").drop("other")
     keyed = looked_up(keyed, shared_table(shared, "keys"), ["key"], "n").where("leader IS NOT NULL")
     keyed = shared_table(keyed, "keyed")
@@ -161,19 +177,20 @@ def link_forest(nodes: DataFrame, texts: DataFrame, shingle: int, similarity: fl
     return first.union(_met(groups, least, texts, shingle, similarity, "edges"))
 
 
-def resembling(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
+def resembling(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY, distance: int = DISTANCE) -> DataFrame:
     """(id, component_id) for each row of docs; component_id: the least id that links reach."""
     rows = shared_table(_sketches(docs, id_col, text, shingle), "sketches")
-    at = rows.select("id", F.get("sketch", 0).alias("node"), F.slice("sketch", 2, BANDS).alias("bands"))
+    at = rows.select("id", F.get("sketch", 0).alias("node"), F.get("sketch", 1).alias("fp"), F.slice("sketch", 3, BANDS).alias("bands"))
     nodes = shared_table(at.groupBy("node").agg(F.min("id").alias("least"), F.first("bands").alias("bands"), F.count("*").alias("rows")), "nodes")
-    at = shared_table(at.select("id", "node"), "node-of")
+    at = shared_table(at.select("id", "node", "fp"), "node-of")
     discard(rows)
+    grouped = shared_table(group_keys(at.select("node", "fp"), distance), "group-keys")
     texts = docs.select(F.col(id_col).alias("id"), F.col(text).alias("text"))
-    roots = shared_table(components(link_forest(nodes, texts, shingle, similarity)), "roots")
+    roots = shared_table(components(link_forest(nodes, texts, shingle, similarity, grouped)), "roots")
     classes = least_of(nodes.select("node", "least", "rows"), roots)
-    return looked_up(at, classes, ["node"], "rows").select(F.col("id").alias(id_col), "component_id")
+    return looked_up(at.drop("fp"), classes, ["node"], "rows").select(F.col("id").alias(id_col), "component_id")
 
 
-def drop_resembling(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
+def drop_resembling(docs: DataFrame, id_col: str = "doc_id", text: str = "text", shingle: int = SHINGLE, similarity: float = SIMILARITY, distance: int = DISTANCE) -> DataFrame:
     """docs with one row for each group: that of the least id; of repeated rows of this id, one; rows without an id stay."""
-    return keep_least(docs, resembling(docs.where(F.col(id_col).isNotNull()), id_col, text, shingle, similarity), id_col)
+    return keep_least(docs, resembling(docs.where(F.col(id_col).isNotNull()), id_col, text, shingle, similarity, distance), id_col)
