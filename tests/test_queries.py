@@ -86,3 +86,25 @@ def test_median_and_curve_invariants(spark, sf):
     assert one["z"] < one["random-1"] and one["hilbert"] <= one["random-1"]
     hot, traded = (q.QUERIES[n](spark, sf).agg({"load": "max"}).first()[0] for n in ("hotspot_load", "hotspot_traded"))
     assert traded <= hot
+
+
+FROM_THE_TABLE = {"compare_query_midpoint"}
+
+
+def test_answers_come_from_the_table_as_it_is(spark, tmp_path):
+    """Not from a tree that the session kept of rows that are no longer there."""
+    from zonering.queries.context import tree
+
+    c = duckdb.connect()
+    write = lambda where: c.execute(f"COPY (SELECT * FROM '/root/testdata/sf0.001/events.parquet' WHERE {where}) TO '{tmp_path}/events.parquet' (FORMAT parquet)")
+    write("event_id % 2 = 0")
+    tree(spark, str(tmp_path), "events")
+    write("value < 45")
+    c.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet'")
+    for name in FROM_THE_TABLE:
+        df = q.QUERIES[name](spark, str(tmp_path))
+        columns = sorted(df.columns)
+        cursor = c.execute(q.SQL[name])
+        names = [d[0] for d in cursor.description]
+        want = Counter(tuple(r[names.index(x)] for x in columns) for r in cursor.fetchall())
+        assert Counter(tuple(r[x] for x in columns) for r in df.collect()) == want, name
