@@ -108,3 +108,11 @@ def test_answers_come_from_the_table_as_it_is(spark, tmp_path):
         names = [d[0] for d in cursor.description]
         want = Counter(tuple(r[names.index(x)] for x in columns) for r in cursor.fetchall())
         assert Counter(tuple(r[x] for x in columns) for r in df.collect()) == want, name
+
+
+RINGS = ["op_fn_ring"]
+
+
+def test_rings_of_users_read_their_table(spark, sf):
+    for name in RINGS:
+        assert [f.rsplit("/", 1)[-1] for f in q.QUERIES[name](spark, sf).inputFiles()] == ["events.parquet"], name
