@@ -110,7 +110,7 @@ def test_answers_come_from_the_table_as_it_is(spark, tmp_path):
         assert Counter(tuple(r[x] for x in columns) for r in df.collect()) == want, name
 
 
-RINGS = ["op_fn_ring"]
+RINGS = ["op_fn_ring", "op_win_lag_ring"]
 
 
 def test_rings_of_users_read_their_table(spark, sf):

@@ -220,3 +220,14 @@ def test_sql(spark):
         sqlapi.xmatch_sql("SELECT * FROM XMATCH(a AS l, b AS r, x, y, 0, 2.5)")
     v = {"a": spark.createDataFrame([(1, 0.5)], "x int, y double")}
     assert sqlapi.run_sql(spark, "SELECT x FROM a WHERE y < :m", v, m=1.0).count() == 1
+
+
+def test_neighbours_of_a_frame(spark):
+    """Parts without a peer, equal keys, one peer alone."""
+    from zonering.plans.ring import neighbours_of
+
+    for keys in ([5], [7, 7], [0, 3, 3, 3, 40, 41, 999, 1023]):
+        ring = sorted((k, f"p{i}") for i, k in enumerate(keys))
+        names = [n for _, n in ring]
+        got = neighbours_of(spark.createDataFrame([(n, k) for k, n in ring], "peer string, peer_key long"), 1024)
+        assert sorted(map(tuple, got.collect())) == sorted((n, names[i - 1], names[(i + 1) % len(names)]) for i, n in enumerate(names))
