@@ -88,7 +88,7 @@ def test_median_and_curve_invariants(spark, sf):
     assert traded <= hot
 
 
-FROM_THE_TABLE = {"compare_query_midpoint", "coordinator_policies", "depth_profile", "dispatch_dedup", "op_fn_interleave", "op_set_except", "op_set_intersect", "op_set_union", "op_udtf_descend"}
+FROM_THE_TABLE = {"compare_query_midpoint", "coordinator_policies", "depth_profile", "dispatch_dedup", "op_fn_interleave", "op_set_except", "op_set_intersect", "op_set_union", "op_udtf_descend", "peer_state"}
 
 
 def test_answers_come_from_the_table_as_it_is(spark, tmp_path):
